@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontaminate, fingerprint, html_extract, language_id, mixing, quality, secret_scan, url_filter
+from . import decontaminate, fingerprint, html_extract, jaccard_join, language_id, mixing, quality, secret_scan, url_filter
 from .common import crc_part, table
 
 
@@ -48,8 +48,12 @@ def op9_html_extract(spark: SparkSession, sf_dir: str) -> DataFrame:
     return html_extract.extract(table(spark, sf_dir, "pages"))
 
 
+def op10_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard_join.linked(table(spark, sf_dir, "documents"))
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (op1_url_filter, op2_secret_scan, op3_decontaminate, op4_fingerprint, op5_quality, op6_language_id, op7_mix_sources, op9_html_extract)
+    f.__name__: f for f in (op1_url_filter, op2_secret_scan, op3_decontaminate, op4_fingerprint, op5_quality, op6_language_id, op7_mix_sources, op9_html_extract, op10_jaccard_join)
 }
 
 _LOWER = "'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'"
@@ -114,4 +118,14 @@ SELECT doc_id, size, source_size, target, (size * count(*) FILTER (finish < e.fi
 FROM services, ending GROUP BY doc_id, no_source, st, rank, size, done, source_size, target, e
 """
 
-ORACLE_SQL: dict[str, str] = {"op1_url_filter": _SQL_URLS, "op3_decontaminate": _SQL_LEAKS, "op7_mix_sources": _SQL_MIX}
+_SQL_COMPONENTS = f"""
+WITH RECURSIVE dw AS (SELECT doc_id, {_WORDS} AS w FROM documents),
+sh AS (SELECT DISTINCT doc_id, unnest(CASE WHEN len(w) >= 5 THEN list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i:i + 4], ' ')) WHEN len(w) > 0 THEN [array_to_string(w, ' ')] ELSE [] END) AS s FROM dw),
+sizes AS (SELECT doc_id, count(s) AS n FROM dw LEFT JOIN sh USING (doc_id) GROUP BY 1),
+shared AS (SELECT a.doc_id AS x, b.doc_id AS y, count(*) AS c FROM sh a JOIN sh b USING (s) WHERE a.doc_id <> b.doc_id GROUP BY 1, 2),
+links AS (SELECT x, y FROM shared JOIN sizes a ON a.doc_id = x JOIN sizes b ON b.doc_id = y WHERE 100 * c >= 80 * (a.n + b.n - c)),
+reach(doc_id, to_id) AS (SELECT doc_id, doc_id FROM sizes UNION SELECT reach.doc_id, links.y FROM reach JOIN links ON links.x = reach.to_id)
+SELECT doc_id, n AS n_shingles, (SELECT min(to_id) FROM reach r WHERE r.doc_id = s.doc_id) AS component_id FROM sizes s
+"""
+
+ORACLE_SQL: dict[str, str] = {"op10_jaccard_join": _SQL_COMPONENTS, "op1_url_filter": _SQL_URLS, "op3_decontaminate": _SQL_LEAKS, "op7_mix_sources": _SQL_MIX}
