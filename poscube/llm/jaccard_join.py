@@ -3,14 +3,12 @@
 Two documents link when their sets of word shingles have a Jaccard similarity of at least 4/5.
 
 1.  Documents with equal sets form a class, stood for by its least doc_id.
-2.  Sets are ordered by one total order, frequent shingles last. Of n shingles the first n - ceil(4n/5) + 1 are the probing
-    prefix, the first n - ceil(8n/9) + 1 the indexing prefix: of two similar sets, the smaller one's indexing and the larger
-    one's probing prefix share a shingle. Classes of equal size and equal prefix collapse into a group, and only groups enter the join.
+2.  Sets are ordered by one total order, frequent shingles last. Of n shingles the first n - ceil(4n/5) + 1 are the
+    prefix: two similar sets share a shingle of their prefixes. Classes of equal size and equal prefix collapse into a group, and only groups enter the join.
 3.  Only shingles in the prefixes of two groups or more are kept.
 4.  In some rounds each shingle pairs its groups with one hub, and each group its members with their first; the pairs that
     verify are links, and their components are found. These rounds are linear in the input and settle most families of near copies.
-5.  The full join then pairs indexing with probing prefixes under the bounds on size and position, for groups that are
-    not yet in one component, expands the group pairs to members that are not either and verifies them. Pairs inside one component are already connected, so
+5.  The full join then pairs the groups that are not yet in one component under the bounds on size and on the number of common prefix shingles, expands the group pairs to members that are not either and verifies them. Pairs inside one component are already connected, so
     no component is missed.
 
 Which shingles count as frequent only changes the order, never the result: at most MAX_FREQUENT shingles that repeat often are
@@ -70,9 +68,8 @@ def frequent_shingles(docs: DataFrame) -> np.ndarray:
     return np.array([r["shingle"] for r in reversed(rows)], np.int64).view(_U)
 
 
-def prefix_lengths(n: int) -> tuple[int, int]:
-    """(probing, indexing) prefix of a set of n shingles."""
-    return n - (4 * n + 4) // 5 + 1, n - (8 * n + 8) // 9 + 1
+def prefix_length(n: int) -> int:
+    return n - (4 * n + 4) // 5 + 1
 
 
 def _described(docs: DataFrame) -> DataFrame:
@@ -96,7 +93,7 @@ def _described(docs: DataFrame) -> DataFrame:
                 f2.append(np.bitwise_xor.reduce(_mixed(own + _U(0xC0FFEE))) if len(own) else _U(0))
                 prefix = own[:0]
                 if len(own):
-                    k = prefix_lengths(len(own))[0]
+                    k = prefix_length(len(own))
                     if len(ranked):
                         at = np.searchsorted(ranked, own)
                         at[at == len(ranked)] = 0
@@ -130,6 +127,15 @@ def _sets(docs: DataFrame, ids: DataFrame) -> DataFrame:
     return staged(docs.select("doc_id", "text").join(ids, "doc_id", "left_semi").mapInArrow(each, "doc_id long, shingles binary"))
 
 
+def _enough(common: Column, n: Column, m: Column) -> Column:
+    """Whether sets of n and m shingles with that many common ones in their prefixes can be similar.
+
+    Up to the end of the prefix that ends first every common shingle is in both prefixes; after it come at most as many as that set has left.
+    """
+    left = lambda k: F.floor((4 * k + 4) / 5) - 1
+    return 9 * (common + F.greatest(left(n), left(m))) >= 4 * (n + m)
+
+
 def _verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         good = np.zeros(batch.num_rows, bool)
@@ -144,9 +150,11 @@ def _verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], ["a", "b"]).filter(pa.array(good))
 
 
-def _verified(pairs: DataFrame, sets: DataFrame) -> DataFrame:
+def _verified(docs: DataFrame, pairs: DataFrame) -> DataFrame:
     """The pairs (a, b) of documents that link. Pairs are checkpointed, so a document of very many pairs is split over tasks."""
-    left = cut(pairs).join(sets.select(F.col("doc_id").alias("a"), F.col("shingles").alias("x")), "a")
+    pairs = cut(pairs)
+    sets = _sets(docs, cut(pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()))
+    left = pairs.join(sets.select(F.col("doc_id").alias("a"), F.col("shingles").alias("x")), "a")
     return cut(left.join(sets.select(F.col("doc_id").alias("b"), F.col("shingles").alias("y")), "b").select("a", "b", "x", "y").mapInArrow(_verify, "a long, b long"))
 
 
@@ -162,6 +170,7 @@ class _Join:
     """Tables of one join, all of them staged or checkpointed."""
 
     def __init__(self, docs: DataFrame) -> None:
+        self.docs = docs
         self.described = _described(docs)
         full = self.described.filter("n > 0 and doc_id is not null")
         self.classes = cut(full.groupBy("f1", "f2").agg(F.min(F.struct("doc_id", "row")).alias("first")).select("f1", "f2", F.col("first.doc_id").alias("class"), F.col("first.row").alias("row")))
@@ -170,11 +179,9 @@ class _Join:
         group = groups.select("n", "prefix_hash", F.col("first.doc_id").alias("g"), "members")
         narrow = cut(firsts.select("n", "prefix_hash", F.col("doc_id").alias("doc")))
         self.members = cut(narrow.join(group.filter("members > 1"), ["n", "prefix_hash"]).select("doc", "g").distinct())
-        entries = full.join(groups.select(F.col("first.row").alias("row")), "row", "left_semi").select(F.col("doc_id").alias("g"), "n", F.posexplode("prefix").alias("pos", "token"))
+        entries = full.join(groups.select(F.col("first.row").alias("row")), "row", "left_semi").select(F.col("doc_id").alias("g"), "n", F.explode("prefix").alias("token"))
         several = entries.groupBy("token").agg(F.count(F.lit(1)).alias("k")).filter("k > 1").select("token")
         self.entries = staged(entries.join(several.hint("shuffle_hash"), "token", "left_semi"))
-        ids = self.entries.select(F.col("g").alias("doc_id")).union(self.members.select("doc")).distinct()
-        self.sets = _sets(docs, ids)
 
     def with_component(self, labels: DataFrame | None) -> tuple[DataFrame, DataFrame]:
         """entries with the least and greatest component (low, high) of the members of each group; members with their component."""
@@ -192,21 +199,21 @@ class _Join:
         """Each group with the hub of each of its shingles, each member with the hub of its group; pairs of different components only."""
         draw = F.xxhash64("g", F.lit(salt))
         hubs = cut(entries.groupBy("token").agg(F.min(F.struct(draw.alias("draw"), F.col("g").alias("hub"), F.col("n").alias("hub_n"), F.col("low").alias("hub_low"), F.col("high").alias("hub_high"))).alias("m")).select("token", "m.hub", "m.hub_n", "m.hub_low", "m.hub_high"))
-        across = entries.join(hubs, "token").filter((F.col("g") != F.col("hub")) & _near_in_size(F.col("n"), F.col("hub_n")) & ~((F.col("low") == F.col("high")) & (F.col("low") == F.col("hub_low")) & (F.col("hub_low") == F.col("hub_high"))))
+        met = entries.join(hubs, "token").filter((F.col("g") != F.col("hub")) & _near_in_size(F.col("n"), F.col("hub_n")) & ~((F.col("low") == F.col("high")) & (F.col("low") == F.col("hub_low")) & (F.col("hub_low") == F.col("hub_high"))))
+        across = met.groupBy("g", "n", "hub", "hub_n").agg(F.count(F.lit(1)).alias("common")).filter(_enough(F.col("common"), F.col("n"), F.col("hub_n")))
         firsts = cut(members.groupBy("g").agg(F.min(F.struct(F.xxhash64("doc", F.lit(salt)).alias("draw"), F.col("doc").alias("hub"), F.col("label").alias("hub_label"))).alias("m")).select("g", "m.hub", "m.hub_label"))
         inside = members.join(firsts, "g").filter((F.col("doc") != F.col("hub")) & (F.col("label") != F.col("hub_label")))
         return across.select(*_pair(F.col("g"), F.col("hub"))).union(inside.select(*_pair(F.col("doc"), F.col("hub")))).distinct()
 
     def all_pairs(self, entries: DataFrame, members: DataFrame) -> DataFrame:
         """All candidate pairs of documents in different components."""
-        n, pos = F.col("n"), F.col("pos")
-        index = entries.filter(pos < n - F.floor((8 * n + 8) / 9) + 1).select("token", F.col("g").alias("i"), F.col("n").alias("ni"), F.col("pos").alias("pi"), F.col("low").alias("li"), F.col("high").alias("hi"))
-        probe = entries.select("token", F.col("g").alias("p"), F.col("n").alias("np"), F.col("pos").alias("pp"), F.col("low").alias("lp"), F.col("high").alias("hp"))
+        one = entries.select("token", F.col("g").alias("i"), F.col("n").alias("ni"), F.col("low").alias("li"), F.col("high").alias("hi"))
+        two = entries.select("token", F.col("g").alias("p"), F.col("n").alias("np"), F.col("low").alias("lp"), F.col("high").alias("hp"))
         smaller = (F.col("ni") < F.col("np")) | ((F.col("ni") == F.col("np")) & (F.col("i") < F.col("p")))
-        overlap = F.least(F.col("ni") - F.col("pi"), F.col("np") - F.col("pp"))
         apart = ~((F.col("li") == F.col("hi")) & (F.col("lp") == F.col("hp")) & (F.col("li") == F.col("lp")))
-        groups = index.join(probe, "token").filter(smaller & (5 * F.col("ni") >= 4 * F.col("np")) & (9 * overlap >= 4 * (F.col("ni") + F.col("np"))) & apart)
-        groups = cut(groups.select("i", "p").distinct())
+        met = one.join(two, "token").filter(smaller & (5 * F.col("ni") >= 4 * F.col("np")) & apart)
+        groups = cut(met.groupBy("i", "ni", "p", "np").agg(F.count(F.lit(1)).alias("common")).filter(_enough(F.col("common"), F.col("ni"), F.col("np"))).select("i", "p"))
+
         # A group of one member stands for itself.
         def expanded(pairs: DataFrame, group: str, doc: str, label: str) -> DataFrame:
             own = members.select(F.col("g").alias(group), F.col("doc").alias(doc), F.col("label").alias(label))
@@ -225,7 +232,7 @@ class _Join:
         for salt in range(rounds + 1):
             entries, members = self.with_component(labels)
             pairs = self.star_pairs(entries, members, salt) if salt < rounds else self.all_pairs(entries, members)
-            found.append(_verified(pairs, self.sets))
+            found.append(_verified(self.docs, pairs))
             links = found[-1] if labels is None else found[-1].union(labels.select(F.col("v").alias("a"), F.col("label").alias("b")))
             labels = components(links)
         return labels
