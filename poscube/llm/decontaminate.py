@@ -7,7 +7,8 @@ k = floor((1 - threshold) * u) + 1 follows from the upper size u of its class (n
 leak is lost however long the document. A document's hashes are looked up in the sketch values of all
 classes at once; an item that was hit is verified by counting all of its shingles in the document.
 
-Shingles are runs of five words (see `shingles`); an item of fewer words is one run of all its words and is looked for as such.
+Shingles are runs of five words; words are lower-cased in all alphabets and separated by white space and ASCII signs, so
+that a passage in capitals or with other marks is found. An item of fewer words is one run of all its words and is looked for as such.
 
 The item index goes to the executors in blocks of at most MAX_INDEX_BYTES of item text; a larger benchmark is searched block by block, each
 over all documents.
@@ -41,7 +42,7 @@ class ItemIndex:
         self.sets: list[np.ndarray] = [np.empty(0, np.uint64)] * len(ids)
         self.widths = [0] * len(ids)
         by_width: dict[int, list[int]] = defaultdict(list)
-        for i, words in text_words(pa.array(texts, pa.large_string())):
+        for i, words in text_words(pa.array(texts, pa.large_string()), loosely=True):
             if len(words):
                 self.widths[i] = min(WIDTH, len(words))
                 self.sets[i] = np.unique(run_hashes(words, self.widths[i]))
@@ -111,7 +112,7 @@ def leaks(docs: DataFrame, benchmark: DataFrame, threshold: float = THRESHOLD, m
             for batch in batches:
                 out = [[], [], [], []]
                 numbers = batch.column(0).to_pylist()
-                for d, words in text_words(batch.column(1)):
+                for d, words in text_words(batch.column(1), loosely=True):
                     if len(words):
                         for i, n, common in items.search(words):
                             for column, value in zip(out, (numbers[d], items.ids[i], n, common), strict=True):
@@ -141,7 +142,7 @@ def clean(docs: DataFrame, benchmark: DataFrame, threshold: float = THRESHOLD, m
             items = index.value
             for batch in batches:
                 kept = np.ones(batch.num_rows, bool)
-                for d, words in text_words(batch.column(at)):
+                for d, words in text_words(batch.column(at), loosely=True):
                     kept[d] = not len(words) or next(items.search(words), None) is None
                 yield batch.filter(pa.array(kept))
 

@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontaminate, fingerprint, html_extract, jaccard_join, language_id, mixing, quality, secret_scan, url_filter
-from .common import crc_part, table
+from . import decontaminate, fingerprint, html_extract, jaccard_join, language_id, mixing, quality, secret_scan, token_files, url_filter
+from .common import checkpoint_dir, crc_part, table
 
 
 def op1_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -44,6 +45,12 @@ def op7_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.allocation(table(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken")
 
 
+def op8_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
+    path = f"{checkpoint_dir(spark)}/token-files-{uuid.uuid4().hex}"
+    token_files.write_tokens(table(spark, sf_dir, "documents"), path)
+    return token_files.read_tokens(spark, path, with_ids=False)
+
+
 def op9_html_extract(spark: SparkSession, sf_dir: str) -> DataFrame:
     return html_extract.extract(table(spark, sf_dir, "pages"))
 
@@ -53,7 +60,7 @@ def op10_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (op1_url_filter, op2_secret_scan, op3_decontaminate, op4_fingerprint, op5_quality, op6_language_id, op7_mix_sources, op9_html_extract, op10_jaccard_join)
+    f.__name__: f for f in (op1_url_filter, op2_secret_scan, op3_decontaminate, op4_fingerprint, op5_quality, op6_language_id, op7_mix_sources, op8_token_files, op9_html_extract, op10_jaccard_join)
 }
 
 _LOWER = "'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'"
@@ -93,8 +100,10 @@ SELECT page_id, host, path, rule, CASE rule WHEN 'net/' THEN 'block' WHEN 'examp
 FROM ruled JOIN verdicts USING (host)
 """
 
+_LOOSE_WORDS = r"regexp_extract_all(lower(text), '[^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+')"
+
 _SQL_LEAKS = f"""
-WITH dw AS (SELECT doc_id, {_WORDS} AS w FROM documents), iw AS (SELECT item_id, {_WORDS} AS w FROM benchmark),
+WITH dw AS (SELECT doc_id, {_LOOSE_WORDS} AS w FROM documents), iw AS (SELECT item_id, {_LOOSE_WORDS} AS w FROM benchmark),
 ds AS (SELECT DISTINCT doc_id, unnest(list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i:i + 4], ' '))) AS s FROM dw WHERE len(w) >= 5),
 its AS (SELECT DISTINCT item_id, unnest(list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i:i + 4], ' '))) AS s FROM iw WHERE len(w) >= 5),
 sizes AS (SELECT item_id, count(*) AS n_item FROM its GROUP BY 1)

@@ -10,6 +10,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 
 WIDTH = 5
 #: Bytes of text hashed at once.
@@ -30,6 +31,8 @@ def _mixed(x: np.ndarray) -> np.ndarray:
 
 _SPACE = np.zeros(256, bool)
 _SPACE[[32, 9, 10, 11, 12, 13]] = True
+_SIGNS = np.zeros(256, bool)
+_SIGNS[[i for i in range(128) if not chr(i).isalnum()]] = True
 _LOWER = np.arange(256)
 _LOWER[65:91] += 32
 _BYTE = _mixed(_LOWER.astype(_U) * _U(0x9E3779B97F4A7C15) + _U(0x1234567))
@@ -52,9 +55,9 @@ def _power(base: int, n: int) -> np.ndarray:
     return known
 
 
-def word_hashes(data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+def word_hashes(data: np.ndarray, starts: np.ndarray, ends: np.ndarray, between: np.ndarray = _SPACE) -> tuple[np.ndarray, np.ndarray]:
     """Hashes of all words of the texts data[starts[i]:ends[i]] that lie side by side, and the text number of each word."""
-    word = ~_SPACE[data]
+    word = ~between[data]
     before = np.empty_like(word)
     before[1:] = word[:-1]
     if len(before):
@@ -108,10 +111,15 @@ def stretches(column: pa.Array) -> Iterator[tuple[int, np.ndarray, np.ndarray, n
         first = last
 
 
-def text_words(column: pa.Array) -> Iterator[tuple[int, np.ndarray]]:
-    """(number, word hashes) of each text, empty ones included."""
+def text_words(column: pa.Array, loosely: bool = False) -> Iterator[tuple[int, np.ndarray]]:
+    """(number, word hashes) of each text, empty ones included.
+
+    Loosely: letters of all alphabets are lower-cased, and ASCII signs separate words as white space does.
+    """
+    if loosely:
+        column = pc.utf8_lower(column)
     for first, data, starts, ends in stretches(column):
-        words, of = word_hashes(data, starts, ends)
+        words, of = word_hashes(data, starts, ends, _SIGNS if loosely else _SPACE)
         bounds = np.searchsorted(of, np.arange(len(starts) + 1))
         for i in range(len(starts)):
             yield first + i, words[bounds[i] : bounds[i + 1]]
