@@ -1,67 +1,18 @@
-"""Helpers shared by the training-data operators: lineage cuts, null-safe text, stable buckets."""
+"""Helpers shared by the training-data operators: null-safe text, stable buckets, tables; lineage cuts come from the library."""
 
 from __future__ import annotations
 
-import atexit
-import tempfile
-import uuid
-
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..lineage import checkpoint_dir, cut, staged
+
+__all__ = ["SPACE", "WORD", "checkpoint_dir", "crc_part", "cut", "lower_ascii", "staged", "table", "text_or_empty"]
+
 #: The white space that separates words in every operator: space and U+0009 to U+000D.
 SPACE = r"\x20\x09-\x0D"
 WORD = rf"[^{SPACE}]+"
 
-_made: list[tuple[SparkSession, str]] = []
-
-
-def checkpoint_dir(spark: SparkSession) -> str:
-    """The shared folder for lineage cuts: spark.checkpoint.dir of the session, else one of our own.
-
-    A folder of our own is only made in local mode, where driver and executors are one process.
-    """
-    known = spark.conf.get("spark.checkpoint.dir", None)
-    if known:
-        return known
-    context = spark.sparkContext
-    if not context.master.startswith("local"):
-        raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
-    if context.getCheckpointDir() is None:
-        context.setCheckpointDir(tempfile.mkdtemp(prefix="checkpoints-"))
-    return context.getCheckpointDir()
-
-
-def cut(df: DataFrame) -> DataFrame:
-    """Cuts the lineage with a reliable checkpoint; for tables of few or narrow rows."""
-    checkpoint_dir(df.sparkSession)
-    return df.checkpoint(eager=True)
-
-
-def staged(df: DataFrame) -> DataFrame:
-    """Writes df as Parquet in the shared folder and reads it back; for wide tables read more than once.
-
-    The files go when the driver's Python ends.
-    """
-    spark = df.sparkSession
-    path = f"{checkpoint_dir(spark)}/staged-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    if not _made:
-        atexit.register(_drop_staged)
-    _made.append((spark, path))
-    return spark.read.schema(df.schema).parquet(path)
-
-
-def _drop_staged() -> None:
-    for spark, path in _made:
-        try:
-            jvm = spark.sparkContext._jvm
-            where = jvm.org.apache.hadoop.fs.Path(path)
-            where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
-        except Exception:  # noqa: BLE001  the session has ended: its shared folder is cleaned with it
-            return
-
-
 def text_or_empty(name: str = "text") -> Column:
     return F.coalesce(F.col(name), F.lit(""))
 
