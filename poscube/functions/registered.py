@@ -9,6 +9,7 @@ import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.functions import udtf
+from pyspark.sql.types import ArrayType, LongType
 
 from ..plans.lattice import first_missing_tree, gid, view_name, view_of, views
 from ..spec import Shape
@@ -41,7 +42,7 @@ def view_name_of(number: int, names: str) -> str:
     return ",".join(parts[d] for d in view_of(number, len(parts))) or "ALL"
 
 
-@F.pandas_udf("array<bigint>")
+@F.pandas_udf(ArrayType(LongType()))
 def array_merge_sum(chunks: pd.Series) -> list:
     """Adds dense chunks cell by cell; null cells count as 0."""
     total = None

@@ -17,6 +17,17 @@ from .encode import Encoding
 MEASURES = ("sum_m", "n", "min_m", "max_m")
 
 
+def _renamed(rows: DataFrame, view: Sequence[str]) -> DataFrame:
+    return rows.select(*[F.col(d).alias(f"_{d}") for d in view], "sum_m", "n")
+
+
+def _match(view: Sequence[str]) -> Column:
+    fits = F.lit(True)
+    for d in view:
+        fits = fits & F.col(d).eqNullSafe(F.col(f"_{d}"))
+    return fits
+
+
 class CubeView:
     """A cube's rows under its dimensions."""
 
@@ -102,14 +113,12 @@ class CubeView:
     def densify(self, view: Sequence[str]) -> DataFrame:
         """All combinations of members, empty cells with 0 facts. For small views."""
         rows = self.view(*view)
-        grid = self._grid(view)
-        found = grid.join(rows, [grid[d].eqNullSafe(rows[d]) for d in view], "left")
-        return found.select(*[grid[d] for d in view], F.coalesce(rows["sum_m"], F.lit(0)).alias("sum_m"), F.coalesce(rows["n"], F.lit(0)).alias("n"))
+        found = self._grid(view).join(_renamed(rows, view), _match(view), "left")
+        return found.select(*view, F.coalesce("sum_m", F.lit(0)).alias("sum_m"), F.coalesce("n", F.lit(0)).alias("n"))
 
     def missing_cells(self, view: Sequence[str]) -> DataFrame:
         rows = self.view(*view)
-        grid = self._grid(view)
-        return grid.join(rows, [grid[d].eqNullSafe(rows[d]) for d in view], "left_anti")
+        return self._grid(view).join(_renamed(rows, view), _match(view), "left_anti")
 
     def iceberg(self, least: int) -> DataFrame:
         """Only cells of at least so many facts."""
