@@ -6,9 +6,9 @@ Two documents link when their sets of word shingles have a Jaccard similarity of
 2.  Sets are ordered by one total order, frequent shingles last. Of n shingles the first n - ceil(4n/5) + 1 are the
     prefix: two similar sets share a shingle of their prefixes. Classes of equal size and equal prefix collapse into a group, and only groups enter the join.
 3.  Only shingles in the prefixes of two groups or more are kept.
-4.  In some rounds each shingle pairs its groups with one hub, and each group its members with their first; the pairs that
+4.  In some rounds each shingle pairs its groups with a few hubs, and each group its members with a few of them; the pairs that
     verify are links, and their components are found. These rounds are linear in the input and settle most families of near copies.
-5.  The full join then pairs the groups that are not yet in one component under the bounds on size and on the number of common prefix shingles, expands the group pairs to members that are not either and verifies them. Pairs inside one component are already connected, so
+5.  The full join then pairs the groups that are not yet in one component under the bounds on size, position and number of common prefix shingles, expands the group pairs to members that are not either and verifies them. Pairs inside one component are already connected, so
     no component is missed.
 
 Which shingles count as frequent only changes the order, never the result: at most MAX_FREQUENT shingles that repeat often are
@@ -33,9 +33,10 @@ from .common import WORD, cut, staged
 from .components import components
 from .shingles import _mixed, shingle_sets
 
-ROUNDS = 2
-#: A shingle is frequent if about this share of all documents hold it.
-FREQUENT_SHARE, MAX_FREQUENT = 1 / 2000, 200_000
+#: Rounds of hubs, hubs of each shingle in a round, and the open pairs for each entry from which further rounds pay.
+ROUNDS, MOST_ROUNDS, HUBS, FEW_PAIRS = 2, 8, 4, 1
+#: A shingle is frequent if so many documents hold it, as far as they are seen together in stretches of documents.
+FREQUENT, MAX_FREQUENT = 6, 200_000
 _GATHER = 1 << 22
 _U = np.uint64
 
@@ -45,7 +46,7 @@ def _repeated(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
     def counted(sets: list[np.ndarray]) -> pa.RecordBatch:
         values, counts = np.unique(np.concatenate(sets), return_counts=True)
-        often = counts >= max(2, FREQUENT_SHARE / 2 * len(sets))
+        often = counts >= 2
         return pa.RecordBatch.from_arrays([pa.array(values[often].view(np.int64)), pa.array(counts[often])], ["shingle", "docs"])
 
     held, size = [], 0
@@ -61,9 +62,8 @@ def _repeated(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def frequent_shingles(docs: DataFrame) -> np.ndarray:
-    """The frequent shingles, least frequent first; bounded by the share and by MAX_FREQUENT."""
-    least = max(3.0, docs.count() * FREQUENT_SHARE)
-    counts = docs.select("text").mapInArrow(_repeated, "shingle long, docs long").groupBy("shingle").agg(F.sum("docs").alias("docs")).filter(F.col("docs") >= least)
+    """The frequent shingles, least frequent first; MAX_FREQUENT of them at most."""
+    counts = docs.select("text").mapInArrow(_repeated, "shingle long, docs long").groupBy("shingle").agg(F.sum("docs").alias("docs")).filter(F.col("docs") >= FREQUENT)
     rows = counts.orderBy(F.desc("docs"), "shingle").limit(MAX_FREQUENT).collect()
     return np.array([r["shingle"] for r in reversed(rows)], np.int64).view(_U)
 
@@ -179,7 +179,9 @@ class _Join:
         group = groups.select("n", "prefix_hash", F.col("first.doc_id").alias("g"), "members")
         narrow = cut(firsts.select("n", "prefix_hash", F.col("doc_id").alias("doc")))
         self.members = cut(narrow.join(group.filter("members > 1"), ["n", "prefix_hash"]).select("doc", "g").distinct())
-        entries = full.join(groups.select(F.col("first.row").alias("row")), "row", "left_semi").select(F.col("doc_id").alias("g"), "n", F.explode("prefix").alias("token"))
+        heads = full.join(groups.select(F.col("first.row").alias("row")), "row", "left_semi").select(F.col("doc_id").alias("g"), "n", "prefix")
+        self.prefixes = heads.select("g", "prefix")
+        entries = heads.select("g", "n", F.posexplode("prefix").alias("pos", "token"))
         several = entries.groupBy("token").agg(F.count(F.lit(1)).alias("k")).filter("k > 1").select("token")
         self.entries = staged(entries.join(several.hint("shuffle_hash"), "token", "left_semi"))
 
@@ -196,23 +198,32 @@ class _Join:
         return cut(entries.join(cut(open_tokens), "token", "left_semi")), members
 
     def star_pairs(self, entries: DataFrame, members: DataFrame, salt: int) -> DataFrame:
-        """Each group with the hub of each of its shingles, each member with the hub of its group; pairs of different components only."""
-        draw = F.xxhash64("g", F.lit(salt))
-        hubs = cut(entries.groupBy("token").agg(F.min(F.struct(draw.alias("draw"), F.col("g").alias("hub"), F.col("n").alias("hub_n"), F.col("low").alias("hub_low"), F.col("high").alias("hub_high"))).alias("m")).select("token", "m.hub", "m.hub_n", "m.hub_low", "m.hub_high"))
+        """Each group with some hubs of each of its shingles, each member with some of its group; pairs of different components only."""
+        salts = range(salt * HUBS, salt * HUBS + HUBS)
+        drawn = [F.min(F.struct(F.xxhash64("g", F.lit(k)).alias("draw"), F.col("g").alias("hub"), F.col("n").alias("hub_n"), F.col("low").alias("hub_low"), F.col("high").alias("hub_high"))) for k in salts]
+        hubs = entries.groupBy("token").agg(F.array(*drawn).alias("m"))
+        hubs = cut(hubs.select("token", F.explode(F.array_distinct(F.transform("m", lambda h: h.dropFields("draw")))).alias("m")).select("token", "m.*"))
         met = entries.join(hubs, "token").filter((F.col("g") != F.col("hub")) & _near_in_size(F.col("n"), F.col("hub_n")) & ~((F.col("low") == F.col("high")) & (F.col("low") == F.col("hub_low")) & (F.col("hub_low") == F.col("hub_high"))))
         across = met.groupBy("g", "n", "hub", "hub_n").agg(F.count(F.lit(1)).alias("common")).filter(_enough(F.col("common"), F.col("n"), F.col("hub_n")))
-        firsts = cut(members.groupBy("g").agg(F.min(F.struct(F.xxhash64("doc", F.lit(salt)).alias("draw"), F.col("doc").alias("hub"), F.col("label").alias("hub_label"))).alias("m")).select("g", "m.hub", "m.hub_label"))
+        drawn = [F.min(F.struct(F.xxhash64("doc", F.lit(k)).alias("draw"), F.col("doc").alias("hub"), F.col("label").alias("hub_label"))) for k in salts]
+        firsts = members.groupBy("g").agg(F.array(*drawn).alias("m"))
+        firsts = cut(firsts.select("g", F.explode(F.array_distinct(F.transform("m", lambda h: h.dropFields("draw")))).alias("m")).select("g", "m.*"))
         inside = members.join(firsts, "g").filter((F.col("doc") != F.col("hub")) & (F.col("label") != F.col("hub_label")))
         return across.select(*_pair(F.col("g"), F.col("hub"))).union(inside.select(*_pair(F.col("doc"), F.col("hub")))).distinct()
 
     def all_pairs(self, entries: DataFrame, members: DataFrame) -> DataFrame:
         """All candidate pairs of documents in different components."""
-        one = entries.select("token", F.col("g").alias("i"), F.col("n").alias("ni"), F.col("low").alias("li"), F.col("high").alias("hi"))
-        two = entries.select("token", F.col("g").alias("p"), F.col("n").alias("np"), F.col("low").alias("lp"), F.col("high").alias("hp"))
+        one = entries.select("token", F.col("g").alias("i"), F.col("n").alias("ni"), F.col("pos").alias("pi"), F.col("low").alias("li"), F.col("high").alias("hi"))
+        two = entries.select("token", F.col("g").alias("p"), F.col("n").alias("np"), F.col("pos").alias("pp"), F.col("low").alias("lp"), F.col("high").alias("hp"))
         smaller = (F.col("ni") < F.col("np")) | ((F.col("ni") == F.col("np")) & (F.col("i") < F.col("p")))
+        # At the first shingle that two prefixes share, what both sets have left bounds their overlap.
+        ahead = 9 * F.least(F.col("ni") - F.col("pi"), F.col("np") - F.col("pp")) >= 4 * (F.col("ni") + F.col("np"))
         apart = ~((F.col("li") == F.col("hi")) & (F.col("lp") == F.col("hp")) & (F.col("li") == F.col("lp")))
-        met = one.join(two, "token").filter(smaller & (5 * F.col("ni") >= 4 * F.col("np")) & apart)
-        groups = cut(met.groupBy("i", "ni", "p", "np").agg(F.count(F.lit(1)).alias("common")).filter(_enough(F.col("common"), F.col("ni"), F.col("np"))).select("i", "p"))
+        met = cut(one.join(two, "token").filter(smaller & (5 * F.col("ni") >= 4 * F.col("np")) & ahead & apart).select("i", "p", "ni", "np").distinct())
+        firsts = self.prefixes.join(cut(met.select(F.explode(F.array("i", "p")).alias("g")).distinct()), "g", "left_semi")
+        firsts = cut(firsts)
+        both = met.join(firsts.select(F.col("g").alias("i"), F.col("prefix").alias("x")), "i").join(firsts.select(F.col("g").alias("p"), F.col("prefix").alias("y")), "p")
+        groups = cut(both.filter(_enough(F.size(F.array_intersect("x", "y")), F.col("ni"), F.col("np"))).select("i", "p"))
 
         # A group of one member stands for itself.
         def expanded(pairs: DataFrame, group: str, doc: str, label: str) -> DataFrame:
@@ -226,16 +237,26 @@ class _Join:
         inside = one.join(two, "g").filter("x < y and lx <> ly")
         return across.select(*_pair(F.col("x"), F.col("y"))).union(inside.select(*_pair(F.col("x"), F.col("y")))).distinct()
 
-    def labels(self, rounds: int = ROUNDS) -> DataFrame:
-        """(v, label) of the linked classes."""
-        labels, found = None, []
-        for salt in range(rounds + 1):
+    @staticmethod
+    def open_pairs(entries: DataFrame) -> tuple[int, int]:
+        """Entries, and pairs of entries of one shingle in different components."""
+        by = entries.groupBy("token", "low").agg(F.count(F.lit(1)).alias("k")).groupBy("token").agg(F.sum("k").alias("k"), F.sum(F.col("k") * F.col("k")).alias("kk"))
+        got = by.agg(F.coalesce(F.sum("k"), F.lit(0)).alias("entries"), F.coalesce(F.sum((F.col("k") * F.col("k") - F.col("kk")) / 2), F.lit(0)).cast("long").alias("pairs")).first()
+        return got["entries"], got["pairs"]
+
+    def labels(self, rounds: int = ROUNDS, most_rounds: int = MOST_ROUNDS) -> DataFrame:
+        """(v, label) of the linked classes. Rounds of hubs go on while large families of near copies are open, most_rounds at most; then all open pairs are compared."""
+        labels, number = None, 0
+        while True:
             entries, members = self.with_component(labels)
-            pairs = self.star_pairs(entries, members, salt) if salt < rounds else self.all_pairs(entries, members)
-            found.append(_verified(self.docs, pairs))
-            links = found[-1] if labels is None else found[-1].union(labels.select(F.col("v").alias("a"), F.col("label").alias("b")))
+            size, pairs = self.open_pairs(entries) if number >= rounds else (0, 1)
+            last = number >= most_rounds or number >= rounds and pairs <= FEW_PAIRS * size
+            found = _verified(self.docs, self.all_pairs(entries, members) if last else self.star_pairs(entries, members, number))
+            links = found if labels is None else found.union(labels.select(F.col("v").alias("a"), F.col("label").alias("b")))
             labels = components(links)
-        return labels
+            number += 1
+            if last:
+                return labels
 
 
 def linked(docs: DataFrame, rounds: int = ROUNDS) -> DataFrame:

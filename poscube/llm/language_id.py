@@ -75,19 +75,19 @@ def fit(texts: list[str], labels: list[str], landmarks: int = LANDMARKS, ridge:
     languages = sorted(set(labels))
     if not languages:
         return Model([], np.zeros((DIMENSIONS, 0), np.float32))
-    rows = presence(texts)
     queues = [[i for i, l in enumerate(labels) if l == language] for language in languages]
     marks = [q[k] for k in range(max(map(len, queues))) for q in queues if k < len(q)][:landmarks]
-    anchors = rows[marks].astype(np.float64)
-    values, vectors = np.linalg.eigh(anchors @ anchors.T)
+    anchors = presence([texts[i] for i in marks])
+    values, vectors = np.linalg.eigh((anchors @ anchors.T).astype(np.float64))
     good = values > 1e-6 * values.max()
     root = vectors[:, good] / np.sqrt(values[good])  # inverse square root of the landmarks' kernel
-    mapped = rows.astype(np.float64) @ (anchors.T @ root)
+    kernel = np.concatenate([presence(texts[i : i + _BATCH]) @ anchors.T for i in range(0, len(texts), _BATCH)])
+    mapped = kernel.astype(np.float64) @ root
     goals = np.where(np.array(labels)[:, None] == np.array(languages)[None, :], 1.0, -1.0)
     size = np.array([labels.count(l) for l in labels], float)
     weighted = mapped / size[:, None]
     solved = np.linalg.solve(weighted.T @ mapped + ridge / len(labels) * np.eye(mapped.shape[1]), weighted.T @ goals)
-    return Model(languages, (anchors.T @ (root @ solved)).astype(np.float32))
+    return Model(languages, anchors.T @ (root @ solved).astype(np.float32))
 
 
 def train(docs: DataFrame, train_docs: int = TRAIN_DOCS, landmarks: int = LANDMARKS) -> Model:

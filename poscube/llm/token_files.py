@@ -17,7 +17,6 @@ last; an empty table gives an empty dataset that reads back without rows; other
 from __future__ import annotations
 
 import json
-import re
 import uuid
 import zlib
 from collections.abc import Iterator
@@ -33,9 +32,8 @@ from .common import checkpoint_dir, text_or_empty
 
 BLOCK_IDS, BLOCKS_AT_ONCE = 1 << 15, 64
 #: Chunks that a worker remembers.
-REMEMBERED = 600_000
+REMEMBERED = 1_000_000
 END_ID = 0
-_TOUCHING = re.compile(r"\s | \s|^ | $")
 
 
 def tokenizer_json(path: str | None = None) -> str:
@@ -69,22 +67,27 @@ class Encoder:
         for token, i in vocabulary.items():
             self.bytes_of[i] = len(token)  # one character stands for one byte
         self.end = np.array([END_ID], self.type).tobytes()
-        self.known: dict[str, bytes] = {}
+        # Chunks that touch further white space stand for themselves only together with it: they map to None.
+        self.known: dict[str, bytes | None] = {"": None}
 
     def _library(self, texts: list[str]) -> list[bytes]:
         return [np.array(e.ids, self.type).tobytes() for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
 
-    def _learn(self, chunks: list[str]) -> dict[str, bytes]:
+    def _learn(self, chunks: set[str]) -> dict[str, bytes | None]:
         """Ids of chunks that follow a space: many are encoded as one text and told apart by their bytes."""
         groups: list[list[str]] = [[]]
         size = 0
+        found: dict[str, bytes | None] = {}
         for chunk in chunks:
+            if chunk[0].isspace() or chunk[-1].isspace():
+                found[chunk] = None
+                continue
             if size > 1 << 14:
                 groups.append([])
                 size = 0
             groups[-1].append(chunk)
             size += len(chunk) + 1
-        found: dict[str, bytes] = {}
+        groups = [g for g in groups if g]
         texts = [" " + " ".join(g) for g in groups]
         for group, encoded in zip(groups, self.tokenizer.encode_batch_fast(texts, add_special_tokens=False), strict=True):
             ids = np.array(encoded.ids, self.type)
@@ -103,37 +106,50 @@ class Encoder:
     def encode(self, texts: list[str]) -> list[bytes]:
         """Ids of each text and the end id."""
         out = [b""] * len(texts)
-        whole, pieces = [], {}
+        whole, firsts, rests, wanted = [], {}, {}, set()
         for i, text in enumerate(texts):
             if not text:
                 continue
-            if not self.by_chunks or _TOUCHING.search(text) or any(s in text for s in self.special):
+            if not self.by_chunks or any(s in text for s in self.special):
                 whole.append(i)
-            else:
-                pieces[i] = text.split(" ")
-        for i, ids in zip(whole, self._library([texts[i] for i in whole]), strict=True):
-            out[i] = ids
-        firsts = self._library([p[0] for p in pieces.values()])
-        missing = set().union(*(p[1:] for p in pieces.values())).difference(self.known) if pieces else ()
-        new = self._learn(list(missing)) if missing else {}
+                continue
+            first, blank, rest = text.partition(" ")
+            firsts[i] = first
+            if blank:
+                chunks = rests[i] = rest.split(" ")
+                wanted.update(chunks)
+        wanted.difference_update(self.known)
+        new = self._learn(wanted) if wanted else {}
         if len(self.known) < REMEMBERED:
             self.known |= new
             look = self.known
         else:
             look = _Either(self.known, new)
-        for (i, p), first in zip(pieces.items(), firsts, strict=True):
-            out[i] = first + b"".join(map(look.__getitem__, p[1:]))
+        for i, chunks in rests.items():
+            try:
+                out[i] = b"".join(map(look.__getitem__, chunks))
+            except TypeError:  # white space next to a space
+                whole.append(i)
+                del firsts[i]
+        odd = [i for i, first in firsts.items() if i in rests and (not first or first[-1].isspace())]
+        for i in odd:
+            del firsts[i]
+        for i, ids in zip(firsts, self._library(list(firsts.values())), strict=True):
+            out[i] = ids + out[i]
+        whole += odd
+        for i, ids in zip(whole, self._library([texts[i] for i in whole]), strict=True):
+            out[i] = ids
         return [ids + self.end for ids in out]
 
 
 class _Either(dict):
     """The chunks of one batch first, then the remembered ones."""
 
-    def __init__(self, known: dict[str, bytes], new: dict[str, bytes]) -> None:
+    def __init__(self, known: dict[str, bytes | None], new: dict[str, bytes | None]) -> None:
         super().__init__(new)
         self.known = known
 
-    def __missing__(self, chunk: str) -> bytes:
+    def __missing__(self, chunk: str) -> bytes | None:
         return self.known[chunk]
 
 
@@ -162,8 +178,8 @@ def _tokenized(docs: DataFrame, definition: str) -> DataFrame:
         encoder = _encoder(shared.value)
         width = encoder.type.itemsize
         for batch in batches:
-            for first in range(0, batch.num_rows, 500):
-                rows = batch.slice(first, 500)
+            for first in range(0, batch.num_rows, 1000):
+                rows = batch.slice(first, 1000)
                 ids = encoder.encode(rows.column(1).to_pylist())
                 sizes = np.array([len(x) // width for x in ids], np.int64)
                 starts = start + np.cumsum(sizes) - sizes
