@@ -6,7 +6,7 @@ Two documents link when their sets of word shingles have a Jaccard similarity of
 2.  Sets are ordered by one total order, frequent shingles last. Of n shingles the first n - ceil(4n/5) + 1 are the
     prefix: two similar sets share a shingle of their prefixes. Classes of equal size and equal prefix collapse into a group, and only groups enter the join.
 3.  Only shingles in the prefixes of two groups or more are kept.
-4.  In some rounds each shingle pairs its groups with a few hubs, and each group its members with a few of them; the pairs that
+4.  In some rounds each shingle pairs its groups with a few hubs (central ones and random ones), and each group its members with a few of them; the pairs that
     verify are links, and their components are found. These rounds are linear in the input and settle most families of near copies.
 5.  The full join then pairs the groups that are not yet in one component under the bounds on size, position and number of common prefix shingles, expands the group pairs to members that are not either and verifies them. Pairs inside one component are already connected, so
     no component is missed.
@@ -33,8 +33,10 @@ from .common import WORD, cut, staged
 from .components import components
 from .shingles import _mixed, shingle_sets
 
-#: Rounds of hubs, hubs of each shingle in a round, and the open pairs for each entry from which further rounds pay.
-ROUNDS, MOST_ROUNDS, HUBS, FEW_PAIRS = 2, 8, 4, 1
+#: Rounds of hubs, and hubs of each shingle in a round.
+ROUNDS, HUBS = 1, 6
+#: Numbers of documents that are broadcast at most; more are joined by a shuffle.
+BROADCAST_IDS = 500_000
 #: A shingle is frequent if so many documents hold it, as far as they are seen together in stretches of documents.
 FREQUENT, MAX_FREQUENT = 6, 200_000
 _GATHER = 1 << 22
@@ -124,6 +126,7 @@ def _sets(docs: DataFrame, ids: DataFrame) -> DataFrame:
         for batch in batches:
             yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), pa.array([s.tobytes() for _, s in shingle_sets(batch.column(1))], pa.binary())], ["doc_id", "shingles"])
 
+    ids = F.broadcast(ids) if ids.count() <= BROADCAST_IDS else ids
     return staged(docs.select("doc_id", "text").join(ids, "doc_id", "left_semi").mapInArrow(each, "doc_id long, shingles binary"))
 
 
@@ -183,7 +186,10 @@ class _Join:
         self.prefixes = heads.select("g", "prefix")
         entries = heads.select("g", "n", F.posexplode("prefix").alias("pos", "token"))
         several = entries.groupBy("token").agg(F.count(F.lit(1)).alias("k")).filter("k > 1").select("token")
-        self.entries = staged(entries.join(several.hint("shuffle_hash"), "token", "left_semi"))
+        shared = cut(entries.join(several.hint("shuffle_hash"), "token", "left_semi"))
+        # `alone`: prefix shingles that no other group has; the centre of a family of near copies has the fewest.
+        counts = cut(shared.groupBy("g").agg(F.max("n").alias("m"), F.count(F.lit(1)).alias("k")).select("g", (F.col("m") - F.floor((4 * F.col("m") + 4) / 5) + 1 - F.col("k")).alias("alone")))
+        self.entries = staged(shared.join(counts, "g"))
 
     def with_component(self, labels: DataFrame | None) -> tuple[DataFrame, DataFrame]:
         """entries with the least and greatest component (low, high) of the members of each group; members with their component."""
@@ -200,9 +206,9 @@ class _Join:
     def star_pairs(self, entries: DataFrame, members: DataFrame, salt: int) -> DataFrame:
         """Each group with some hubs of each of its shingles, each member with some of its group; pairs of different components only."""
         salts = range(salt * HUBS, salt * HUBS + HUBS)
-        drawn = [F.min(F.struct(F.xxhash64("g", F.lit(k)).alias("draw"), F.col("g").alias("hub"), F.col("n").alias("hub_n"), F.col("low").alias("hub_low"), F.col("high").alias("hub_high"))) for k in salts]
+        drawn = [F.min(F.struct((F.col("alone") if k % 2 == 0 else F.lit(0)).alias("central"), F.xxhash64("g", F.lit(k)).alias("draw"), F.col("g").alias("hub"), F.col("n").alias("hub_n"), F.col("low").alias("hub_low"), F.col("high").alias("hub_high"))) for k in salts]
         hubs = entries.groupBy("token").agg(F.array(*drawn).alias("m"))
-        hubs = cut(hubs.select("token", F.explode(F.array_distinct(F.transform("m", lambda h: h.dropFields("draw")))).alias("m")).select("token", "m.*"))
+        hubs = cut(hubs.select("token", F.explode(F.array_distinct(F.transform("m", lambda h: h.dropFields("central", "draw")))).alias("m")).select("token", "m.*"))
         met = entries.join(hubs, "token").filter((F.col("g") != F.col("hub")) & _near_in_size(F.col("n"), F.col("hub_n")) & ~((F.col("low") == F.col("high")) & (F.col("low") == F.col("hub_low")) & (F.col("hub_low") == F.col("hub_high"))))
         across = met.groupBy("g", "n", "hub", "hub_n").agg(F.count(F.lit(1)).alias("common")).filter(_enough(F.col("common"), F.col("n"), F.col("hub_n")))
         drawn = [F.min(F.struct(F.xxhash64("doc", F.lit(k)).alias("draw"), F.col("doc").alias("hub"), F.col("label").alias("hub_label"))) for k in salts]
@@ -237,26 +243,15 @@ class _Join:
         inside = one.join(two, "g").filter("x < y and lx <> ly")
         return across.select(*_pair(F.col("x"), F.col("y"))).union(inside.select(*_pair(F.col("x"), F.col("y")))).distinct()
 
-    @staticmethod
-    def open_pairs(entries: DataFrame) -> tuple[int, int]:
-        """Entries, and pairs of entries of one shingle in different components."""
-        by = entries.groupBy("token", "low").agg(F.count(F.lit(1)).alias("k")).groupBy("token").agg(F.sum("k").alias("k"), F.sum(F.col("k") * F.col("k")).alias("kk"))
-        got = by.agg(F.coalesce(F.sum("k"), F.lit(0)).alias("entries"), F.coalesce(F.sum((F.col("k") * F.col("k") - F.col("kk")) / 2), F.lit(0)).cast("long").alias("pairs")).first()
-        return got["entries"], got["pairs"]
-
-    def labels(self, rounds: int = ROUNDS, most_rounds: int = MOST_ROUNDS) -> DataFrame:
-        """(v, label) of the linked classes. Rounds of hubs go on while large families of near copies are open, most_rounds at most; then all open pairs are compared."""
-        labels, number = None, 0
-        while True:
+    def labels(self, rounds: int = ROUNDS) -> DataFrame:
+        """(v, label) of the linked classes: rounds of hubs, then all open pairs."""
+        labels = None
+        for number in range(rounds + 1):
             entries, members = self.with_component(labels)
-            size, pairs = self.open_pairs(entries) if number >= rounds else (0, 1)
-            last = number >= most_rounds or number >= rounds and pairs <= FEW_PAIRS * size
-            found = _verified(self.docs, self.all_pairs(entries, members) if last else self.star_pairs(entries, members, number))
+            found = _verified(self.docs, self.star_pairs(entries, members, number) if number < rounds else self.all_pairs(entries, members))
             links = found if labels is None else found.union(labels.select(F.col("v").alias("a"), F.col("label").alias("b")))
             labels = components(links)
-            number += 1
-            if last:
-                return labels
+        return labels
 
 
 def linked(docs: DataFrame, rounds: int = ROUNDS) -> DataFrame:
