@@ -69,6 +69,7 @@ class Encoder:
         self.end = np.array([END_ID], self.type).tobytes()
         # Chunks that touch further white space stand for themselves only together with it: they map to None.
         self.known: dict[str, bytes | None] = {"": None}
+        self.marks = dict(zip(".,", self._library([".", ","]), strict=True))
 
     def _library(self, texts: list[str]) -> list[bytes]:
         return [np.array(e.ids, self.type).tobytes() for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
@@ -78,7 +79,10 @@ class Encoder:
         groups: list[list[str]] = [[]]
         size = 0
         found: dict[str, bytes | None] = {}
-        for chunk in chunks:
+        # A mark behind a letter is always a piece of its own, so the word before it is learned and the mark's ids are put behind.
+        marked = [c for c in chunks if c[-1] in self.marks and len(c) > 1 and c[-2].isalpha()]
+        bare = {c[:-1] for c in marked}.difference(self.known)
+        for chunk in chunks.difference(marked) | bare:
             if chunk[0].isspace() or chunk[-1].isspace():
                 found[chunk] = None
                 continue
@@ -101,6 +105,9 @@ class Encoder:
             for chunk, stop in zip(group, ((cuts + 1) * width).tolist(), strict=True):
                 found[chunk] = data[start:stop]
                 start = stop
+        for chunk in marked:
+            word = found[chunk[:-1]] if chunk[:-1] in found else self.known[chunk[:-1]]
+            found[chunk] = None if word is None else word + self.marks[chunk[-1]]
         return found
 
     def encode(self, texts: list[str]) -> list[bytes]:
@@ -197,8 +204,10 @@ def _counts(tokens: DataFrame, size: int, kind: np.dtype) -> np.ndarray:
     def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total = np.zeros(size, np.int64)
         for batch in batches:
-            for ids in batch.column(0):
-                total += np.bincount(np.frombuffer(ids.as_buffer(), kind), minlength=size)
+            column = batch.column(0)
+            ends = np.frombuffer(column.buffers()[1], np.int32, len(column) + 1, column.offset * 4)
+            if ends[-1] > ends[0]:
+                total += np.bincount(np.frombuffer(column.buffers()[2], np.uint8)[ends[0] : ends[-1]].view(kind), minlength=size)
         seen = np.flatnonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(seen), pa.array(total[seen])], ["id", "n"])
 
