@@ -31,12 +31,11 @@ ARRAYS = {
     "W4a": ArrayWorkload((20, 20, 25, 50), 50_000), "W4c": ArrayWorkload((20, 20, 25, 150), 150_000),
 }
 PLAN = [
-    *[(n, m, {}) for n in ("W1a", "W1b", "W1c") for m in ("shared", "shared_sql", "sorted", "bridge")],
-    *[(n, m, {}) for n in ("W2a", "W2b", "W2d") for m in ("shared", "sorted_presorted")],
-    *[(n, m, {}) for n in ("W3a", "W3c") for m in ("shared", "sorted")],
-    *[(n, m, {}) for n in ("W4a", "W4c") for m in ("shared", "shared_sql", "separate", "from_base", "native", "all_resident", "hashed")],
-    ("W2b", "budgeted", {"memory_units": 4_000}), ("W2b", "budgeted_least", {"memory_units": 2_200}),
-    *[(n, m, {}) for n in ("N3", "N5") for m in ("shared", "shared_sql", "native")],
+    *[(n, m, {}) for n in ("W1a", "W1c") for m in ("shared", "sorted", "bridge")],
+    *[("W2d", m, {}) for m in ("shared", "sorted_presorted")], ("W2b", "shared", {}), ("W2b", "budgeted", {"memory_units": 4_000}),
+    ("W3c", "shared", {}),
+    *[("W4c", m, {}) for m in ("shared", "shared_sql", "separate", "from_base", "native", "all_resident")],
+    *[("N5", m, {}) for m in ("shared", "shared_sql", "native")],
 ]
 
 
@@ -59,7 +58,7 @@ def main() -> None:
         if made.measures:
             measures[f"{label}_{name}"] = made.measures
     # Compressed against uncompressed arrays, loading left out.
-    for name in ("W2a", "W2b", "W2d"):
+    for name in ("W2a", "W2d"):
         facts = ARRAYS[name].facts(spark, SF_DIR)
         encoding = fit_dimensions(facts, ARRAYS[name].spec())
         for label, threshold in (("pairs", storage.THRESHOLD), ("full", -1.0)):
