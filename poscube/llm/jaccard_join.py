@@ -119,6 +119,11 @@ def _described(docs: DataFrame) -> DataFrame:
     return staged(docs.select("doc_id", "text").mapInArrow(each, "doc_id long, row long, n int, f1 long, f2 long, prefix_hash long, prefix array<long>"))
 
 
+def _small(ids: DataFrame) -> DataFrame:
+    """Checkpointed numbers, to be broadcast if they are few."""
+    return F.broadcast(ids) if ids.count() <= BROADCAST_IDS else ids
+
+
 def _sets(docs: DataFrame, ids: DataFrame) -> DataFrame:
     """doc_id and shingles (sorted 64-bit values) of some documents."""
 
@@ -126,8 +131,7 @@ def _sets(docs: DataFrame, ids: DataFrame) -> DataFrame:
         for batch in batches:
             yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), pa.array([s.tobytes() for _, s in shingle_sets(batch.column(1))], pa.binary())], ["doc_id", "shingles"])
 
-    ids = F.broadcast(ids) if ids.count() <= BROADCAST_IDS else ids
-    return staged(docs.select("doc_id", "text").join(ids, "doc_id", "left_semi").mapInArrow(each, "doc_id long, shingles binary"))
+    return staged(docs.select("doc_id", "text").join(_small(ids), "doc_id", "left_semi").mapInArrow(each, "doc_id long, shingles binary"))
 
 
 def _enough(common: Column, n: Column, m: Column) -> Column:
@@ -186,7 +190,7 @@ class _Join:
         self.prefixes = heads.select("g", "prefix")
         entries = heads.select("g", "n", F.posexplode("prefix").alias("pos", "token"))
         several = entries.groupBy("token").agg(F.count(F.lit(1)).alias("k")).filter("k > 1").select("token")
-        shared = cut(entries.join(several.hint("shuffle_hash"), "token", "left_semi"))
+        shared = staged(entries.join(several.hint("shuffle_hash"), "token", "left_semi"))
         # `alone`: prefix shingles that no other group has; the centre of a family of near copies has the fewest.
         counts = cut(shared.groupBy("g").agg(F.max("n").alias("m"), F.count(F.lit(1)).alias("k")).select("g", (F.col("m") - F.floor((4 * F.col("m") + 4) / 5) + 1 - F.col("k")).alias("alone")))
         self.entries = staged(shared.join(counts, "g"))
@@ -201,14 +205,14 @@ class _Join:
         groups = cut(groups.select("g", F.coalesce("low", "label", "g").alias("low"), F.coalesce("high", "label", "g").alias("high")))
         entries = self.entries.join(groups, "g")
         open_tokens = entries.groupBy("token").agg(F.min("low").alias("l"), F.max("high").alias("h")).filter("l <> h").select("token")
-        return cut(entries.join(cut(open_tokens), "token", "left_semi")), members
+        return staged(entries.join(cut(open_tokens), "token", "left_semi")), members
 
     def star_pairs(self, entries: DataFrame, members: DataFrame, salt: int) -> DataFrame:
         """Each group with some hubs of each of its shingles, each member with some of its group; pairs of different components only."""
         salts = range(salt * HUBS, salt * HUBS + HUBS)
         drawn = [F.min(F.struct((F.col("alone") if k % 2 == 0 else F.lit(0)).alias("central"), F.xxhash64("g", F.lit(k)).alias("draw"), F.col("g").alias("hub"), F.col("n").alias("hub_n"), F.col("low").alias("hub_low"), F.col("high").alias("hub_high"))) for k in salts]
         hubs = entries.groupBy("token").agg(F.array(*drawn).alias("m"))
-        hubs = cut(hubs.select("token", F.explode(F.array_distinct(F.transform("m", lambda h: h.dropFields("central", "draw")))).alias("m")).select("token", "m.*"))
+        hubs = staged(hubs.select("token", F.explode(F.array_distinct(F.transform("m", lambda h: h.dropFields("central", "draw")))).alias("m")).select("token", "m.*"))
         met = entries.join(hubs, "token").filter((F.col("g") != F.col("hub")) & _near_in_size(F.col("n"), F.col("hub_n")) & ~((F.col("low") == F.col("high")) & (F.col("low") == F.col("hub_low")) & (F.col("hub_low") == F.col("hub_high"))))
         across = met.groupBy("g", "n", "hub", "hub_n").agg(F.count(F.lit(1)).alias("common")).filter(_enough(F.col("common"), F.col("n"), F.col("hub_n")))
         drawn = [F.min(F.struct(F.xxhash64("doc", F.lit(k)).alias("draw"), F.col("doc").alias("hub"), F.col("label").alias("hub_label"))) for k in salts]
@@ -267,10 +271,14 @@ def linked(docs: DataFrame, rounds: int = ROUNDS) -> DataFrame:
 def one_of_each(docs: DataFrame, rounds: int = ROUNDS) -> DataFrame:
     """One row of each component, that of its least doc_id, with all columns; of rows of one doc_id the one with the least text.
 
-    Rows without a word link with nothing and rows without doc_id have no number to be chosen by: both are kept.
+    Rows without a word link with nothing and rows without doc_id have no number to be chosen by: both are kept. Texts are only shuffled where the numbers
+    to drop are too many to broadcast, and for rows of repeated numbers.
     """
-    marks = cut(linked(docs, rounds).filter("n_shingles > 0 and component_id = doc_id").select("doc_id").distinct())
+    rows = cut(linked(docs, rounds).filter("n_shingles > 0 and doc_id is not null"))
+    dropped = _small(cut(rows.filter("component_id <> doc_id").select("doc_id").distinct()))
+    repeated = _small(cut(rows.groupBy("doc_id").count().filter("count > 1").select("doc_id")))
     chosen = F.col("doc_id").isNotNull() & F.coalesce(F.col("text").rlike(WORD), F.lit(False))
+    kept = docs.filter(chosen).join(dropped, "doc_id", "left_anti").select(*docs.columns)
     order = W.partitionBy("doc_id").orderBy("text")
-    kept = docs.filter(chosen).join(marks, "doc_id", "left_semi").withColumn("_nth", F.row_number().over(order)).filter("_nth = 1")
-    return kept.select(*docs.columns).union(docs.filter(~chosen).select(*docs.columns))
+    first = kept.join(repeated, "doc_id", "left_semi").withColumn("_nth", F.row_number().over(order)).filter("_nth = 1")
+    return kept.join(repeated, "doc_id", "left_anti").select(*docs.columns).union(first.select(*docs.columns)).union(docs.filter(~chosen).select(*docs.columns))
