@@ -169,7 +169,7 @@ _add("bounds", _rows("shape string, need long, bound long", _bounds),
      "SELECT * FROM (VALUES ('10x10x15x25', 3301, 5936), ('10x15x20x20', 5101, 9143), ('10x15x20x500', 5101, 9143), ('15x100x1000', 1751, 2126), ('5x10x15x20x100', 26801, 87967), ('10x10x10x150', 2801, 4721)) t(shape, need, bound)")
 _add("staircase", _rows("budget long, incomplete int", lambda: [(b, k) for b, k, _ in planner.staircase(_W2, [4000, 3301, 3300, 1730, 1729, 1275, 1274, 1125, 1124])]),
      "SELECT * FROM (VALUES (4000, 0), (3301, 0), (3300, 1), (1730, 1), (1729, 2), (1275, 2), (1274, 3), (1125, 3), (1124, NULL)) t(budget, incomplete)")
-_add("regimes_paper_shape", _rows("incomplete int, bytes long", lambda: [(k, 4 * u) for k, u in enumerate(planner.regimes(Shape.of([40, 40, 40, 100], 10)))]),
+_add("regimes_measured_shape", _rows("incomplete int, bytes long", lambda: [(k, 4 * u) for k, u in enumerate(planner.regimes(Shape.of([40, 40, 40, 100], 10)))]),
      "SELECT * FROM (VALUES (0, 391084), (1, 130440), (2, 68400), (3, 56000), (4, 56000)) t(incomplete, bytes)")
 _add("full_units", _rows("units long", lambda: [(lat.full_units(_W2),)]), "SELECT (11 * 16 * 11 * 26 - 10 * 15 * 10 * 25)::BIGINT AS units")
 _add("layout_accesses", _rows("layout string, sweep int, reads long", lambda: [("rows", 0, lat.linear_layout_accesses((100, 200), 10, 0)), ("rows", 1, lat.linear_layout_accesses((100, 200), 10, 1)), *(("chunks", k, lat.chunked_layout_accesses(Shape.of((100, 200), 10), k)) for k in (0, 1))]),
