@@ -6,8 +6,8 @@ documents (BLOCK_IDS ids or a little more; a longer document is one block) that
 ids of the partition before the block. Parts ascend by doc_id, blocks by start. The container is Parquet, so Spark's committer
 makes the write survive lost tasks and any store that Spark writes will do; each block is complete in itself and decoded without the others.
 
-A byte-level vocabulary is applied to chunks between single spaces, which such a tokenizer never joins; chunks met before come from a bounded
-memory of each worker, others go through the tokenizers library in bulk. Texts with other white space next to a space, or with
+A byte-level vocabulary is applied to chunks between single spaces and line breaks, which such a tokenizer never joins; chunks met before come from a bounded
+memory of each worker, others go through the tokenizers library in bulk. Texts with other white space next to these, or with
 the string of a special token, and all texts of other kinds of tokenizers, go through the library as a whole.
 
 Defined cases: null text is empty and encodes to the end id alone; rows of one doc_id follow in order of text; a null doc_id comes
@@ -17,6 +17,7 @@ last; an empty table gives an empty dataset that reads back without rows; other
 from __future__ import annotations
 
 import json
+import string
 import uuid
 import zlib
 from collections.abc import Iterator
@@ -33,6 +34,8 @@ from .common import checkpoint_dir, text_or_empty
 BLOCK_IDS, BLOCKS_AT_ONCE = 1 << 15, 64
 #: Chunks that a worker remembers.
 REMEMBERED = 1_000_000
+#: ASCII signs, and the end of the alphabets (Latin to Cyrillic) in which all Unicode versions agree on the letters.
+SIGNS, _LETTERS_END = string.punctuation, "\u0530"
 END_ID = 0
 
 
@@ -68,47 +71,71 @@ class Encoder:
             self.bytes_of[i] = len(token)  # one character stands for one byte
         self.end = np.array([END_ID], self.type).tobytes()
         # Chunks that touch further white space stand for themselves only together with it: they map to None.
-        self.known: dict[str, bytes | None] = {"": None}
-        self.marks = dict(zip(".,", self._library([".", ","]), strict=True))
+        self.known: dict[str, bytes | None] = {"": None, "\n": None}
+        self.signs: dict[str, bytes] = {}
 
     def _library(self, texts: list[str]) -> list[bytes]:
         return [np.array(e.ids, self.type).tobytes() for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
 
     def _learn(self, chunks: set[str]) -> dict[str, bytes | None]:
-        """Ids of chunks that follow a space: many are encoded as one text and told apart by their bytes."""
-        groups: list[list[str]] = [[]]
-        size = 0
+        """Ids of chunks that follow a space, or that begin with a line break: many are encoded as one text and told apart by their bytes."""
         found: dict[str, bytes | None] = {}
-        # A mark behind a letter is always a piece of its own, so the word before it is learned and the mark's ids are put behind.
-        marked = [c for c in chunks if c[-1] in self.marks and len(c) > 1 and c[-2].isalpha()]
-        bare = {c[:-1] for c in marked}.difference(self.known)
-        for chunk in chunks.difference(marked) | bare:
-            if chunk[0].isspace() or chunk[-1].isspace():
+        # Signs behind a letter are always a piece of their own, so the word before them is learned and their ids are put behind.
+        marked, bare = [], set()
+        for chunk in chunks:
+            word = chunk.rstrip(SIGNS)
+            if len(word) < len(chunk) and word and word[-1] < _LETTERS_END and word[-1].isalpha():
+                marked.append((chunk, word, chunk[len(word) :]))
+                bare.add(word)
+            else:
+                bare.add(chunk)
+        bare = bare.difference(self.known)
+        if more := list({tail for _, _, tail in marked}.difference(self.signs)):
+            if len(self.signs) + len(more) > REMEMBERED:
+                self.signs.clear()
+                more = list({tail for _, _, tail in marked})
+            self.signs.update(zip(more, self._library(more), strict=True))
+        spaced, broken = [], []
+        for chunk in bare:
+            own = chunk[1:] if chunk[0] == "\n" else chunk
+            if not own or own[0].isspace() or own[-1].isspace():
                 found[chunk] = None
-                continue
+            elif own is chunk:
+                spaced.append(chunk)
+            else:
+                broken.append(chunk)
+        self._learn_together(spaced, " ", found)
+        self._learn_together(broken, "", found)
+        for chunk, word, tail in marked:
+            ids = found[word] if word in found else self.known[word]
+            found[chunk] = None if ids is None else ids + self.signs[tail]
+        return found
+
+    def _learn_together(self, chunks: list[str], lead: str, found: dict[str, bytes | None]) -> None:
+        """Adds the ids of chunks, each with `lead` before it."""
+        groups: list[list[str]] = [[]]
+        size = 0
+        for chunk in chunks:
             if size > 1 << 14:
                 groups.append([])
                 size = 0
             groups[-1].append(chunk)
             size += len(chunk) + 1
         groups = [g for g in groups if g]
-        texts = [" " + " ".join(g) for g in groups]
+        texts = [lead + lead.join(g) for g in groups]
+        width = self.type.itemsize
         for group, encoded in zip(groups, self.tokenizer.encode_batch_fast(texts, add_special_tokens=False), strict=True):
             ids = np.array(encoded.ids, self.type)
-            ends = np.cumsum([len(c.encode("utf-8")) + 1 for c in group])
+            ends = np.cumsum([len(c.encode("utf-8")) + len(lead) for c in group])
             reach = np.cumsum(self.bytes_of[ids])
             cuts = np.searchsorted(reach, ends)
-            if len(cuts) and (cuts[-1] >= len(reach) or not (reach[cuts] == ends).all()):
-                found |= zip(group, self._library([" " + c for c in group]), strict=True)
+            if cuts[-1] >= len(reach) or not (reach[cuts] == ends).all():
+                found.update(zip(group, self._library([lead + c for c in group]), strict=True))
                 continue
-            data, width, start = ids.tobytes(), self.type.itemsize, 0
+            data, start = ids.tobytes(), 0
             for chunk, stop in zip(group, ((cuts + 1) * width).tolist(), strict=True):
                 found[chunk] = data[start:stop]
                 start = stop
-        for chunk in marked:
-            word = found[chunk[:-1]] if chunk[:-1] in found else self.known[chunk[:-1]]
-            found[chunk] = None if word is None else word + self.marks[chunk[-1]]
-        return found
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """Ids of each text and the end id."""
@@ -120,12 +147,18 @@ class Encoder:
             if not self.by_chunks or any(s in text for s in self.special):
                 whole.append(i)
                 continue
+            # A single line break is a piece of its own and opens a chunk; several together stay inside one.
+            if "\n\n" not in text:
+                text = text.replace("\n", " \n")
+            elif " \n" in text:
+                whole.append(i)
+                continue
             first, blank, rest = text.partition(" ")
             firsts[i] = first
             if blank:
                 chunks = rests[i] = rest.split(" ")
                 wanted.update(chunks)
-        wanted.difference_update(self.known)
+        wanted = wanted.difference(self.known)
         new = self._learn(wanted) if wanted else {}
         if len(self.known) < REMEMBERED:
             self.known |= new

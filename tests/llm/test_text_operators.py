@@ -262,6 +262,18 @@ def test_chunks_equal_whole_texts():
             assert np.frombuffer(ids, encoder.type).tolist() == [*encoder.tokenizer.encode(t, add_special_tokens=False).ids, 0]
 
 
+def test_chunks_of_signs_and_breaks_equal_whole_texts(monkeypatch):
+    bits = ["a", "Zq", "É", "'", "'s", "'ll", ".", ",", "&&&", "\n", "\n\n", " ", " ", " ", "  ", "\t", "\r\n", "1", "中", "\u0300", "\xa0", "\u2028", "_", "-", "😀", "<|endoftext|>", "don't", "ʰ", "Ⅷ", "²", "\u200b"]
+    rng = np.random.default_rng(8)
+    for remembered in (token_files.REMEMBERED, 50):  # chunks remembered, and a memory that is full
+        monkeypatch.setattr(token_files, "REMEMBERED", remembered)
+        encoder = token_files.Encoder(token_files.tokenizer_json())
+        for _ in range(20):
+            texts = ["".join(rng.choice(bits, int(n))) for n in rng.integers(0, 40, 400)]
+            for t, ids in zip(texts, encoder.encode(texts), strict=True):
+                assert np.frombuffer(ids, encoder.type).tolist() == [*encoder.tokenizer.encode(t, add_special_tokens=False).ids, 0], repr(t)
+
+
 # --- op9
 
 PAGE = """<html><head><title>T</title><script>var x="</p><p>no</p>";</script></head><body><header>Site</header><nav><ul><li><a href=1>Home</a></li></ul></nav>
