@@ -278,14 +278,14 @@ _add("olap_moving", lambda s, d: _n1(s, d).running(_RY, "ship_year", 2), f"SELEC
 
 def _events_cube(spark: SparkSession, sf_dir: str) -> CubeView:
     work = w.ALL["N9"]
-    return CubeView(cube_native(work.facts(spark, sf_dir).filter("user_id < 20"), work.spec()), work.spec())
+    return CubeView(cube_native(work.facts(spark, sf_dir), work.spec()), work.spec())
 
 
-_FEW_USERS = f"SELECT * FROM ({w.ALL['N9'].sql()}) WHERE user_id < 20"
-_GRID = f"(SELECT DISTINCT user_id FROM ({_FEW_USERS})) CROSS JOIN (SELECT DISTINCT day FROM ({_FEW_USERS}))"
-_add("olap_densify", lambda s, d: _events_cube(s, d).densify(["user_id", "day"]), f"SELECT user_id, day, coalesce(sum(m), 0)::BIGINT AS sum_m, count(m) AS n FROM {_GRID} LEFT JOIN ({_FEW_USERS}) USING (user_id, day) GROUP BY ALL")
+_ALL_USERS = w.ALL["N9"].sql()
+_GRID = f"(SELECT DISTINCT user_id FROM ({_ALL_USERS})) CROSS JOIN (SELECT DISTINCT day FROM ({_ALL_USERS}))"
+_add("olap_densify", lambda s, d: _events_cube(s, d).densify(["user_id", "day"]), f"SELECT user_id, day, coalesce(sum(m), 0)::BIGINT AS sum_m, count(m) AS n FROM {_GRID} LEFT JOIN ({_ALL_USERS}) USING (user_id, day) GROUP BY ALL")
 _add("olap_missing_cells", lambda s, d: _events_cube(s, d).missing_cells(["event_type", "user_id", "day"]),
-     f"SELECT event_type, user_id, day FROM (SELECT DISTINCT event_type FROM ({_FEW_USERS})) CROSS JOIN {_GRID} ANTI JOIN ({_FEW_USERS}) USING (event_type, user_id, day)")
+     f"SELECT event_type, user_id, day FROM (SELECT DISTINCT event_type FROM ({_ALL_USERS})) CROSS JOIN {_GRID} ANTI JOIN ({_ALL_USERS}) USING (event_type, user_id, day)")
 _add("olap_iceberg", lambda s, d: CubeView(cube_native(w.ALL["N9"].facts(s, d), w.ALL["N9"].spec()), w.ALL["N9"].spec()).iceberg(5), f"SELECT * FROM ({w.cube_sql('N9')}) WHERE n >= 5")
 _add("olap_average", lambda s, d: _n1(s, d).averages().select("gid", *w.ALL["N1"].dims, "avg_m"), f"SELECT gid, {', '.join(w.ALL['N1'].dims)}, sum_m / n::DOUBLE AS avg_m FROM ({w.cube_sql('N1')})")
 

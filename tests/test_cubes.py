@@ -1,10 +1,12 @@
 """Cube algorithms against Spark's CUBE and on edge cases."""
 
 import datetime as dt
+from itertools import product
 
 import pytest
 from pyspark.sql import functions as F
 
+from poscube import queries
 from poscube import workloads as w
 from poscube.functions.registered import register_functions
 from poscube.lineage import checkpoint_dir
@@ -113,3 +115,16 @@ def test_stream_equals_batch_with_late_rows(spark, sf_dir, tmp_path):
     assert last >= 2
     assert cube_diff(incremental.current_cube(spark, str(tmp_path / "cube"), last), cube_native(events.withColumn("day", F.to_date("ts")), spec)).isEmpty()
     assert checkpoint_dir(spark)
+
+
+def test_dense_grids_hold_all_users(spark, tmp_path):
+    facts = [("click", 3, 1, 1.5), ("click", 3, 1, 2.0), ("view", 19, 2, 1.0), ("view", 20, 1, 4.25), ("buy", 700, 3, -1.0), ("click", 1499, 3, 0.0)]
+    rows = [(i, dt.datetime(2024, 1, day, 12), user, kind, value, "{}") for i, (kind, user, day, value) in enumerate(facts)]
+    spark.createDataFrame(rows, "event_id long, ts timestamp, user_id long, event_type string, value double, props string").write.parquet(str(tmp_path / "events.parquet"))
+    users, days, kinds = {f[1] for f in facts}, {f[2] for f in facts}, {f[0] for f in facts}
+    want = {(u, dt.date(2024, 1, d), sum(round(f[3] * 100) for f in facts if f[1:3] == (u, d)), sum(f[1:3] == (u, d) for f in facts)) for u, d in product(users, days)}
+    got = [tuple(r) for r in queries.QUERIES["olap_densify"](spark, str(tmp_path)).collect()]
+    assert len(got) == len(want) and set(got) == want
+    want = {(k, u, dt.date(2024, 1, d)) for k, u, d in product(kinds, users, days)} - {(f[0], f[1], dt.date(2024, 1, f[2])) for f in facts}
+    got = [tuple(r) for r in queries.QUERIES["olap_missing_cells"](spark, str(tmp_path)).collect()]
+    assert len(got) == len(want) and set(got) == want
