@@ -58,7 +58,7 @@ METHODS: dict[str, tuple[str, tuple[str, ...], dict]] = {
 
 def _cube(name: str, method: str, options: dict) -> Query:
     def query(spark: SparkSession, sf_dir: str) -> DataFrame:
-        work = w.ALL[name]
+        work = w.ALL[name].at(spark, sf_dir)
         return build_cube(work.facts(spark, sf_dir), work.spec(), method, **options).rows
 
     return query
@@ -67,8 +67,8 @@ def _cube(name: str, method: str, options: dict) -> Query:
 for _label, (_method, _names, _options) in METHODS.items():
     for _name in _names:
         _add(f"cube_{_label}_{_name}", _cube(_name, _method, _options), w.cube_sql(_name))
-_add("cube_reversed_order_W2b", lambda s, d: build_cube(w.ALL["W2b"].facts(s, d), w.ALL["W2b"].spec(), "shared", order=["d3", "d1", "d2", "d0"]).rows, w.cube_sql("W2b"))
-_add("cube_ragged_W3a", lambda s, d: build_cube(w.ALL["W3a"].facts(s, d), w.ALL["W3a"].spec(extent=7), "shared").rows, w.cube_sql("W3a"))
+_add("cube_reversed_order_W2b", lambda s, d: build_cube((x := w.ALL["W2b"].at(s, d)).facts(s, d), x.spec(), "shared", order=["d3", "d1", "d2", "d0"]).rows, w.cube_sql("W2b"))
+_add("cube_ragged_W3a", lambda s, d: build_cube((x := w.ALL["W3a"].at(s, d)).facts(s, d), x.spec(extent=7), "shared").rows, w.cube_sql("W3a"))
 _add("cube_views_subset_N1", lambda s, d: build_cube(w.ALL["N1"].facts(s, d), w.ALL["N1"].spec(), "shared", views=[["r_name", "ship_year"], ["p_type"], []]).rows,
      f"SELECT * FROM ({w.cube_sql('N1')}) WHERE gid IN (6, 13, 15)")
 
@@ -94,19 +94,20 @@ _add("aggregate_view_N1", lambda s, d: aggregate_view(w.ALL["N1"].facts(s, d), w
 
 
 def _swept(spark: SparkSession, sf_dir: str) -> DataFrame:
-    work = w.ALL["W2b"]
+    work = w.ALL["W2b"].at(spark, sf_dir)
     facts = work.facts(spark, sf_dir)
     encoding = fit_dimensions(facts, work.spec())
     return encoding.decode(sweep_view(encoding.cells(facts), encoding.shape, (1, 3))).select("d1", "d3", "sum_m", "n", "min_m", "max_m")
 
 
 _add("sweep_view_W2b", _swept, _view_sql("W2b", "d1", "d3"))
-_add("cube_diff_W2b", lambda s, d: cube_diff(build_cube(w.ALL["W2b"].facts(s, d), w.ALL["W2b"].spec(), "shared").rows, build_cube(w.ALL["W2b"].facts(s, d), w.ALL["W2b"].spec(), "sorted").rows),
+_add("cube_diff_W2b", lambda s, d: cube_diff(build_cube((x := w.ALL["W2b"].at(s, d)).facts(s, d), x.spec(), "shared").rows, build_cube(x.facts(s, d), x.spec(), "sorted").rows),
      f"SELECT *, 'a' AS side FROM ({w.cube_sql('W2b')}) WHERE false")
 
 
 def _merged(spark: SparkSession, sf_dir: str) -> DataFrame:
-    facts, spec = w.ALL["W4a"].facts(spark, sf_dir), w.ALL["W4a"].spec()
+    work = w.ALL["W4a"].at(spark, sf_dir)
+    facts, spec = work.facts(spark, sf_dir), work.spec()
     halves = [build_cube(facts.filter(c), spec, "shared").rows for c in ("m % 2 = 0", "m % 2 <> 0")]
     return merge_cubes(*halves, spec.names)
 
@@ -180,7 +181,7 @@ _add("sorted_passes", _rows("budget long, passes int", lambda: [(b, passes_neede
 
 def _cells(name: str) -> Callable[[SparkSession, str], tuple]:
     def make(spark: SparkSession, sf_dir: str) -> tuple:
-        work = w.ALL[name]
+        work = w.ALL[name].at(spark, sf_dir)
         facts = work.facts(spark, sf_dir)
         encoding = fit_dimensions(facts, work.spec())
         return encoding, encoding.cells(facts)
@@ -204,7 +205,7 @@ _add("scan_measures", _measures, "SELECT * FROM (VALUES ('W2b', NULL, 1, 0, true
 
 def _loaded(name: str, threshold: float = storage.THRESHOLD) -> Callable[[SparkSession, str], storage.ChunkedArray]:
     def make(spark: SparkSession, sf_dir: str) -> storage.ChunkedArray:
-        work = w.ALL[name]
+        work = w.ALL[name].at(spark, sf_dir)
         facts = work.facts(spark, sf_dir)
         return storage.load_array(facts, fit_dimensions(facts, work.spec()), threshold, memory_bytes=100_000)
 
@@ -232,7 +233,7 @@ _add("uncompressed_cube_W2b", lambda s, d: (x := _loaded("W2b", -1)(s, d)).encod
 _add("codec_sizes_W2b", lambda s, d: codecs.compare_codecs((x := _loaded("W2b")(s, d)).chunks, x.shape))
 for _name in ("W1a", "W2a", "W2b", "W2c", "W2d", "W3a", "W3b", "W3c"):
     _w = w.ARRAYS[_name]
-    _add(f"density_{_name}", lambda s, d, n=_name: storage.density((x := _cells(n)(s, d))[1], x[0].shape), f"SELECT count(*) AS valid, {_w.cells}::BIGINT AS cells, count(*)::DOUBLE / {_w.cells} AS density FROM ({_w.sql()})")
+    _add(f"density_{_name}", lambda s, d, n=_name: storage.density((x := _cells(n)(s, d))[1], x[0].shape), f"SELECT count(*) AS valid, {_w.cells_sql()}::BIGINT AS cells, count(*)::DOUBLE / {_w.cells_sql()} AS density FROM ({_w.sql()})")
     _n = len(_w.sizes)
     _add(f"size_report_{_name}", lambda s, d, n=_name: storage.size_report((x := _cells(n)(s, d))[1], x[0].shape), f"SELECT valid, valid * 8 AS array_bytes, valid * {(_n + 1) * 4} AS table_bytes, (valid * {(_n + 1) * 4})::DOUBLE / (valid * 8) AS ratio FROM (SELECT count(*) AS valid FROM ({_w.sql()}))")
 

@@ -13,6 +13,8 @@ from .spec import CubeSpec, DimSpec
 
 #: Coprime to all array sizes below, so that order keys are spread one to a cell.
 SPREAD = 7919
+#: Orders at sf0.01, for which the scaled arrays are written down.
+BASE = 15_000
 
 
 @dataclass(frozen=True)
@@ -39,6 +41,13 @@ class ArrayWorkload:
             place *= s
         return orders.select(*digits, F.round(F.col("o_totalprice") * 100).cast("long").alias("m"))
 
+    def at(self, spark: SparkSession, sf_dir: str) -> ArrayWorkload:
+        """The array for the orders of a folder; this one is the same for all."""
+        return self
+
+    def cells_sql(self) -> str:
+        return str(self.cells)
+
     def sql(self) -> str:
         place, digits = 1, []
         for i, s in enumerate(self.sizes):
@@ -47,6 +56,43 @@ class ArrayWorkload:
         return f"SELECT {', '.join(digits)}, CAST(round(o_totalprice * 100) AS BIGINT) AS m FROM orders WHERE o_orderkey < {self.valid}"
 
 
+@dataclass(frozen=True)
+class ScaledArray(ArrayWorkload):
+    """An array that grows with the orders; sizes and valid are those of BASE orders.
+
+    The last dimension, a largest one in all of them, grows in proportion: density stays and so do the units of memory of the trees, which do not
+    depend on the largest dimension. It is never smaller than at BASE orders. The share of the orders that the array takes is the same at every scale.
+    """
+
+    def at(self, spark: SparkSession, sf_dir: str) -> ArrayWorkload:
+        top = read_table(spark, sf_dir, "orders", ["o_orderkey"]).agg(F.max("o_orderkey")).first()[0]
+        return self.of((-1 if top is None else top) + 1)
+
+    def of(self, orders: int) -> ArrayWorkload:
+        last = max(self.sizes[-1], -(-self.sizes[-1] * orders // BASE))
+        return ArrayWorkload((*self.sizes[:-1], last + (last % SPREAD == 0)), orders * self.valid // BASE, self.extent)
+
+    def facts(self, spark: SparkSession, sf_dir: str) -> DataFrame:
+        raise TypeError("sizes follow from the orders: use at(spark, sf_dir)")
+
+    def _grown(self) -> str:
+        """Size of the last dimension, number of cells and of valid orders, as in `of`."""
+        size, rest = self.sizes[-1], math.prod(self.sizes[:-1])
+        grown = f"SELECT orders, greatest({size}, ({size} * orders + {BASE - 1}) // {BASE}) AS s FROM (SELECT coalesce(max(o_orderkey), -1) + 1 AS orders FROM orders)"
+        return f"SELECT s * {rest} AS cells, orders * {self.valid} // {BASE} AS valid FROM (SELECT orders, s + (s % {SPREAD} = 0)::BIGINT AS s FROM ({grown}))"
+
+    def cells_sql(self) -> str:
+        return f"(SELECT cells FROM ({self._grown()}))"
+
+    def sql(self) -> str:
+        place, digits = 1, []
+        for i, s in enumerate(self.sizes):
+            digit = f"(o_orderkey * {SPREAD} % cells) // {place}"
+            digits.append(f"({digit}{f' % {s}' if i + 1 < len(self.sizes) else ''})::INT AS d{i}")
+            place *= s
+        return f"SELECT {', '.join(digits)}, CAST(round(o_totalprice * 100) AS BIGINT) AS m FROM orders, ({self._grown()}) WHERE o_orderkey < valid"
+
+
 @dataclass(frozen=True)
 class NaturalWorkload:
     """Dimensions and measure of a table or join, both as SQL that Spark and DuckDB read alike."""
@@ -58,6 +104,9 @@ class NaturalWorkload:
     def spec(self, extent: int | None = None) -> CubeSpec:
         return CubeSpec.of(self.dims, "m", extent or self.extent)
 
+    def at(self, spark: SparkSession, sf_dir: str) -> NaturalWorkload:
+        return self
+
     def facts(self, spark: SparkSession, sf_dir: str) -> DataFrame:
         names = [t for t in ("region", "nation", "customer", "part", "orders", "lineitem", "events", "documents", "labels", "conversations") if f" {t}" in self.select]
         query = self.select
@@ -76,10 +125,10 @@ _MONTH = "CAST(year(l_shipdate) * 12 + month(l_shipdate) AS INT) AS ship_month"
 _QUANTITY = "CAST(l_quantity AS INT) AS quantity"
 
 ARRAYS: dict[str, ArrayWorkload] = {
-    "W1a": ArrayWorkload((20, 15, 10, 20), 15_000), "W1b": ArrayWorkload((20, 15, 10, 50), 15_000), "W1c": ArrayWorkload((20, 15, 10, 500), 15_000),
-    "W2a": ArrayWorkload((10, 15, 10, 25), 375), "W2b": ArrayWorkload((10, 15, 10, 25), 3_750), "W2c": ArrayWorkload((10, 15, 10, 25), 9_375), "W2d": ArrayWorkload((10, 15, 10, 25), 15_000),
-    "W3a": ArrayWorkload((15, 100, 1000), 15_000), "W3b": ArrayWorkload((15, 20, 10, 500), 15_000), "W3c": ArrayWorkload((5, 15, 20, 10, 100), 15_000),
-    "W4a": ArrayWorkload((10, 10, 10, 50), 5_000), "W4b": ArrayWorkload((10, 10, 10, 100), 10_000), "W4c": ArrayWorkload((10, 10, 10, 150), 15_000),
+    "W1a": ScaledArray((20, 15, 10, 20), 15_000), "W1b": ScaledArray((20, 15, 10, 50), 15_000), "W1c": ScaledArray((20, 15, 10, 500), 15_000),
+    "W2a": ScaledArray((10, 15, 10, 25), 375), "W2b": ScaledArray((10, 15, 10, 25), 3_750), "W2c": ScaledArray((10, 15, 10, 25), 9_375), "W2d": ScaledArray((10, 15, 10, 25), 15_000),
+    "W3a": ScaledArray((15, 100, 1000), 15_000), "W3b": ScaledArray((15, 20, 10, 500), 15_000), "W3c": ScaledArray((5, 15, 20, 10, 100), 15_000),
+    "W4a": ScaledArray((10, 10, 10, 50), 5_000), "W4b": ScaledArray((10, 10, 10, 100), 10_000), "W4c": ScaledArray((10, 10, 10, 150), 15_000),
     "W7": ArrayWorkload((16, 16, 16), 4_096, 4),
 }
 

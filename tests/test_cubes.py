@@ -128,3 +128,13 @@ def test_dense_grids_hold_all_users(spark, tmp_path):
     want = {(k, u, dt.date(2024, 1, d)) for k, u, d in product(kinds, users, days)} - {(f[0], f[1], dt.date(2024, 1, f[2])) for f in facts}
     got = [tuple(r) for r in queries.QUERIES["olap_missing_cells"](spark, str(tmp_path)).collect()]
     assert len(got) == len(want) and set(got) == want
+
+
+def test_arrays_grow_with_the_orders(spark, tmp_path):
+    spark.range(30_000).selectExpr("id AS o_orderkey", "CAST(id % 97 AS DOUBLE) AS o_totalprice").write.parquet(str(tmp_path / "orders.parquet"))
+    for name, valid in (("W1a", 30_000), ("W1b", 30_000), ("W1c", 30_000), ("W2a", 750), ("W2b", 7_500), ("W2c", 18_750), ("W2d", 30_000), ("W3a", 30_000), ("W3b", 30_000), ("W3c", 30_000), ("W4a", 10_000), ("W4b", 20_000), ("W4c", 30_000)):
+        work = w.ALL[name].at(spark, str(tmp_path))
+        facts = work.facts(spark, str(tmp_path)).groupBy(*work.spec().names).agg(F.sum("m").alias("m"))
+        assert work.cells == 2 * w.ARRAYS[name].cells
+        assert tuple(facts.agg(F.count("*"), F.sum("m")).first()) == (valid, sum(100 * (i % 97) for i in range(valid))), name
+    assert tuple(queries.QUERIES["density_W2d"](spark, str(tmp_path)).first()) == (30_000, 75_000, 0.4)
