@@ -1,7 +1,9 @@
 """Language identification by a string kernel.
 
 The kernel of two texts is the number of character n-grams of lengths 1 to MAX_GRAM that both hold (presence, hashed to
-DIMENSIONS), normalised to 1 for equal texts. A bounded sample of labelled documents is the training set, part of it are the
+DIMENSIONS), normalised to 1 for equal texts. A longer text is cut into consecutive windows of equal length, at most WINDOW characters each, and its row is the
+sum of its windows' unit rows, brought to unit length: each window sets a part of the cells only, however long the text, and all of it is read.
+A bounded sample of labelled documents is the training set, part of it are the
 landmarks of a Nystroem map, and one ridge regression for each language against the rest is fitted on the mapped kernel rows. Kernel rows against the
 landmarks, the map and the regressions are linear one after the other, so their product is one matrix (DIMENSIONS x languages): batches
 of presence rows are scored by one matrix product.
@@ -25,6 +27,8 @@ from pyspark.sql import functions as F
 from .common import crc_part
 
 MAX_GRAM, DIMENSIONS = 4, 1 << 14
+#: Characters of a window; at most four new n-grams begin at each, which leaves cells free even if none comes twice.
+WINDOW = 2048
 #: Bounds of the labelled sample: documents in all, and landmarks among them.
 TRAIN_DOCS, LANDMARKS = 1600, 320
 RIDGE = 1e-2
@@ -35,9 +39,8 @@ _LETTER = re.compile(r"[^\W\d_]")
 _BATCH = 128
 
 
-def _mark(row: np.ndarray, text: str) -> None:
-    """Sets the cells of all n-grams of a text."""
-    codes = np.frombuffer(text.lower().encode("utf-32-le", "surrogatepass"), np.uint32)
+def _mark(row: np.ndarray, codes: np.ndarray) -> None:
+    """Sets the cells of all n-grams of a text's lower-case characters."""
     grams = np.zeros(0, np.uint32)
     for n in range(1, MAX_GRAM + 1):
         if len(codes) < n:
@@ -46,12 +49,26 @@ def _mark(row: np.ndarray, text: str) -> None:
         row[(grams ^ (grams >> np.uint32(13))) * np.uint32(0xC2B2AE35) >> np.uint32(32 - DIMENSIONS.bit_length() + 1)] = 1
 
 
+def _add_windows(row: np.ndarray, text: str) -> None:
+    """Adds the unit rows of a text's windows; n-grams over a border belong to the window before it."""
+    codes = np.frombuffer(text.lower().encode("utf-32-le", "surrogatepass"), np.uint32)
+    count = -(-len(codes) // WINDOW)
+    if count <= 1:
+        return _mark(row, codes)
+    cells = np.empty(DIMENSIONS, np.float32)
+    for k in range(count):
+        cells.fill(0)
+        _mark(cells, codes[k * len(codes) // count : (k + 1) * len(codes) // count + MAX_GRAM - 1])
+        row += cells * np.float32(1 / np.sqrt(cells.sum()))
+
+
 def presence(texts: list[str]) -> np.ndarray:
     """Rows of unit length: the kernel of two texts is the product of their rows."""
     rows = np.zeros((len(texts), DIMENSIONS), np.float32)
     for row, text in zip(rows, texts, strict=True):
-        _mark(row, text)
-    return rows / np.sqrt(np.maximum(rows.sum(axis=1, keepdims=True), 1))
+        _add_windows(row, text)
+        row /= np.sqrt(max(float(row @ row), 1.0))
+    return rows
 
 
 class Model:

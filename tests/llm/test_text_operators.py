@@ -208,6 +208,28 @@ def test_nystroem_is_exact_when_all_texts_are_landmarks():
     assert rows @ model.weights == pytest.approx(np.array([[-1, 1], [1, -1], [-1, 1], [1, -1]]), abs=1e-2)
 
 
+def _invented(language: int, size: int, seed: int) -> str:
+    """Varied text: words of random letters, never from a list; a language prefers some letters of one alphabet."""
+    rng = np.random.default_rng(seed)
+    letters = np.array(list("abcdefghijklmnopqrstuvwxyzäöüßéèçñ  "))
+    liked = np.random.default_rng(1000 + language).permutation(len(letters) - 2)
+    odds = np.append(1 / (3 + liked), [0.1, 0.1])
+    return "".join(rng.choice(letters, size, p=odds / odds.sum()))
+
+
+def test_languages_of_long_varied_texts():
+    names = ["l0", "l1", "l2", "l3"]
+    model = language_id.fit([_invented(k, 1500, 10 * i + k) for i in range(20) for k in range(4)], names * 20)
+    texts = [_invented(k, size, 900 + k) for size in (1_000_000, 3_000_000) for k in range(4)]
+    found, scores = model.predict(texts)
+    assert found == names * 2 and min(scores) > language_id.LEAST_SCORE
+    rows = language_id.presence(texts[:4])
+    assert np.diag(rows @ rows.T) == pytest.approx(1, abs=1e-3) and (rows @ rows.T)[~np.eye(4, dtype=bool)].max() < 0.98
+    # The last window counts as the first does.
+    half = _invented(0, 500_000, 5)
+    assert model.predict([half + _invented(1, 1_500_000, 6), _invented(1, 1_500_000, 6) + half])[0] == ["l1", "l1"]
+
+
 # --- op8
 
 
