@@ -90,7 +90,7 @@ base AS (SELECT (sum(k) + 1.0) / (sum(n) + 2.0) AS rate FROM suffixes),
 rated AS (SELECT domain, (d.k + sd.strength * (s.k + ss.strength * base.rate) / (s.n + ss.strength)) / (d.n + sd.strength) AS rate
     FROM domains d JOIN suffixes s USING (suffix), s_domain sd, s_suffix ss, base),
 judged AS (SELECT host, n, (k + strength * rate) / (n + strength) AS mean, n + strength AS size FROM hosts JOIN rated USING (domain), s_host),
-verdicts AS (SELECT host, CASE WHEN n > 0 AND mean + {url_filter.Z} * sqrt(mean * (1 - mean) / (size + 1)) < {url_filter.THRESHOLD} THEN 'block' ELSE 'allow' END AS verdict FROM judged),
+verdicts AS (SELECT host, CASE WHEN mean + {url_filter.Z} * sqrt(mean * (1 - mean) / (size + 1)) < {url_filter.THRESHOLD} THEN 'block' ELSE 'allow' END AS verdict FROM judged),
 ruled AS (SELECT *, CASE
     WHEN (host = 'example.net' OR ends_with(host, '.example.net')) AND starts_with(path, '/en/') THEN 'example.net/en/'
     WHEN (host = 'example.com' OR ends_with(host, '.example.com')) AND starts_with(path, '/de/') THEN 'example.com/de/'

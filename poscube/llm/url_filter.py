@@ -4,7 +4,7 @@ Labelled outcomes of pages (1 good, 0 bad) are counted per host. Beta priors run
 the whole table to the suffix, from the suffix to the registered domain and from the
 domain to the host; their strength is fitted by the moments of the beta-binomial. A host is blocked
 when the upper bound of the posterior of its rate of good pages lies below `threshold`:
-hosts with few outcomes stay near their domain's rate and are kept.
+hosts with few outcomes or none stay near their domain's rate and are judged by it.
 
 Defined cases: a null url, or one without "://", has empty host and path and is judged by
 the reputation of the empty host; pages without outcome only receive verdicts; null outcomes
@@ -97,7 +97,7 @@ def host_reputation(pages: DataFrame, outcomes: DataFrame, threshold: float = TH
     mean = a / size
     upper = mean + z * F.sqrt(mean * (1 - mean) / (size + 1))
     return hosts.join(by_domain, "domain").select(
-        "host", "domain", "suffix", F.col("n").alias("n_outcomes"), F.col("k").alias("n_good"), mean.alias("mean"), upper.alias("upper"), ((upper < threshold) & (F.col("n") > 0)).alias("blocked")
+        "host", "domain", "suffix", F.col("n").alias("n_outcomes"), F.col("k").alias("n_good"), mean.alias("mean"), upper.alias("upper"), (upper < threshold).alias("blocked")
     )
 
 

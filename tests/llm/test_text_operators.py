@@ -56,6 +56,15 @@ def test_url_rules_and_reputation(spark):
     assert {r["verdict"] for r in url_filter.judge_urls(pages, outcomes.limit(0)).filter("rule is null").collect()} == {"allow"}
 
 
+def test_hosts_without_outcomes_follow_their_domain(spark):
+    seen = [(100 * d + i, f"http://h{i % 10}.{name}.io/{i}") for d, name in ((1, "bad"), (2, "good")) for i in range(60)]
+    outcomes = spark.createDataFrame([(n, int(n >= 200)) for n, _ in seen], "page_id long, good int")
+    new = [(1, "http://new.bad.io/"), (2, "http://new.good.io/")]
+    got = {r["page_id"]: r for r in url_filter.judge_urls(spark.createDataFrame(seen + new, "page_id long, url string"), outcomes).collect()}
+    assert got[1]["upper"] < url_filter.THRESHOLD and [got[1]["verdict"], got[2]["verdict"]] == ["block", "allow"]
+    assert got[100]["verdict"] == "block" and got[200]["verdict"] == "allow"
+
+
 # --- op2
 
 BASE = [("assign", re.compile(r"""((?i:password|passwd|secret|token|api_?key))["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)"""), 6), ("access", re.compile(r"AKIA[A-Z0-9]+"), 20), ("hex", re.compile(r"[0-9a-f]+"), 24)]
