@@ -2,17 +2,39 @@
 
 from __future__ import annotations
 
+import ctypes
+import functools
+from collections.abc import Callable, Iterator
+
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..lineage import checkpoint_dir, cut, staged
 
-__all__ = ["SPACE", "WORD", "checkpoint_dir", "crc_part", "cut", "lower_ascii", "staged", "table", "text_or_empty"]
+__all__ = ["SPACE", "WORD", "checkpoint_dir", "crc_part", "cut", "lower_ascii", "staged", "table", "text_or_empty", "tidied"]
 
 #: The white space that separates words in every operator: space and U+0009 to U+000D.
 SPACE = r"\x20\x09-\x0D"
 WORD = rf"[^{SPACE}]+"
 
+
+def tidied(each: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+    """The same function of batches; when its task ends, memory that it has freed goes back to the system, as workers outlive tasks."""
+
+    @functools.wraps(each)
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        try:
+            yield from each(batches)
+        finally:
+            pa.default_memory_pool().release_unused()
+            trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+            if trim is not None:
+                trim(0)
+
+    return run
+
+
 def text_or_empty(name: str = "text") -> Column:
     return F.coalesce(F.col(name), F.lit(""))
 

@@ -2,6 +2,8 @@
 
 Words are runs of bytes other than space and U+0009 to U+000D, with A-Z lower-cased. A text's shingles are its runs of `width`
 words; a text with fewer words has its whole sequence as one shingle, an empty one none.
+
+Defined cases: null counts as empty; texts of any length are hashed in pieces of bounded size; repeated texts give equal hashes; an empty column gives nothing.
 """
 
 from __future__ import annotations
@@ -46,11 +48,11 @@ _powers: dict[int, np.ndarray] = {}
 def _power(base: int, n: int) -> np.ndarray:
     known = _powers.get(base)
     if known is None or len(known) < n:
-        size = max(n, STRETCH * 2)
+        size = max(n, STRETCH * 2 + 1)
         known = np.full(size, base, _U)
         known[0] = 1
         known = np.multiply.accumulate(known)
-        if size <= 1 << 23:
+        if size <= STRETCH * 4:
             _powers[base] = known
     return known
 
@@ -93,33 +95,64 @@ def sequence_hash(words: np.ndarray) -> np.ndarray:
     return run_hashes(words, len(words))
 
 
-def stretches(column: pa.Array) -> Iterator[tuple[int, np.ndarray, np.ndarray, np.ndarray]]:
-    """(number of the first text, bytes, starts, ends) of some texts at a time; null counts as empty."""
+def slices(column: pa.Array, size: int = STRETCH) -> Iterator[tuple[int, pa.Array]]:
+    """(number of the first text, texts) of some texts at a time, of about `size` bytes or one longer text; null counts as empty."""
     column = column.cast(pa.large_string()) if not pa.types.is_large_string(column.type) else column
     if column.null_count:
         column = column.fill_null("")
     if not len(column):
         return
-    buffers = column.buffers()
-    offsets = np.frombuffer(buffers[1], np.int64, len(column) + 1, column.offset * 8)
-    data = np.frombuffer(buffers[2], np.uint8) if buffers[2] is not None else np.empty(0, np.uint8)
+    offsets = np.frombuffer(column.buffers()[1], np.int64, len(column) + 1, column.offset * 8)
     first = 0
     while first < len(column):
-        last = max(first + 1, int(np.searchsorted(offsets, offsets[first] + STRETCH, side="right")) - 1)
-        part = offsets[first : last + 1]
-        yield first, data[part[0] : part[-1]], part[:-1] - part[0], part[1:] - part[0]
+        last = max(first + 1, int(np.searchsorted(offsets, offsets[first] + size, side="right")) - 1)
+        yield first, column.slice(first, last - first)
         first = last
 
 
+def _bytes_of(texts: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Bytes, starts, ends of a slice."""
+    buffers = texts.buffers()
+    offsets = np.frombuffer(buffers[1], np.int64, len(texts) + 1, texts.offset * 8)
+    data = np.frombuffer(buffers[2], np.uint8) if buffers[2] is not None else np.empty(0, np.uint8)
+    return data[offsets[0] : offsets[-1]], offsets[:-1] - offsets[0], offsets[1:] - offsets[0]
+
+
+def stretches(column: pa.Array, size: int = STRETCH) -> Iterator[tuple[int, np.ndarray, np.ndarray, np.ndarray]]:
+    """(number of the first text, bytes, starts, ends) of each slice."""
+    for first, texts in slices(column, size):
+        yield first, *_bytes_of(texts)
+
+
+def _long_text(data: np.ndarray, between: np.ndarray) -> np.ndarray:
+    """Word hashes of one long text, which is cut between words into pieces of about STRETCH bytes."""
+    found, at = [], 0
+    while at < len(data):
+        stop, window = min(at + STRETCH, len(data)), 256
+        while stop < len(data):
+            gaps = np.flatnonzero(between[data[stop : stop + window]])
+            if len(gaps):
+                stop += int(gaps[0])
+                break
+            stop, window = min(stop + window, len(data)), 2 * window
+        piece = data[at:stop]
+        found.append(word_hashes(piece, np.zeros(1, np.int64), np.array([len(piece)]), between)[0])
+        at = stop
+    return np.concatenate(found)
+
+
 def text_words(column: pa.Array, loosely: bool = False) -> Iterator[tuple[int, np.ndarray]]:
     """(number, word hashes) of each text, empty ones included.
 
     Loosely: letters of all alphabets are lower-cased, and ASCII signs separate words as white space does.
     """
-    if loosely:
-        column = pc.utf8_lower(column)
-    for first, data, starts, ends in stretches(column):
-        words, of = word_hashes(data, starts, ends, _SIGNS if loosely else _SPACE)
+    between = _SIGNS if loosely else _SPACE
+    for first, texts in slices(column):
+        data, starts, ends = _bytes_of(pc.utf8_lower(texts) if loosely else texts)
+        if len(starts) == 1 and len(data) > 2 * STRETCH:
+            yield first, _long_text(data, between)
+            continue
+        words, of = word_hashes(data, starts, ends, between)
         bounds = np.searchsorted(of, np.arange(len(starts) + 1))
         for i in range(len(starts)):
             yield first + i, words[bounds[i] : bounds[i + 1]]

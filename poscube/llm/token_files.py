@@ -1,16 +1,17 @@
 """Token ids of documents in range-coded files.
 
-Documents are range-partitioned by doc_id and tokenized in order; counts of all ids give one frequency table; each partition is then cut into blocks of whole
+Documents are tokenized where they are read, and each task counts its ids on the way; the counts give one frequency table. The ids, not the texts, are then
+range-partitioned by doc_id, and each partition is cut into blocks of whole
 documents (BLOCK_IDS ids or a little more; a longer document is one block) that are encoded by `rans`. A dataset is
 `<path>/table` (one row: the frequency table) and `<path>/blocks/part=<k>`: rows (start, n_ids, block), where start counts the
 ids of the partition before the block. Parts ascend by doc_id, blocks by start. The container is Parquet, so Spark's committer
 makes the write survive lost tasks and any store that Spark writes will do; each block is complete in itself and decoded without the others.
 
-A byte-level vocabulary is applied to chunks between single spaces and line breaks, which such a tokenizer never joins; chunks met before come from a bounded
-memory of each worker, others go through the tokenizers library in bulk. Texts with other white space next to these, or with
+A byte-level vocabulary is applied to segments, which such a tokenizer never joins: parts between single spaces and line breaks, and the signs behind their
+words. Segments met before come from a bounded memory of each worker, others go through the tokenizers library in bulk. Texts with other white space next to these, or with
 the string of a special token, and all texts of other kinds of tokenizers, go through the library as a whole.
 
-Defined cases: null text is empty and encodes to the end id alone; rows of one doc_id follow in order of text; a null doc_id comes
+Defined cases: null text is empty and encodes to the end id alone; rows of one doc_id follow in order of the checksum of their ids; a null doc_id comes
 last; an empty table gives an empty dataset that reads back without rows; other columns are dropped.
 """
 
@@ -29,11 +30,16 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from . import rans
-from .common import checkpoint_dir, text_or_empty
+from .common import checkpoint_dir, text_or_empty, tidied
+from .shingles import stretches
 
 BLOCK_IDS, BLOCKS_AT_ONCE = 1 << 15, 64
-#: Chunks that a worker remembers.
-REMEMBERED = 1_000_000
+#: Segments that a worker remembers, and bytes of text that are encoded together.
+REMEMBERED, AT_ONCE = 1_000_000, 1 << 21
+#: Segments that the library encodes as one text.
+TOGETHER = 200
+#: Signs behind a word that are encoded apart from it, at most.
+SIGN_RUN = 16
 #: ASCII signs, and the end of the alphabets (Latin to Cyrillic) in which all Unicode versions agree on the letters.
 SIGNS, _LETTERS_END = string.punctuation, "\u0530"
 END_ID = 0
@@ -50,9 +56,15 @@ def tokenizer_json(path: str | None = None) -> str:
 
 
 class Encoder:
-    """Ids of texts by one tokenizer, as bytes of little-endian 16- or 32-bit numbers."""
+    """Ids of texts by one tokenizer, each text followed by the end id.
 
-    def __init__(self, definition: str) -> None:
+    Texts are cut into segments that the tokenizer encodes by themselves. Segments of up to 8 * WORDS bytes are remembered in an open-addressing table of
+    arrays (their bytes, their ids), so that looking up a batch takes a few array operations; what is not in the table is encoded by the library.
+    """
+
+    WORDS = 3
+
+    def __init__(self, definition: str, remembered: int = REMEMBERED) -> None:
         import os
 
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
@@ -63,134 +75,276 @@ class Encoder:
         self.size = self.tokenizer.get_vocab_size()
         self.type = np.dtype("<u2" if self.size <= 1 << 16 else "<u4")
         before = spec.get("pre_tokenizer") or {}
-        self.by_chunks = spec.get("normalizer") is None and before.get("type") == "ByteLevel" and before.get("use_regex", True) and not before.get("add_prefix_space") and spec["model"].get("type") == "BPE" and not spec["model"].get("dropout")
-        self.special = [t["content"] for t in spec.get("added_tokens", [])]
-        vocabulary = self.tokenizer.get_vocab()
+        self.by_segments = spec.get("normalizer") is None and before.get("type") == "ByteLevel" and before.get("use_regex", True) and not before.get("add_prefix_space") and spec["model"].get("type") == "BPE" and not spec["model"].get("dropout")
+        self.special = [t["content"].encode("utf-8") for t in spec.get("added_tokens", [])]
         self.bytes_of = np.zeros(self.size, np.int64)
-        for token, i in vocabulary.items():
+        for token, i in self.tokenizer.get_vocab().items():
             self.bytes_of[i] = len(token)  # one character stands for one byte
-        self.end = np.array([END_ID], self.type).tobytes()
-        # Chunks that touch further white space stand for themselves only together with it: they map to None.
-        self.known: dict[str, bytes | None] = {"": None, "\n": None}
-        self.signs: dict[str, bytes] = {}
-
-    def _library(self, texts: list[str]) -> list[bytes]:
-        return [np.array(e.ids, self.type).tobytes() for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
-
-    def _learn(self, chunks: set[str]) -> dict[str, bytes | None]:
-        """Ids of chunks that follow a space, or that begin with a line break: many are encoded as one text and told apart by their bytes."""
-        found: dict[str, bytes | None] = {}
-        # Signs behind a letter are always a piece of their own, so the word before them is learned and their ids are put behind.
-        marked, bare = [], set()
-        for chunk in chunks:
-            word = chunk.rstrip(SIGNS)
-            if len(word) < len(chunk) and word and word[-1] < _LETTERS_END and word[-1].isalpha():
-                marked.append((chunk, word, chunk[len(word) :]))
-                bare.add(word)
+        # Entry 0 is the end id; entries from `kept` on belong to one batch only.
+        self.remembered, self.kept, self.entries = remembered, 1, 1
+        self.keys = np.zeros((1024, self.WORDS), np.uint64)
+        self.marks = np.zeros(1024, np.int16)
+        self.first = np.zeros(1024, np.int64)
+        self.count = np.ones(1024, np.int64)
+        self.pool = np.zeros(4096, self.type)
+        self.pool[0], self.used, self.kept_ids = END_ID, 1, 1
+        self.slots = np.zeros(4096, np.int32)  # 0: free
+
+    def _library(self, texts: list[str]) -> list[np.ndarray]:
+        return [np.array(e.ids, self.type) for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)] if texts else []
+
+    def _together(self, segments: list[str], sizes: np.ndarray, lead: str) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of segments of known sizes in bytes, each with `lead` before it, and their numbers: many are encoded as one text and told apart by their bytes."""
+        groups = [(i, min(i + TOGETHER, len(segments))) for i in range(0, len(segments), TOGETHER)]
+        counts, flat = np.zeros(len(segments), np.int64), []
+        for (i, j), ids in zip(groups, self._library([lead + lead.join(segments[i:j]) for i, j in groups]), strict=True):
+            ends = np.cumsum(sizes[i:j] + len(lead))
+            reach = np.cumsum(self.bytes_of[ids])
+            cuts = np.searchsorted(reach, ends) + 1
+            if cuts[-1] != len(reach) or not (reach[cuts - 1] == ends).all():
+                apart = self._library([lead + c for c in segments[i:j]])
+                counts[i:j] = [len(x) for x in apart]
+                flat += apart
             else:
-                bare.add(chunk)
-        bare = bare.difference(self.known)
-        if more := list({tail for _, _, tail in marked}.difference(self.signs)):
-            if len(self.signs) + len(more) > REMEMBERED:
-                self.signs.clear()
-                more = list({tail for _, _, tail in marked})
-            self.signs.update(zip(more, self._library(more), strict=True))
-        spaced, broken = [], []
-        for chunk in bare:
-            own = chunk[1:] if chunk[0] == "\n" else chunk
-            if not own or own[0].isspace() or own[-1].isspace():
-                found[chunk] = None
-            elif own is chunk:
-                spaced.append(chunk)
+                counts[i:j] = np.diff(cuts, prepend=0)
+                flat.append(ids)
+        return counts, np.concatenate(flat) if flat else self.pool[:0]
+
+    def _learn(self, data: np.ndarray, begins: np.ndarray, stops: np.ndarray, bare: np.ndarray) -> int:
+        """Adds segments, bare ones as they are and others with a space before them; the number of the first entry. A count of -1 marks those that touch further white space."""
+        texts = _texts(data, begins, stops)
+        broken = data[begins] == 10
+        inner = begins + broken
+        touching = np.zeros(len(texts), bool)
+        for i in np.flatnonzero((data[np.minimum(inner, stops - 1)] >= 128) | (data[stops - 1] >= 128)).tolist():
+            own = texts[i][1:] if broken[i] else texts[i]
+            touching[i] = own[0].isspace() or own[-1].isspace()
+        touching |= inner == stops
+        entry = self._room(len(texts))
+        self.count[entry : entry + len(texts)] = -1
+        for kind, lead in ((~bare, " "), (bare & broken, ""), (bare & ~broken, None)):
+            where = np.flatnonzero(kind & ~touching)
+            segments = [texts[i] for i in where]
+            if lead is None:
+                apart = self._library(segments)
+                counts, flat = np.array([len(x) for x in apart], np.int64), np.concatenate(apart) if apart else self.pool[:0]
             else:
-                broken.append(chunk)
-        self._learn_together(spaced, " ", found)
-        self._learn_together(broken, "", found)
-        for chunk, word, tail in marked:
-            ids = found[word] if word in found else self.known[word]
-            found[chunk] = None if ids is None else ids + self.signs[tail]
+                counts, flat = self._together(segments, (stops - begins)[where], lead)
+            self._fill(entry + where, counts, flat)
+        return entry
+
+    def _room(self, n: int) -> int:
+        """Makes room for n entries; the number of the first one."""
+        while self.entries + n > len(self.first):
+            self.keys, self.marks, self.first, self.count = (np.concatenate([a, np.zeros_like(a)]) for a in (self.keys, self.marks, self.first, self.count))
+        self.entries += n
+        return self.entries - n
+
+    def _fill(self, entries: np.ndarray, counts: np.ndarray, flat: np.ndarray) -> None:
+        """Gives entries their ids, which stand in `flat` one after the other."""
+        if self.used + len(flat) > len(self.pool):
+            self.pool = np.concatenate([self.pool[: self.used], np.zeros(self.used + 2 * len(flat), self.type)])
+        self.pool[self.used : self.used + len(flat)] = flat
+        self.first[entries] = self.used + np.cumsum(counts) - counts
+        self.count[entries] = counts
+        self.used += len(flat)
+
+    def _probe(self, hashes: np.ndarray, keys: list[np.ndarray], marks: np.ndarray) -> np.ndarray:
+        """The entry of each segment; 0 for those that are not in the table."""
+        mask = np.uint64(len(self.slots) - 1)
+        found = np.zeros(len(hashes), np.int64)
+        open_ = None
+        place = hashes & mask
+        while len(place):
+            entry = self.slots[place]
+            same = self.marks[entry] == marks
+            for k, key in enumerate(keys):
+                same &= self.keys[entry, k] == key
+            same &= entry > 0
+            if open_ is None:
+                found[same] = entry[same]
+            else:
+                found[open_[same]] = entry[same]
+            go = np.flatnonzero(~same & (entry > 0))
+            open_ = go if open_ is None else open_[go]
+            place = (place[go] + np.uint64(1)) & mask
+            keys, marks = [key[go] for key in keys], marks[go]
         return found
 
-    def _learn_together(self, chunks: list[str], lead: str, found: dict[str, bytes | None]) -> None:
-        """Adds the ids of chunks, each with `lead` before it."""
-        groups: list[list[str]] = [[]]
-        size = 0
-        for chunk in chunks:
-            if size > 1 << 14:
-                groups.append([])
-                size = 0
-            groups[-1].append(chunk)
-            size += len(chunk) + 1
-        groups = [g for g in groups if g]
-        texts = [lead + lead.join(g) for g in groups]
-        width = self.type.itemsize
-        for group, encoded in zip(groups, self.tokenizer.encode_batch_fast(texts, add_special_tokens=False), strict=True):
-            ids = np.array(encoded.ids, self.type)
-            ends = np.cumsum([len(c.encode("utf-8")) + len(lead) for c in group])
-            reach = np.cumsum(self.bytes_of[ids])
-            cuts = np.searchsorted(reach, ends)
-            if cuts[-1] >= len(reach) or not (reach[cuts] == ends).all():
-                found.update(zip(group, self._library([lead + c for c in group]), strict=True))
-                continue
-            data, start = ids.tobytes(), 0
-            for chunk, stop in zip(group, ((cuts + 1) * width).tolist(), strict=True):
-                found[chunk] = data[start:stop]
-                start = stop
-
-    def encode(self, texts: list[str]) -> list[bytes]:
-        """Ids of each text and the end id."""
-        out = [b""] * len(texts)
-        whole, firsts, rests, wanted = [], {}, {}, set()
-        for i, text in enumerate(texts):
-            if not text:
-                continue
-            if not self.by_chunks or any(s in text for s in self.special):
-                whole.append(i)
-                continue
-            # A single line break is a piece of its own and opens a chunk; several together stay inside one.
-            if "\n\n" not in text:
-                text = text.replace("\n", " \n")
-            elif " \n" in text:
-                whole.append(i)
-                continue
-            first, blank, rest = text.partition(" ")
-            firsts[i] = first
-            if blank:
-                chunks = rests[i] = rest.split(" ")
-                wanted.update(chunks)
-        wanted = wanted.difference(self.known)
-        new = self._learn(wanted) if wanted else {}
-        if len(self.known) < REMEMBERED:
-            self.known |= new
-            look = self.known
-        else:
-            look = _Either(self.known, new)
-        for i, chunks in rests.items():
-            try:
-                out[i] = b"".join(map(look.__getitem__, chunks))
-            except TypeError:  # white space next to a space
-                whole.append(i)
-                del firsts[i]
-        odd = [i for i, first in firsts.items() if i in rests and (not first or first[-1].isspace())]
-        for i in odd:
-            del firsts[i]
-        for i, ids in zip(firsts, self._library(list(firsts.values())), strict=True):
-            out[i] = ids + out[i]
-        whole += odd
-        for i, ids in zip(whole, self._library([texts[i] for i in whole]), strict=True):
-            out[i] = ids
-        return [ids + self.end for ids in out]
-
-
-class _Either(dict):
-    """The chunks of one batch first, then the remembered ones."""
-
-    def __init__(self, known: dict[str, bytes | None], new: dict[str, bytes | None]) -> None:
-        super().__init__(new)
-        self.known = known
-
-    def __missing__(self, chunk: str) -> bytes | None:
-        return self.known[chunk]
+    def _remember(self, first: int, hashes: np.ndarray) -> None:
+        """Puts the entries from `first` on, which stand last, into the table."""
+        if 2 * self.entries > len(self.slots):
+            grown = 1 << int(4 * self.entries).bit_length()
+            numbers = np.flatnonzero(self.slots)
+            entries = self.slots[numbers]
+            self.slots = np.zeros(grown, np.int32)
+            self._place(entries, _hashed([self.keys[entries, k] for k in range(self.WORDS)], self.marks[entries]))
+        self._place(np.arange(first, first + len(hashes), dtype=np.int32), hashes)
+        self.kept, self.kept_ids = self.entries, self.used
+
+    def _place(self, entries: np.ndarray, hashes: np.ndarray) -> None:
+        mask = np.uint64(len(self.slots) - 1)
+        place = (hashes & mask).astype(np.int64)
+        while len(entries):
+            free = self.slots[place] == 0
+            self.slots[place[free]] = entries[free]  # of several for one slot the last one stays
+            left = self.slots[place] != entries
+            entries, place = entries[left], (place[left] + 1) & int(mask)
+
+    def encode(self, column: pa.Array) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+        """(number of the first text, ids of each text, all these ids) of some texts at a time."""
+        for first, data, starts, ends in stretches(column, AT_ONCE):
+            yield first, *self._encode(data, starts, ends)
+
+    def _encode(self, data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        odd = self._odd(data, starts, ends)
+        begins, stops, of, bare = _segments(data, starts, ends)
+        plain = ~odd[of]
+        begins, stops, of, bare = begins[plain], stops[plain], of[plain], bare[plain]
+        entries = self._entries(data, begins, stops, bare)
+        touching = of[self.count[entries] < 0]
+        if len(touching):
+            odd[touching] = True
+            plain = ~odd[of]
+            of, entries = of[plain], entries[plain]
+        # Behind the segments of a text, or the one entry of an odd text, comes the end id.
+        odd &= ends > starts
+        whole = np.flatnonzero(odd)
+        extra = self._room(len(whole))
+        apart = self._library([data[starts[i] : ends[i]].tobytes().decode("utf-8", "replace") for i in whole])
+        self._fill(np.arange(extra, extra + len(whole)), np.array([len(x) for x in apart], np.int64), np.concatenate(apart) if apart else self.pool[:0])
+        per_text = np.bincount(of, minlength=len(starts)) + odd
+        last = np.cumsum(per_text + 1) - 1
+        flow = np.zeros(int(last[-1]) + 1 if len(last) else 0, np.int64)
+        flow[last[whole] - 1] = np.arange(extra, extra + len(whole))
+        flow[np.arange(len(of)) + of + np.cumsum(odd)[of]] = entries
+        counts = self.count[flow]
+        upto = np.cumsum(counts)
+        ids = self.pool[np.repeat(self.first[flow] - (upto - counts), counts) + np.arange(upto[-1] if len(upto) else 0)]
+        sizes = np.diff(upto[last], prepend=0)
+        self.entries, self.used = self.kept, self.kept_ids
+        return sizes, ids
+
+    def _odd(self, data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+        """The texts that the library has to take whole: with white space side by side, of unusual kinds or at the ends, or with special tokens."""
+        odd = np.zeros(len(starts), bool)
+        if not self.by_segments:
+            return ~odd
+        filled = np.flatnonzero(ends > starts)
+        if not len(filled):
+            return odd
+        kind = _SPACES[data]
+        marked = kind == 2
+        marked[:-1] |= (kind[:-1] > 0) & (kind[1:] > 0)
+        marked[ends[filled] - 1] = kind[ends[filled] - 1] > 0
+        marked[starts[filled]] |= data[starts[filled]] == 32
+        odd[filled[np.searchsorted(starts[filled], np.flatnonzero(marked), side="right") - 1]] = True
+        blob = data.tobytes()
+        for token in self.special:
+            at = blob.find(token)
+            while at >= 0:
+                odd[filled[np.searchsorted(starts[filled], at, side="right") - 1]] = True
+                at = blob.find(token, at + 1)
+        return odd
+
+    def _entries(self, data: np.ndarray, begins: np.ndarray, stops: np.ndarray, bare: np.ndarray) -> np.ndarray:
+        """The entry of each segment; new ones are learned."""
+        sizes = stops - begins
+        padded = np.concatenate([data, np.zeros(8 * self.WORDS, np.uint8)])
+        eights = np.ndarray((len(padded) - 7,), "<u8", padded, strides=(1,))
+        keys = [eights[begins + 8 * k] & _BELOW[(sizes - 8 * k).clip(0, 8)] for k in range(self.WORDS)]
+        marks = (2 * sizes.clip(0, 8 * self.WORDS + 1) + bare).astype(np.int16)
+        hashes = _hashed(keys, marks)
+        short = sizes <= 8 * self.WORDS
+        entries = np.zeros(len(begins), np.int64)
+        near = np.flatnonzero(short)
+        entries[near] = self._probe(hashes[near], [k[near] for k in keys], marks[near])
+        missing = np.flatnonzero(short & (entries == 0))
+        if len(missing):
+            _, which, slot = np.unique(hashes[missing], return_index=True, return_inverse=True)
+            new = missing[which]
+            first = self._learn(data, begins[new], stops[new], bare[new])
+            if self.kept + len(new) <= self.remembered:
+                for k, key in enumerate(keys):
+                    self.keys[first : self.entries, k] = key[new]
+                self.marks[first : self.entries] = marks[new]
+                self._remember(first, hashes[new])
+            entries[missing] = first + slot
+            same = marks[missing] == marks[new][slot]
+            for key in keys:
+                same &= key[missing] == key[new][slot]
+            short[missing[~same]] = False  # different segments of one hash
+        far = np.flatnonzero(~short)
+        if len(far):
+            number: dict[tuple[bytes, bool], int] = {}
+            blob = data.tobytes()
+            slots = np.array([number.setdefault((blob[i:j], alone), len(number)) for i, j, alone in zip(begins[far].tolist(), stops[far].tolist(), bare[far].tolist(), strict=True)])
+            _, which = np.unique(slots, return_index=True)
+            entries[far] = self._learn(data, begins[far[which]], stops[far[which]], bare[far[which]]) + slots
+        return entries
+
+
+_BELOW = np.array([(1 << 8 * k) - 1 for k in range(9)], np.uint64)
+#: 1 for space and line break, 2 for other white space.
+_SPACES = np.zeros(256, np.uint8)
+_SPACES[[9, 11, 12, 13, 28, 29, 30, 31]] = 2
+_SPACES[[10, 32]] = 1
+_IS_SIGN = np.zeros(256, bool)
+_IS_SIGN[[ord(c) for c in SIGNS]] = True
+_IS_LETTER = np.array([chr(i).isalpha() for i in range(ord(_LETTERS_END))])
+
+
+def _hashed(keys: list[np.ndarray], marks: np.ndarray) -> np.ndarray:
+    h = marks.astype(np.uint64)
+    for key in reversed(keys):
+        h = (h ^ key) * np.uint64(0x9E3779B97F4A7C15)
+        h ^= h >> np.uint64(32)
+    h *= np.uint64(0xD6E8FEB86659FD93)
+    return h ^ h >> np.uint64(29)
+
+
+def _texts(data: np.ndarray, begins: np.ndarray, stops: np.ndarray) -> list[str]:
+    blob = data.tobytes()
+    return [blob[i:j].decode("utf-8", "replace") for i, j in zip(begins.tolist(), stops.tolist(), strict=True)]
+
+
+def _segments(data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Begin, end, text number and bareness (no space belongs before it) of all segments.
+
+    Segments begin at a text's start, after a space, at a line break, and at ASCII signs that stand between a letter and the end of such a part.
+    """
+    filled = np.flatnonzero(ends > starts)
+    head = np.zeros(len(data) + 1, bool)
+    space = data == 32
+    head[1:] = space
+    head[:-1] |= data == 10
+    head[starts[filled]] = True
+    head[-1] = False
+    begins = np.flatnonzero(head)
+    of = filled[np.searchsorted(starts[filled], begins, side="right") - 1] if len(begins) else np.zeros(0, np.int64)
+    stops = np.append(begins[1:], len(data))
+    stops = np.minimum(stops, ends[of]) if len(begins) else stops[:0]
+    stops = stops - ((stops < ends[of]) & space[np.minimum(stops, len(data)) - 1]) if len(begins) else stops
+    bare = (begins == starts[of]) | (data[begins] == 10) if len(begins) else np.zeros(0, bool)
+    # Signs behind a letter: at most SIGN_RUN of them, longer runs stay with their word.
+    where = np.flatnonzero((stops - begins > 1) & _IS_SIGN[data[stops - 1]]) if len(begins) else np.zeros(0, np.int64)
+    tail = stops[where] - 1
+    going = np.arange(len(where))
+    for _ in range(SIGN_RUN):
+        going = going[(tail[going] - 1 > begins[where[going]]) & _IS_SIGN[data[tail[going] - 1]]]
+        tail[going] -= 1
+    before, lead = data[tail - 1].astype(np.int64), data[np.maximum(tail - 2, 0)].astype(np.int64)
+    two = (before >= 128) & (before < 192) & (lead >= 0xC2) & (lead < 0xD5) & (tail - 2 >= begins[where])
+    letter = np.where(before < 128, before, np.where(two, (lead & 31) << 6 | before & 63, 0))
+    split = _IS_LETTER[np.minimum(letter, len(_IS_LETTER) - 1)] & (letter < len(_IS_LETTER))
+    where, tail = where[split], tail[split]
+    if not len(where):
+        return begins, stops, of, bare
+    tails_end = stops[where]
+    stops = stops.copy()
+    stops[where] = tail
+    order = np.insert(np.arange(len(begins)), where + 1, np.arange(len(begins), len(begins) + len(where)))
+    return np.append(begins, tail)[order], np.append(stops, tails_end)[order], np.append(of, of[where])[order], np.append(bare, np.ones(len(where), bool))[order]
 
 
 _encoders: dict[int, Encoder] = {}
@@ -204,91 +358,100 @@ def _encoder(definition: str) -> Encoder:
     return _encoders[key]
 
 
-_TOKENS = "part int, start long, doc_id long, n_ids long, ids binary"
+_TOKENS = "doc_id long, row long, tie long, ids binary, counts binary"
 
 
 def _tokenized(docs: DataFrame, definition: str) -> DataFrame:
+    """A row for each document, in no order, and for each task one row more with the numbers of occurrences of its ids."""
     shared = docs.sparkSession.sparkContext.broadcast(definition)
 
     def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
         context = TaskContext.get()
-        part, start = context.partitionId() if context else 0, 0
+        row = (context.partitionId() if context else 0) << 40
         encoder = _encoder(shared.value)
         width = encoder.type.itemsize
+        total = np.zeros(encoder.size, np.int64)
         for batch in batches:
-            for first in range(0, batch.num_rows, 1000):
-                rows = batch.slice(first, 1000)
-                ids = encoder.encode(rows.column(1).to_pylist())
-                sizes = np.array([len(x) // width for x in ids], np.int64)
-                starts = start + np.cumsum(sizes) - sizes
-                start += int(sizes.sum())
-                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(ids), part, np.int32)), pa.array(starts), rows.column(0).cast(pa.int64()), pa.array(sizes), pa.array(ids, pa.binary())], ["part", "start", "doc_id", "n_ids", "ids"])
+            numbers = batch.column(0).cast(pa.int64())
+            for first, sizes, ids in encoder.encode(batch.column(1)):
+                total += np.bincount(ids, minlength=encoder.size)
+                n, offsets = len(sizes), np.concatenate([[0], np.cumsum(sizes * width)])
+                held = memoryview(ids.tobytes())
+                ties = [zlib.crc32(held[i:j]) for i, j in zip(offsets[:-1].tolist(), offsets[1:].tolist(), strict=True)]
+                column = pa.Array.from_buffers(pa.binary(), n, [None, pa.py_buffer(offsets.astype(np.int32)), pa.py_buffer(held)])
+                yield pa.RecordBatch.from_arrays([numbers.slice(first, n), pa.array(np.arange(row, row + n)), pa.array(ties, pa.int64()), column, pa.nulls(n, pa.binary())], ["doc_id", "row", "tie", "ids", "counts"])
+                row += n
+        seen = np.flatnonzero(total)
+        found = np.stack([seen, total[seen]]).astype("<i8").tobytes()
+        yield pa.RecordBatch.from_arrays([*(pa.nulls(1, pa.int64()) for _ in range(3)), pa.nulls(1, pa.binary()), pa.array([found], pa.binary())], ["doc_id", "row", "tie", "ids", "counts"])
 
-    order = [F.col("doc_id").asc_nulls_last(), F.col("text")]
-    parts = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    return docs.select("doc_id", text_or_empty().alias("text")).repartitionByRange(parts, order[0]).sortWithinPartitions(*order).mapInArrow(each, _TOKENS)
+    return docs.select("doc_id", text_or_empty().alias("text")).mapInArrow(tidied(each), _TOKENS)
 
 
-def _counts(tokens: DataFrame, size: int, kind: np.dtype) -> np.ndarray:
-    """Occurrences of all ids; at most one row for each id and task is shuffled."""
+def _counts(tokens: DataFrame, size: int) -> np.ndarray:
+    """Occurrences of all ids, from one column of few rows; at most one row for each id and task is shuffled."""
 
     def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total = np.zeros(size, np.int64)
         for batch in batches:
-            column = batch.column(0)
-            ends = np.frombuffer(column.buffers()[1], np.int32, len(column) + 1, column.offset * 4)
-            if ends[-1] > ends[0]:
-                total += np.bincount(np.frombuffer(column.buffers()[2], np.uint8)[ends[0] : ends[-1]].view(kind), minlength=size)
+            for value in batch.column(0).to_pylist():
+                seen, n = np.frombuffer(value, "<i8").reshape(2, -1)
+                total[seen] += n
         seen = np.flatnonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(seen), pa.array(total[seen])], ["id", "n"])
 
     counts = np.zeros(size, np.int64)
-    for row in tokens.select("ids").mapInArrow(each, "id long, n long").groupBy("id").agg(F.sum("n").alias("n")).collect():
+    for row in tokens.select("counts").filter("counts is not null").mapInArrow(each, "id long, n long").groupBy("id").agg(F.sum("n").alias("n")).collect():
         counts[row["id"]] = row["n"]
     return counts
 
 
 def _encoded(tokens: DataFrame, table: rans.Table, kind: np.dtype) -> DataFrame:
-    shared = tokens.sparkSession.sparkContext.broadcast(table)
+    """Blocks of the documents, which are range-partitioned by doc_id, checksum and row, so that even rows of one doc_id are spread."""
+    spark = tokens.sparkSession
+    shared = spark.sparkContext.broadcast(table)
 
     def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        waiting: list[tuple[int, int, int, tuple]] = []
-        doc_ids, pieces, size, place, follows = [], [], 0, None, None
+        from pyspark import TaskContext
+
+        context = TaskContext.get()
+        part, start = context.partitionId() if context else 0, 0
+        waiting: list[tuple[int, int, tuple]] = []
+        doc_ids, pieces, size = [], [], 0
 
         def close() -> None:
-            nonlocal doc_ids, pieces, size
+            nonlocal doc_ids, pieces, size, start
             if doc_ids:
-                waiting.append((*place, size, (doc_ids, np.array([len(p) for p in pieces]), np.concatenate(pieces))))
+                waiting.append((start, size, (doc_ids, np.array([len(p) for p in pieces]), np.concatenate(pieces))))
+            start += size
             doc_ids, pieces, size = [], [], 0
 
         def flush() -> pa.RecordBatch:
-            blocks = rans.encode(shared.value, [w[3] for w in waiting])
-            batch = pa.RecordBatch.from_arrays([pa.array([w[0] for w in waiting], pa.int32()), pa.array([w[1] for w in waiting], pa.int64()), pa.array([w[2] for w in waiting], pa.int64()), pa.array(blocks, pa.binary())], ["part", "start", "n_ids", "block"])
+            blocks = rans.encode(shared.value, [w[2] for w in waiting])
+            batch = pa.RecordBatch.from_arrays([pa.array([part] * len(waiting), pa.int32()), pa.array([w[0] for w in waiting], pa.int64()), pa.array([w[1] for w in waiting], pa.int64()), pa.array(blocks, pa.binary())], ["part", "start", "n_ids", "block"])
             waiting.clear()
             return batch
 
         for batch in batches:
-            for part, start, doc_id, ids in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2).to_pylist(), batch.column(3), strict=True):
-                if (part, start) != follows:  # another partition, or one whose rows another task has begun
-                    close()
-                if not doc_ids:
-                    place = (part, start)
+            for doc_id, ids in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
                 own = np.frombuffer(ids.as_buffer(), kind)
                 doc_ids.append(doc_id)
                 pieces.append(own)
                 size += len(own)
-                follows = (part, start + len(own))
                 if size >= BLOCK_IDS:
                     close()
-                    if sum(w[2] for w in waiting) >= BLOCK_IDS * BLOCKS_AT_ONCE:
+                    if sum(w[1] for w in waiting) >= BLOCK_IDS * BLOCKS_AT_ONCE:
                         yield flush()
         close()
         if waiting:
             yield flush()
 
-    return tokens.select("part", "start", "doc_id", "ids").mapInArrow(each, "part int, start long, n_ids long, block binary")
+    order = [F.col("doc_id").asc_nulls_last(), F.col("tie"), F.col("row")]
+    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    rows = tokens.filter("row is not null").select("doc_id", "tie", "row", "ids").repartitionByRange(parts, *order).sortWithinPartitions(*order)
+    return rows.select("doc_id", "ids").mapInArrow(tidied(each), "part int, start long, n_ids long, block binary")
 
 
 def write_tokens(docs: DataFrame, path: str, definition: str | None = None) -> None:
@@ -300,7 +463,7 @@ def write_tokens(docs: DataFrame, path: str, definition: str | None = None) -> N
     held = f"{checkpoint_dir(spark)}/tokens-{uuid.uuid4().hex}"
     _tokenized(docs, definition).write.option("compression", "zstd").parquet(held)
     tokens = spark.read.schema(_TOKENS).parquet(held)
-    table = rans.Table(_counts(tokens, size, kind))
+    table = rans.Table(_counts(tokens, size))
     spark.createDataFrame([(bytearray(table.to_bytes()),)], "frequencies binary").coalesce(1).write.parquet(f"{path}/table")
     _encoded(tokens, table, kind).write.option("compression", "none").partitionBy("part").parquet(f"{path}/blocks")
     where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(held)
@@ -342,7 +505,7 @@ def _decoded(spark: SparkSession, path: str, with_ids: bool) -> DataFrame:
             yield rows(part, start, data)
 
     last = "ids array<int>" if with_ids else "ids_crc32 long"
-    return spark.read.schema(_BLOCKS).parquet(f"{path}/blocks").select("part", "start", "n_ids", "block").mapInArrow(each, f"doc_id long, part int, local long, n_tokens long, {last}")
+    return spark.read.schema(_BLOCKS).parquet(f"{path}/blocks").select("part", "start", "n_ids", "block").mapInArrow(tidied(each), f"doc_id long, part int, local long, n_tokens long, {last}")
 
 
 def read_tokens(spark: SparkSession, path: str, with_ids: bool = True) -> DataFrame:

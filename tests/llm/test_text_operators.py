@@ -284,25 +284,41 @@ def test_token_files(spark, tmp_path):
     assert token_files.read_tokens(spark, str(tmp_path / "none")).count() == 0
 
 
-def test_chunks_equal_whole_texts():
+def _encoded(encoder, texts):
+    out = []
+    for _, sizes, ids in encoder.encode(pa.array(texts, pa.string())):
+        out += [x.tolist() for x in np.split(ids, np.cumsum(sizes)[:-1])]
+    return out
+
+
+def test_segments_equal_whole_texts():
     encoder = token_files.Encoder(token_files.tokenizer_json())
     rng = np.random.default_rng(4)
     texts = ["".join(rng.choice(list("ab'., \n\té1漢 sltdm<|>"), int(n))) for n in rng.integers(0, 60, 800)]
-    for _ in range(2):  # unknown and known chunks
-        for t, ids in zip(texts, encoder.encode(texts), strict=True):
-            assert np.frombuffer(ids, encoder.type).tolist() == [*encoder.tokenizer.encode(t, add_special_tokens=False).ids, 0]
+    for _ in range(2):  # unknown and known segments
+        for t, ids in zip(texts, _encoded(encoder, texts), strict=True):
+            assert ids == [*encoder.tokenizer.encode(t, add_special_tokens=False).ids, 0]
 
 
-def test_chunks_of_signs_and_breaks_equal_whole_texts(monkeypatch):
-    bits = ["a", "Zq", "É", "'", "'s", "'ll", ".", ",", "&&&", "\n", "\n\n", " ", " ", " ", "  ", "\t", "\r\n", "1", "中", "\u0300", "\xa0", "\u2028", "_", "-", "😀", "<|endoftext|>", "don't", "ʰ", "Ⅷ", "²", "\u200b"]
+def test_segments_of_signs_and_breaks_equal_whole_texts(monkeypatch):
+    bits = ["a", "Zq", "É", "'", "'s", "'ll", ".", ",", "&&&", "\n", "\n\n", " ", " ", " ", "  ", "\t", "\r\n", "1", "中", "\u0300", "\xa0", "\u2028", "_", "-", "😀", "<|endoftext|>", "don't", "ʰ", "Ⅷ", "²", "\u200b", "abcdefghijklmnopqrstuvwxyz", "!" * 30]
     rng = np.random.default_rng(8)
-    for remembered in (token_files.REMEMBERED, 50):  # chunks remembered, and a memory that is full
-        monkeypatch.setattr(token_files, "REMEMBERED", remembered)
-        encoder = token_files.Encoder(token_files.tokenizer_json())
+    monkeypatch.setattr(token_files, "AT_ONCE", 3000)
+    for remembered in (1_000_000, 50):  # segments remembered, and a memory that is full
+        encoder = token_files.Encoder(token_files.tokenizer_json(), remembered)
         for _ in range(20):
             texts = ["".join(rng.choice(bits, int(n))) for n in rng.integers(0, 40, 400)]
-            for t, ids in zip(texts, encoder.encode(texts), strict=True):
-                assert np.frombuffer(ids, encoder.type).tolist() == [*encoder.tokenizer.encode(t, add_special_tokens=False).ids, 0], repr(t)
+            for t, ids in zip(texts, _encoded(encoder, texts), strict=True):
+                assert ids == [*encoder.tokenizer.encode(t, add_special_tokens=False).ids, 0], repr(t)
+
+
+def test_segments_of_one_hash_are_told_apart(monkeypatch):
+    monkeypatch.setattr(token_files, "_hashed", lambda keys, marks: np.zeros(len(marks), np.uint64) + marks.astype(np.uint64) % np.uint64(3))
+    encoder = token_files.Encoder(token_files.tokenizer_json())
+    texts = [" ".join(f"w{(i * 7 + k) % 90}x" for k in range(40)) for i in range(30)]
+    for _ in range(2):
+        for t, ids in zip(texts, _encoded(encoder, texts), strict=True):
+            assert ids == [*encoder.tokenizer.encode(t, add_special_tokens=False).ids, 0]
 
 
 # --- op9
