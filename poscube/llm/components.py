@@ -1,4 +1,7 @@
-"""Connected components of a graph of links, by label propagation with pointer jumping; nothing is gathered on the driver."""
+"""Connected components of a graph of links, by label propagation with pointer jumping; nothing is gathered on the driver.
+
+Defined cases: links of a vertex to itself and repeated links count for nothing; links with a null end are dropped; without links there are no rows.
+"""
 
 from __future__ import annotations
 
@@ -7,21 +10,28 @@ from pyspark.sql import functions as F
 
 from .common import cut
 
+#: Parts into which the vertices of one label are dealt while they follow it.
+SALTS = 32
+
 
 def components(links: DataFrame) -> DataFrame:
     """(v, label) of every vertex of links (a, b): label is the least vertex of its component.
 
     Each round takes the least label among neighbours and then the label's own label, so labels travel twice as far each time.
-    Both sides of each join are checkpointed tables: a vertex of very many links is split over tasks.
+    Both sides of the join of links are checkpointed tables: a vertex of very many links is split over tasks. Only vertices that are
+    labels are jumped to; they are few, and go to all SALTS parts of the vertices that bear them, so that no component meets in one task.
     """
     edges = links.filter("a <> b").select(F.explode(F.array(F.struct(F.col("a").alias("v"), F.col("b").alias("w")), F.struct(F.col("b").alias("v"), F.col("a").alias("w")))).alias("e")).select("e.*").distinct()
     edges = cut(edges)
     labels = cut(edges.groupBy("v").agg(F.least(F.col("v"), F.min("w")).alias("label")))
     while True:
         near = edges.join(labels.select(F.col("v").alias("w"), "label"), "w").groupBy("v").agg(F.min("label").alias("near"))
-        moved = cut(labels.join(near, "v").select("v", F.least("label", "near").alias("label"), F.col("label").alias("old")))
-        jump = moved.select(F.col("v").alias("label"), F.col("label").alias("further"))
-        after = cut(moved.join(jump, "label").select("v", F.col("further").alias("label"), "old"))
+        salt = F.pmod(F.xxhash64("v"), F.lit(SALTS)).cast("int").alias("salt")
+        moved = cut(labels.join(near, "v").select("v", F.least("label", "near").alias("label"), F.col("label").alias("old"), salt))
+        heads = moved.select(F.col("label").alias("v")).distinct()
+        jump = cut(moved.join(heads, "v", "left_semi").select(F.col("v").alias("label"), F.col("label").alias("further")))
+        salted = jump.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+        after = cut(moved.join(salted, ["label", "salt"]).select("v", F.col("further").alias("label"), "old"))
         labels = after.select("v", "label")
         if after.filter("label <> old").isEmpty():
             return labels

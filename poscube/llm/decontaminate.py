@@ -27,6 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import tidied
 from .shingles import WIDTH, run_hashes, text_words
 
 THRESHOLD = 0.8
@@ -119,7 +120,7 @@ def leaks(docs: DataFrame, benchmark: DataFrame, threshold: float = THRESHOLD, m
                                 column.append(value)
                 yield pa.RecordBatch.from_arrays([*(pa.array(c, pa.int64()) for c in out), pa.array([c / n for c, n in zip(out[3], out[2], strict=True)], pa.float64())], ["doc_id", "item_id", "n_item", "n_common", "containment"])
 
-        found.append(docs.select("doc_id", "text").mapInArrow(probe, LEAK_SCHEMA))
+        found.append(docs.select("doc_id", "text").mapInArrow(tidied(probe), LEAK_SCHEMA))
     if not found:
         return docs.sparkSession.createDataFrame([], LEAK_SCHEMA)
     result = found[0]
@@ -146,5 +147,5 @@ def clean(docs: DataFrame, benchmark: DataFrame, threshold: float = THRESHOLD, m
                     kept[d] = not len(words) or next(items.search(words), None) is None
                 yield batch.filter(pa.array(kept))
 
-        docs = docs.mapInArrow(keep, schema)
+        docs = docs.mapInArrow(tidied(keep), schema)
     return docs

@@ -29,7 +29,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import WORD, cut, staged
+from .common import WORD, cut, staged, tidied
 from .components import components
 from .shingles import _mixed, shingle_sets
 
@@ -39,7 +39,8 @@ ROUNDS, HUBS = 1, 6
 BROADCAST_IDS = 500_000
 #: A shingle is frequent if so many documents hold it, as far as they are seen together in stretches of documents.
 FREQUENT, MAX_FREQUENT = 6, 200_000
-_GATHER = 1 << 22
+#: Shingles that a worker counts together, and parts into which the documents of one class are dealt.
+_GATHER, _PARTS = 1 << 19, 8
 _U = np.uint64
 
 
@@ -65,7 +66,7 @@ def _repeated(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def frequent_shingles(docs: DataFrame) -> np.ndarray:
     """The frequent shingles, least frequent first; MAX_FREQUENT of them at most."""
-    counts = docs.select("text").mapInArrow(_repeated, "shingle long, docs long").groupBy("shingle").agg(F.sum("docs").alias("docs")).filter(F.col("docs") >= FREQUENT)
+    counts = docs.select("text").mapInArrow(tidied(_repeated), "shingle long, docs long").groupBy("shingle").agg(F.sum("docs").alias("docs")).filter(F.col("docs") >= FREQUENT)
     rows = counts.orderBy(F.desc("docs"), "shingle").limit(MAX_FREQUENT).collect()
     return np.array([r["shingle"] for r in reversed(rows)], np.int64).view(_U)
 
@@ -116,7 +117,7 @@ def _described(docs: DataFrame) -> DataFrame:
             )
             row += len(n)
 
-    return staged(docs.select("doc_id", "text").mapInArrow(each, "doc_id long, row long, n int, f1 long, f2 long, prefix_hash long, prefix array<long>"))
+    return staged(docs.select("doc_id", "text").mapInArrow(tidied(each), "doc_id long, row long, n int, f1 long, f2 long, prefix_hash long, prefix array<long>"))
 
 
 def _small(ids: DataFrame) -> DataFrame:
@@ -131,7 +132,7 @@ def _sets(docs: DataFrame, ids: DataFrame) -> DataFrame:
         for batch in batches:
             yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), pa.array([s.tobytes() for _, s in shingle_sets(batch.column(1))], pa.binary())], ["doc_id", "shingles"])
 
-    return staged(docs.select("doc_id", "text").join(_small(ids), "doc_id", "left_semi").mapInArrow(each, "doc_id long, shingles binary"))
+    return staged(docs.select("doc_id", "text").join(_small(ids), "doc_id", "left_semi").mapInArrow(tidied(each), "doc_id long, shingles binary"))
 
 
 def _enough(common: Column, n: Column, m: Column) -> Column:
@@ -162,7 +163,7 @@ def _verified(docs: DataFrame, pairs: DataFrame) -> DataFrame:
     pairs = cut(pairs)
     sets = _sets(docs, cut(pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()))
     left = pairs.join(sets.select(F.col("doc_id").alias("a"), F.col("shingles").alias("x")), "a")
-    return cut(left.join(sets.select(F.col("doc_id").alias("b"), F.col("shingles").alias("y")), "b").select("a", "b", "x", "y").mapInArrow(_verify, "a long, b long"))
+    return cut(left.join(sets.select(F.col("doc_id").alias("b"), F.col("shingles").alias("y")), "b").select("a", "b", "x", "y").mapInArrow(tidied(_verify), "a long, b long"))
 
 
 def _near_in_size(n: Column, m: Column) -> Column:
@@ -180,7 +181,9 @@ class _Join:
         self.docs = docs
         self.described = _described(docs)
         full = self.described.filter("n > 0 and doc_id is not null")
-        self.classes = cut(full.groupBy("f1", "f2").agg(F.min(F.struct("doc_id", "row")).alias("first")).select("f1", "f2", F.col("first.doc_id").alias("class"), F.col("first.row").alias("row")))
+        known = F.when(F.col("doc_id").isNotNull(), F.struct("doc_id", "row"))
+        classes = self.described.filter("n > 0").groupBy("f1", "f2").agg(F.min(known).alias("first"), F.count(F.lit(1)).alias("rows")).filter("first is not null")
+        self.classes = cut(classes.select("f1", "f2", F.col("first.doc_id").alias("class"), F.col("first.row").alias("row"), "rows"))
         firsts = full.join(self.classes.select("row"), "row", "left_semi")
         groups = cut(firsts.groupBy("n", "prefix_hash").agg(F.min(F.struct("doc_id", "row")).alias("first"), F.count(F.lit(1)).alias("members")))
         group = groups.select("n", "prefix_hash", F.col("first.doc_id").alias("g"), "members")
@@ -262,10 +265,12 @@ def linked(docs: DataFrame, rounds: int = ROUNDS) -> DataFrame:
     """One row per document: doc_id, n_shingles, component_id, the least doc_id that links lead to."""
     join = _Join(docs)
     labels = join.labels(rounds)
-    classes = cut(join.classes.join(labels.withColumnRenamed("v", "class"), "class", "left").select("f1", "f2", F.coalesce("label", "class").alias("component")))
-    rows = join.described.select("doc_id", "n", "f1", "f2")
+    known = join.classes.join(labels.withColumnRenamed("v", "class"), "class", "left").select("f1", "f2", "rows", "class", F.coalesce("label", "class").alias("component"))
+    # A class of one document that links with nothing needs no row: its document is its component. The others go to all parts of their documents.
+    told = cut(known.filter("rows > 1 or component <> class").select("f1", "f2", "component")).withColumn("part", F.explode(F.sequence(F.lit(0), F.lit(_PARTS - 1))))
+    rows = join.described.select("doc_id", "n", F.when(F.col("n") > 0, F.col("f1")).otherwise(F.col("row")).alias("f1"), "f2", F.pmod(F.col("row"), F.lit(_PARTS)).cast("int").alias("part"))
     # Rows of one doc_id with different sets are one vertex: the class stands for its least doc_id, which may be another's.
-    return rows.join(classes, ["f1", "f2"], "left").select("doc_id", F.col("n").cast("long").alias("n_shingles"), F.when(F.col("n") == 0, F.col("doc_id")).otherwise(F.coalesce("component", "doc_id")).alias("component_id"))
+    return rows.join(told, ["f1", "f2", "part"], "left").select("doc_id", F.col("n").cast("long").alias("n_shingles"), F.when(F.col("n") == 0, F.col("doc_id")).otherwise(F.coalesce("component", "doc_id")).alias("component_id"))
 
 
 def one_of_each(docs: DataFrame, rounds: int = ROUNDS) -> DataFrame:

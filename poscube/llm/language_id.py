@@ -24,7 +24,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import crc_part
+from .common import crc_part, tidied
+from .shingles import slices
 
 MAX_GRAM, DIMENSIONS = 4, 1 << 14
 #: Characters of a window; at most four new n-grams begin at each, which leaves cells free even if none comes twice.
@@ -75,6 +76,16 @@ class Model:
     def __init__(self, languages: list[str], weights: np.ndarray) -> None:
         self.languages, self.weights = languages, weights
 
+    def predict_column(self, column: pa.Array) -> tuple[list[str], list[float]]:
+        """Predictions for a column, some texts at a time; null stays null."""
+        names, scores = [], []
+        empty = column.is_null().to_pylist()
+        for first, texts in slices(column):
+            some = self.predict([None if empty[first + i] else t for i, t in enumerate(texts.to_pylist())])
+            names += some[0]
+            scores += some[1]
+        return names, scores
+
     def predict(self, texts: list[str | None]) -> tuple[list[str], list[float]]:
         names, scores = [UNKNOWN] * len(texts), [0.0] * len(texts)
         lettered = [i for i, t in enumerate(texts) if t and _LETTER.search(t)] if self.languages else []
@@ -132,10 +143,10 @@ def identify(docs: DataFrame, model: Model | None = None) -> DataFrame:
 
     def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            names, scores = shared.value.predict(batch.column(1).to_pylist())
+            names, scores = shared.value.predict_column(batch.column(1))
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(names, pa.string()), pa.array(scores, pa.float64())], ["doc_id", "lang_pred", "score"])
 
-    return docs.select("doc_id", "text").mapInArrow(each, "doc_id long, lang_pred string, score double")
+    return docs.select("doc_id", "text").mapInArrow(tidied(each), "doc_id long, lang_pred string, score double")
 
 
 def keep_known(docs: DataFrame, model: Model | None = None, least_score: float = LEAST_SCORE) -> DataFrame:
@@ -145,7 +156,7 @@ def keep_known(docs: DataFrame, model: Model | None = None, least_score: float =
 
     def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            names, scores = shared.value.predict(batch.column(at).to_pylist())
+            names, scores = shared.value.predict_column(batch.column(at))
             yield batch.filter(pa.array([n != UNKNOWN and s >= least_score for n, s in zip(names, scores, strict=True)], pa.bool_()))
 
-    return docs.mapInArrow(each, docs.schema)
+    return docs.mapInArrow(tidied(each), docs.schema)
