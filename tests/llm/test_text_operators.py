@@ -339,8 +339,70 @@ def test_pages():
     assert html_extract.main_text("just text") == "just text"
 
 
+def _windows(sizes, window, surge):
+    """Kept lines by plain sums over all windows."""
+    n = len(sizes)
+    sums = [sum(sizes[max(0, i - window + 1) : i + 1]) for i in range(n)]
+    kept, best = [], (0, [])
+    i = 0
+    while i < n:
+        if not sums[i]:
+            i += 1
+            continue
+        j = i
+        while j < n and sums[j]:
+            j += 1
+        run = [k for k in range(i, j) if sizes[k]]
+        best = max(best, (max(sums[i:j]), run), key=lambda x: x[0])
+        if max(sums[i:j]) >= surge:
+            kept += run
+        i = j
+    return kept or best[1]
+
+
+def test_distribution_decides_on_plain_pages():
+    """Pages without article elements, telling names or links: containers of paragraphs, against plain sums over all windows."""
+    rng = np.random.default_rng(3)
+    differ = 0
+    for _ in range(200):
+        page, sizes, texts = "", [], []
+        for _ in range(rng.integers(1, 6)):
+            page += "<div class='k7'>"
+            sizes.append(0)
+            texts.append("")
+            for _ in range(rng.integers(0, 4)):
+                text = "x" * int(rng.choice([3, 20, 60, 200])) + str(len(texts))
+                page += f"<p>{text}</p>" if rng.random() < 0.7 else f"{text}<br>"
+                sizes.append(len(text))
+                texts.append(text)
+            page += "</div>"
+            sizes.append(0)
+            texts.append("")
+        results = []
+        for window, surge in ((1, 86), (2, 86), (2, 150), (3, 0), (3, 400)):
+            got = html_extract.main_text(page, window, surge)
+            assert got == " ".join(texts[k] for k in _windows(sizes, window, surge)), (page, window, surge)
+            results.append(got)
+        differ += len(set(results)) > 1
+    assert differ > 100  # window and surge matter
+
+
+def test_tags_only_weigh():
+    long = "A sentence of the article that is long enough to surge by itself, with some more words behind it."
+    for page, want in (
+        (f"<div class='layout has-sidebar'><article><p>{long}</p></article></div><div class='sidebar'>near</div>", long),
+        (f"<div class='related'><article><p>{long}</p></article></div>", long),
+        (f"<p class=notice>told<p>{long}<p>more", f"{long} more"),
+        (f"<ul><li class=menu>one<li>{long}</ul>", long),
+        (f"<article><p>{long}</p><div class='comments'><article>nested</article></div><p>end</p></article>", f"{long} end"),
+        (f"<div class='promo'><p>{long * 80}</p></div><div class='k'>short</div>", long * 80),  # long enough to surge all the same
+        (f"<article><section><p>one</p></section><section><p>two</p></section></article><div><p>{long}</p></div>", "one two"),
+    ):
+        assert html_extract.main_text(page) == want, page
+
+
 def test_page_table(spark):
-    pages = spark.createDataFrame([(1, None, PAGE), (1, None, PAGE), (2, "u", None)], "page_id long, url string, html string")
+    pages = spark.createDataFrame([(1, None, PAGE, "clash", 1), (1, None, PAGE, None, 2), (2, "u", None, "", 3)], "page_id long, url string, html string, text string, n_chars int")
     rows = html_extract.extract(pages).collect()
     assert sorted(r["n_chars"] for r in rows) == [0, 52, 52] and html_extract.extract(pages.limit(0)).count() == 0
 
