@@ -33,9 +33,9 @@ from . import rans
 from .common import checkpoint_dir, text_or_empty, tidied
 from .shingles import stretches
 
-BLOCK_IDS, BLOCKS_AT_ONCE = 1 << 15, 64
+BLOCK_IDS, BLOCKS_AT_ONCE = 1 << 14, 64
 #: Segments that a worker remembers, and bytes of text that are encoded together.
-REMEMBERED, AT_ONCE = 1_000_000, 1 << 21
+REMEMBERED, AT_ONCE = 1_000_000, 1 << 20
 #: Segments that the library encodes as one text.
 TOGETHER = 200
 #: Signs behind a word that are encoded apart from it, at most.
