@@ -1,11 +1,12 @@
 """Secret scan: patterns, and a log-likelihood ratio of two character Markov models.
 
-Base spans come from three patterns. Of the other tokens, those of 16 characters or more with letters and digits
+Base spans come from three patterns. All other tokens of LEAST_TOKEN characters or more
 are scored by two first-order character models: one of random strings, counted on the values of all base spans, one
-of ordinary identifiers, counted on the plain words of a sample of at most `sample_docs` documents. A token
-whose ratio is at least `MIN_RATIO` in total and `MIN_MEAN` a transition becomes a span of kind markov.
+of ordinary tokens (words, identifiers, paths, numbers), counted on the texts of at most `sample_docs` documents without their base spans. A token
+whose ratio is at least `MIN_RATIO` in total and `MIN_MEAN` a character becomes a span of kind markov.
 
-Everything runs in DataFrame functions. Positions count code points, ends are exclusive. The two models go into the plan as one
+Everything runs in DataFrame functions. Positions count code points, ends are exclusive; they are running sums over the pieces of a text, which arrays give by doubling, so
+that a text of n matches takes n log n steps. The two models go into the plan as one
 array of len(ALPHABET)^2 ratios, whatever the size of the data.
 
 Defined cases: null text counts as empty and has no spans; repeated rows are scanned alike; with no base span in the
@@ -15,6 +16,7 @@ whole table there is nothing to learn random strings from and no span is added;
 from __future__ import annotations
 
 import math
+from collections.abc import Callable
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -27,27 +29,44 @@ ACCESS = r"AKIA[A-Z0-9]+"
 HEX = r"[0-9a-f]+"
 LEAST = {"assign": 6, "access": 20, "hex": 24}
 
-TOKEN = r"[A-Za-z0-9+/_=-]{16,}"
+LEAST_TOKEN = 16
+TOKEN = rf"[A-Za-z0-9+/_=-]{{{LEAST_TOKEN},}}"
 ALPHABET = "abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ0123456789+/_=-"
 MIN_RATIO, MIN_MEAN, SAMPLE_DOCS = 8.0, 0.4, 4000
 
 
+def _let(value: Column, use: Callable[[Column], Column]) -> Column:
+    """use(value), with value evaluated once."""
+    return F.get(F.transform(F.array(value), use), F.lit(0))
+
+
+def _running(values: Column, merge: Callable[[Column, Column], Column], neutral: int) -> Column:
+    """Running results of an array of numbers from its start, by doubling: in round k every element takes in the one 2^k places before it."""
+    rounds = F.when(F.size(values) > 1, F.sequence(F.lit(0), F.ceil(F.log2(F.size(values))).cast("int") - 1)).otherwise(F.array().cast("array<int>"))
+
+    def doubled(held: Column, k: Column) -> Column:
+        back = F.pow(F.lit(2), k).cast("int")
+        moved = F.concat(F.array_repeat(F.lit(neutral), F.least(back, F.size(held))), F.slice(held, F.lit(1), F.greatest(F.lit(0), F.size(held) - back)))
+        return F.zip_with(held, moved, merge)
+
+    return F.aggregate(rounds, values, doubled)
+
+
 def _matches(text: Column, pattern: str, group: int | None = None) -> Column:
     """array<struct<start, end, text>> of all matches, leftmost and non-overlapping; text is that of `group`, or the match.
 
     The pieces between matches give the positions: Spark has no function for those.
     """
-    found = F.regexp_extract_all(text, F.lit(pattern), F.lit(0))
-    shown = F.regexp_extract_all(text, F.lit(pattern), F.lit(group)) if group else found
-    gaps = F.transform(F.split(text, pattern, -1), F.length)
-    sizes = F.transform(found, F.length)
-    total = lambda a, k: F.aggregate(F.slice(a, F.lit(1), k), F.lit(0), lambda x, y: x + y)
 
-    def place(value: Column, i: Column) -> Column:
-        start = total(gaps, i + 1) + total(sizes, i)
-        return F.struct(start.alias("start"), (start + F.get(sizes, i)).alias("end"), value.alias("text"))
+    def placed(both: Column) -> Column:
+        sizes = F.transform(both["found"], F.length)
+        steps = F.zip_with(F.slice(both["gaps"], F.lit(1), F.size(both["found"])), sizes, lambda x, y: x + y)
+        joined = F.arrays_zip(both["found"].alias("found"), _running(steps, lambda x, y: x + y, 0).alias("stop"))
+        own = lambda m: F.regexp_extract(m, pattern, group) if group else m
+        return F.transform(joined, lambda m: F.struct((m["stop"] - F.length(m["found"])).alias("start"), m["stop"].alias("end"), own(m["found"]).alias("text")))
 
-    return F.transform(shown, place)
+    found = F.regexp_extract_all(text, F.lit(pattern), F.lit(0)).alias("found")
+    return _let(F.struct(found, F.transform(F.split(text, pattern, -1), F.length).alias("gaps")), placed)
 
 
 _NONE = "array<struct<start:int,end:int,text:string>>"
@@ -59,28 +78,52 @@ def _when(likely: Column, matches: Column) -> Column:
 
 def base_matches(text: Column) -> dict[str, Column]:
     """The kinds in order, each an array of its matches that are long enough."""
-    assign = _when(text.rlike(r"(?i)password|passwd|secret|token|api_?key"), _matches(text, ASSIGN, 2))
+    assign = _when(text.rlike(ASSIGN), _matches(text, ASSIGN, 2))
     access = _when(text.contains("AKIA"), _matches(text, rf"AKIA[A-Z0-9]{{{LEAST['access'] - 4},}}"))
     hexes = _when(text.rlike(rf"[0-9a-f]{{{LEAST['hex']}}}"), _matches(text, rf"[0-9a-f]{{{LEAST['hex']},}}"))
     return {"assign": F.filter(assign, lambda m: F.length(m["text"]) >= LEAST["assign"]), "access": access, "hex": hexes}
 
 
-def _pairs(tokens: DataFrame, name: str) -> DataFrame:
-    """Counts of adjacent characters of the column `token`, by a, b."""
-    at = tokens.filter(F.length("token") > 1).select("token", F.explode(F.sequence(F.lit(1), F.length("token") - 1)).alias("i"))
-    return at.select(F.substring("token", F.col("i"), F.lit(1)).alias("a"), F.substring("token", F.col("i") + 1, F.lit(1)).alias("b")).groupBy("a", "b").agg(F.count(F.lit(1)).alias(name))
+def _apart(tokens: Column, spans: Column) -> Column:
+    """The tokens that overlap no span, both arrays of structs with start and end.
+
+    All are sorted together: a token is free if no span that begins before it ends behind its start, and none that begins behind it begins before its end.
+    """
+
+    def chosen(rows: Column) -> Column:
+        far = (1 << 31) - 1
+        reach = _running(F.transform(rows, lambda m: F.when(m["span"] == 0, m["end"]).otherwise(0)), lambda x, y: F.greatest(x, y), 0)
+        next_ = F.reverse(_running(F.transform(F.reverse(rows), lambda m: F.when(m["span"] == 0, m["start"]).otherwise(far)), lambda x, y: F.least(x, y), far))
+        joined = F.arrays_zip(rows.alias("own"), reach.alias("reach"), next_.alias("next"))
+        free = F.filter(joined, lambda m: (m["own"]["span"] == 1) & (m["reach"] <= m["own"]["start"]) & (m["next"] >= m["own"]["end"]))
+        return F.transform(free, lambda m: F.struct(m["own"]["start"].alias("start"), m["own"]["end"].alias("end"), m["own"]["text"].alias("text")))
+
+    row = lambda m, span, text: F.struct(m["start"].alias("start"), F.lit(span).alias("span"), m["end"].alias("end"), text.alias("text"))
+    rows = F.concat(F.transform(spans, lambda m: row(m, 0, F.lit(""))), F.transform(tokens, lambda m: row(m, 1, m["text"])))
+    return F.when(F.size(spans) == 0, tokens).otherwise(_let(F.array_sort(rows), chosen))
+
+
+def _pairs(tokens: DataFrame, name: str, times: Column | None = None) -> DataFrame:
+    """Counts of adjacent characters of the column `token`, by a, b; each token counts `times` times."""
+    at = tokens.filter(F.length("token") > 1).select("token", (F.lit(1) if times is None else times).alias("times"), F.explode(F.sequence(F.lit(1), F.length("token") - 1)).alias("i"))
+    return at.select(F.substring("token", F.col("i"), F.lit(1)).alias("a"), F.substring("token", F.col("i") + 1, F.lit(1)).alias("b"), "times").groupBy("a", "b").agg(F.sum("times").alias(name))
 
 
 def train(found: DataFrame, docs: DataFrame, sample_docs: int = SAMPLE_DOCS) -> list[float] | None:
     """Log ratios of all pairs of ALPHABET, row by row; None if there is no random string to learn from.
 
-    `found` has an array `values` of secrets for each document. The ordinary words, of 4 characters or more and not of hexadecimal digits
-    alone, come from the sample_docs documents with the least hash of doc_id.
+    `found` has an array `values` of secrets for each document. The ordinary tokens, of 4 characters or more, come from the sample_docs documents with the
+    least hash of doc_id, where base spans are cut out of the texts; a token that could be a candidate and holds a digit counts only if two documents have it.
     """
     random = _pairs(found.select(F.explode("values").alias("token")), "random")
     ids = docs.select("doc_id").distinct().orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample_docs)
-    words = docs.join(F.broadcast(ids), "doc_id", "left_semi").select(F.explode(F.regexp_extract_all(text_or_empty(), F.lit(r"[A-Za-z_-]{4,}"), F.lit(0))).alias("token"))
-    plain = _pairs(words.filter(~F.col("token").rlike("^[0-9a-f]+$")), "plain")
+    text = text_or_empty()
+    for pattern in (ASSIGN, ACCESS, rf"[0-9a-f]{{{LEAST['hex']},}}"):
+        text = F.regexp_replace(text, pattern, " ")
+    words = docs.join(F.broadcast(ids), "doc_id", "left_semi").select("doc_id", F.explode(F.regexp_extract_all(text, F.lit(r"[A-Za-z0-9+/_=-]{4,}"), F.lit(0))).alias("token"))
+    seen = words.groupBy("token").agg(F.count(F.lit(1)).alias("times"), F.min("doc_id").alias("low"), F.max("doc_id").alias("high"))
+    ordinary = seen.filter((F.length("token") < LEAST_TOKEN) | ~F.col("token").rlike("[0-9]") | (F.col("low") < F.col("high")))
+    plain = _pairs(ordinary, "plain", F.col("times"))
     counts = {(r["a"], r["b"]): (r["random"] or 0, r["plain"] or 0) for r in random.join(plain, ["a", "b"], "full").collect() if r["a"] in ALPHABET and r["b"] in ALPHABET}
     if not any(x for x, _ in counts.values()):
         return None
@@ -105,7 +148,7 @@ def scan(docs: DataFrame, sample_docs: int = SAMPLE_DOCS) -> DataFrame:
     kinds = base_matches(text)
     known = {k: F.transform(m, lambda x: F.struct(x["start"].alias("start"), x["end"].alias("end"))) for k, m in kinds.items()}
     values = F.flatten(F.array(*[F.transform(m, lambda x: x["text"]) for m in kinds.values()]))
-    others = _when(text.rlike(TOKEN), F.filter(_matches(text, TOKEN), lambda m: m["text"].rlike("[0-9]") & m["text"].rlike("[A-Za-z]")))
+    others = _when(text.rlike(TOKEN), _matches(text, TOKEN))
     found = staged(docs.select("doc_id", text_or_empty().alias("text")).select("doc_id", *[v.alias(k) for k, v in known.items()], values.alias("values"), others.alias("others")))
     ratios = train(found.filter(F.size("values") > 0), docs, sample_docs)
 
@@ -116,10 +159,9 @@ def scan(docs: DataFrame, sample_docs: int = SAMPLE_DOCS) -> DataFrame:
     if ratios is None:
         extra = F.array().cast("array<struct<start:int,end:int,rank:int,kind:string>>")
     else:
-        free = F.filter(F.col("others"), lambda m: ~F.exists(base, lambda b: (b["start"] < m["end"]) & (m["start"] < b["end"])))
-        scored = F.filter(free, lambda m: log_ratio(m["text"], ratios) >= F.greatest(F.lit(MIN_RATIO), F.lit(MIN_MEAN) * F.length(m["text"])))
-        scored = F.when(F.size("others") > 0, scored).otherwise(F.array().cast(_NONE))
-        extra = F.transform(scored, lambda m: F.struct(m["start"].alias("start"), m["end"].alias("end"), F.lit(3).alias("rank"), F.lit("markov").alias("kind")))
+        scored = F.filter(F.col("others"), lambda m: log_ratio(m["text"], ratios) >= F.greatest(F.lit(MIN_RATIO), F.lit(MIN_MEAN) * F.length(m["text"])))
+        free = _apart(F.when(F.size("others") > 0, scored).otherwise(F.array().cast(_NONE)), base)
+        extra = F.transform(free, lambda m: F.struct(m["start"].alias("start"), m["end"].alias("end"), F.lit(3).alias("rank"), F.lit("markov").alias("kind")))
     return found.select("doc_id", F.array_sort(base).alias("base"), F.array_sort(F.concat(base, extra)).alias("spans"))
 
 
