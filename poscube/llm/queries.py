@@ -120,8 +120,8 @@ levels AS (SELECT *, ((sum(source_size) OVER ())::DOUBLE * 1.5::DOUBLE - coalesc
     FROM weighted WINDOW before AS (ORDER BY cap::DOUBLE / weight, no_source, st ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING)),
 goals AS (SELECT *, coalesce(least(cap::DOUBLE, (arg_min(CASE WHEN level <= cap::DOUBLE / weight THEN level END, CASE WHEN level <= cap::DOUBLE / weight THEN filled END) OVER ()) * weight), cap::DOUBLE) AS target FROM levels),
 done AS (SELECT sized.*, source_size, target, sum(size) OVER (PARTITION BY no_source, st ORDER BY rank, doc_id, size ROWS UNBOUNDED PRECEDING) AS done FROM sized JOIN goals USING (no_source, st)),
-services AS (SELECT *, coalesce((done + pass * source_size)::DOUBLE / nullif(target, 0), pass::DOUBLE) AS finish FROM done, (SELECT unnest([0, 1]) AS pass)),
-timed AS (SELECT *, sum(size) OVER (ORDER BY finish, rank, pass, doc_id ROWS UNBOUNDED PRECEDING) AS upto FROM services WHERE finish <= 2),
+services AS (SELECT *, coalesce((done + pass * source_size)::DOUBLE / nullif(target, 0), pass + ('0x' || substr(rank, 1, 8))::BIGINT / 4294967296.0::DOUBLE) AS finish FROM done, (SELECT unnest([0, 1]) AS pass)),
+timed AS (SELECT *, sum(size) OVER (ORDER BY finish, rank, pass, doc_id ROWS UNBOUNDED PRECEDING) AS upto FROM services WHERE size > 0),
 ending AS (SELECT max(struct_pack(finish := finish, rank := rank, pass := pass)) AS e FROM timed WHERE upto <= (SELECT sum(target) FROM goals))
 SELECT doc_id, size, source_size, target, (size * count(*) FILTER (finish < e.finish OR (finish = e.finish AND (rank < e.rank OR (rank = e.rank AND pass <= e.pass)))))::BIGINT AS taken
 FROM services, ending GROUP BY doc_id, no_source, st, rank, size, done, source_size, target, e

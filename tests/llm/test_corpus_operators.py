@@ -1,6 +1,8 @@
 """Operators on the whole corpus, and the pipeline."""
 
+import hashlib
 import random
+from collections import Counter
 
 import pytest
 
@@ -116,6 +118,70 @@ def test_mixing_edges(spark):
     assert mixing.allocation(docs.limit(0)).count() == 0 and mixing.mix(docs.limit(0)).count() == 0
 
 
+def _queue(rows, passes=2):
+    """Fair queueing by plain sorting: words taken of each row, in the order of rows (doc_id, size, source)."""
+    sources = sorted({s for _, _, s in rows}, key=lambda s: (s is None, s or ""))
+    weight = {s: (3, 1, 2)[i % 3] for i, s in enumerate(sources)}
+    size = {s: sum(n for _, n, t in rows if t == s) for s in sources}
+    budget, full = 1.5 * sum(size.values()), set()
+    while True:
+        level = (budget - sum(2 * size[s] for s in full)) / max(1, sum(weight[s] for s in sources if s not in full))
+        above = {s for s in sources if s not in full and level * weight[s] > 2 * size[s]}
+        if not above:
+            break
+        full |= above
+    target = {s: 2 * size[s] if s in full else level * weight[s] for s in sources}
+    rank = {i: hashlib.md5(("" if d is None else str(d)).encode()).hexdigest() for i, (d, _, _) in enumerate(rows)}
+    services = []
+    for s in sources:
+        done = 0
+        for p in range(passes):
+            for i in sorted((i for i, r in enumerate(rows) if r[2] == s and r[1]), key=lambda i: (rank[i], rows[i][0] is not None, rows[i][0] or 0, rows[i][1])):
+                done += rows[i][1]
+                services.append((done / target[s], rank[i], p, i))
+    taken, spent = [0] * len(rows), 0
+    for _, _, _, i in sorted(services):
+        spent += rows[i][1]
+        if spent > sum(target.values()):
+            break
+        taken[i] += rows[i][1]
+    return taken
+
+
+@pytest.mark.parametrize("at_once", (200_000, 3))
+def test_queue_equals_brute_force(spark, monkeypatch, at_once):
+    monkeypatch.setattr(mixing, "SORTED_AT_ONCE", at_once)
+    rng = random.Random(9)
+    rows = [(i, rng.choice([0, 1, 7, 30, 400]), s) for i, s in enumerate(rng.choices(["a", "b", "c", None, "d"], [50, 5, 30, 10, 1], k=300))]
+    rows += [(1000, 5, "a")] * 80 + [(1001, 0, "e")] * 50 + [(None, 3, "c")] * 4
+    names = "doc_id long, text string, source string, rank string, finish int, pass int, size string"
+    docs = spark.createDataFrame([(d, "w " * n, s, "r", 1, 2, f"row {i}") for i, (d, n, s) in enumerate(rows)], names).repartition(7)
+    want = _queue(rows)
+    key = lambda i: (rows[i][0], rows[i][1], rows[i][2])
+    total = Counter()
+    for i, n in enumerate(want):
+        total[key(i)] += n
+    got = Counter()
+    for r in mixing.allocation(docs).collect():
+        got[r["doc_id"], r["size"], r["source"]] += r["taken"]
+    assert got == total
+    mixed = mixing.mix(docs)
+    assert mixed.columns == docs.columns
+    served = Counter(int(r["size"].split()[1]) for r in mixed.collect())
+    words = Counter()
+    for i, n in served.items():
+        assert n <= 2
+        words[key(i)] += n * rows[i][1]
+    assert {k: n for k, n in words.items() if n} == {k: n for k, n in total.items() if n}
+    copies = {served[i] for i, r in enumerate(rows) if r[0] == 1000}  # dealt in turn
+    assert max(copies) - min(copies) <= 1
+
+
+def test_mixing_of_empty_texts_only(spark):
+    docs = spark.createDataFrame([(i, None if i % 2 else " ", "a" if i % 3 else None) for i in range(30)], "doc_id long, text string, source string")
+    assert {r["taken"] for r in mixing.allocation(docs).collect()} == {0} and mixing.mix(docs).count() in range(61)
+
+
 # --- pipeline
 
 
