@@ -5,7 +5,7 @@ from __future__ import annotations
 import atexit
 import tempfile
 import uuid
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession
@@ -14,6 +14,7 @@ from pyspark.sql import DataFrame, SparkSession
 BATCH_BYTES = 4 << 20
 _BATCH_SETTING = "spark.sql.execution.arrow.maxBytesPerBatch"
 _made: list[tuple[SparkSession, str]] = []
+_registered: list[bool] = []
 
 
 def checkpoint_dir(spark: SparkSession) -> str:
@@ -56,23 +57,45 @@ def cut(df: DataFrame) -> DataFrame:
 def staged(df: DataFrame) -> DataFrame:
     """Writes df as Parquet in the shared folder and reads it back; for wide tables read more than once.
 
-    The files go when the driver's Python ends.
+    The files go at the end of the innermost `scratch`, else when the driver's Python ends.
     """
     spark = df.sparkSession
     path = f"{checkpoint_dir(spark)}/staged-{uuid.uuid4().hex}"
     with small_batches(spark):
         df.write.parquet(path)
-    if not _made:
+    if not _registered:
         atexit.register(_drop_staged)
+        _registered.append(True)
     _made.append((spark, path))
-    return spark.read.schema(df.schema).parquet(path)
+    again = spark.read.schema(df.schema).parquet(path)
+    again._staged_path = path  # type: ignore[attr-defined]
+    return again
+
+
+@contextmanager
+def scratch() -> Iterator[Callable[[DataFrame], DataFrame]]:
+    """Deletes the tables staged inside when it is left, but for those handed to the function it gives; nothing that is returned may still read the others."""
+    first = len(_made)
+    kept: set[str] = set()
+
+    def keep(df: DataFrame) -> DataFrame:
+        kept.add(df._staged_path)  # type: ignore[attr-defined]
+        return df
+
+    yield keep
+    for spark, path in [x for x in _made[first:] if x[1] not in kept]:
+        _made.remove((spark, path))
+        _delete(spark, path)
+
+
+def _delete(spark: SparkSession, path: str) -> None:
+    where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
 
 
 def _drop_staged() -> None:
     for spark, path in _made:
         try:
-            jvm = spark.sparkContext._jvm
-            where = jvm.org.apache.hadoop.fs.Path(path)
-            where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
+            _delete(spark, path)
         except Exception:  # noqa: BLE001  the session has ended: its shared folder is cleaned with it
             return
