@@ -10,9 +10,9 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..lineage import checkpoint_dir, cut, staged
+from ..lineage import checkpoint_dir, cut, scratch, small_batches, staged
 
-__all__ = ["SPACE", "WORD", "checkpoint_dir", "crc_part", "cut", "lower_ascii", "staged", "table", "text_or_empty", "tidied"]
+__all__ = ["SPACE", "WORD", "checkpoint_dir", "crc_part", "cut", "lower_ascii", "scratch", "small_batches", "staged", "table", "text_or_empty", "tidied"]
 
 #: The white space that separates words in every operator: space and U+0009 to U+000D.
 SPACE = r"\x20\x09-\x0D"

@@ -29,7 +29,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import WORD, cut, staged, tidied
+from .common import WORD, cut, scratch, staged, tidied
 from .components import components
 from .shingles import _mixed, shingle_sets
 
@@ -193,10 +193,14 @@ class _Join:
         self.prefixes = heads.select("g", "prefix")
         entries = heads.select("g", "n", F.posexplode("prefix").alias("pos", "token"))
         several = entries.groupBy("token").agg(F.count(F.lit(1)).alias("k")).filter("k > 1").select("token")
-        shared = staged(entries.join(several.hint("shuffle_hash"), "token", "left_semi"))
+        with scratch() as keep:
+            shared = staged(entries.join(several.hint("shuffle_hash"), "token", "left_semi"))
+            self.entries = keep(self._with_alone(shared))
+
+    def _with_alone(self, shared: DataFrame) -> DataFrame:
         # `alone`: prefix shingles that no other group has; the centre of a family of near copies has the fewest.
         counts = cut(shared.groupBy("g").agg(F.max("n").alias("m"), F.count(F.lit(1)).alias("k")).select("g", (F.col("m") - F.floor((4 * F.col("m") + 4) / 5) + 1 - F.col("k")).alias("alone")))
-        self.entries = staged(shared.join(counts, "g"))
+        return staged(shared.join(counts, "g"))
 
     def with_component(self, labels: DataFrame | None) -> tuple[DataFrame, DataFrame]:
         """entries with the least and greatest component (low, high) of the members of each group; members with their component."""
@@ -254,8 +258,9 @@ class _Join:
         """(v, label) of the linked classes: rounds of hubs, then all open pairs."""
         labels = None
         for number in range(rounds + 1):
-            entries, members = self.with_component(labels)
-            found = _verified(self.docs, self.star_pairs(entries, members, number) if number < rounds else self.all_pairs(entries, members))
+            with scratch():
+                entries, members = self.with_component(labels)
+                found = _verified(self.docs, self.star_pairs(entries, members, number) if number < rounds else self.all_pairs(entries, members))
             links = found if labels is None else found.union(labels.select(F.col("v").alias("a"), F.col("label").alias("b")))
             labels = components(links)
         return labels
@@ -263,12 +268,13 @@ class _Join:
 
 def linked(docs: DataFrame, rounds: int = ROUNDS) -> DataFrame:
     """One row per document: doc_id, n_shingles, component_id, the least doc_id that links lead to."""
-    join = _Join(docs)
-    labels = join.labels(rounds)
-    known = join.classes.join(labels.withColumnRenamed("v", "class"), "class", "left").select("f1", "f2", "rows", "class", F.coalesce("label", "class").alias("component"))
-    # A class of one document that links with nothing needs no row: its document is its component. The others go to all parts of their documents.
-    told = cut(known.filter("rows > 1 or component <> class").select("f1", "f2", "component")).withColumn("part", F.explode(F.sequence(F.lit(0), F.lit(_PARTS - 1))))
-    rows = join.described.select("doc_id", "n", F.when(F.col("n") > 0, F.col("f1")).otherwise(F.col("row")).alias("f1"), "f2", F.pmod(F.col("row"), F.lit(_PARTS)).cast("int").alias("part"))
+    with scratch():
+        join = _Join(docs)
+        labels = join.labels(rounds)
+        known = join.classes.join(labels.withColumnRenamed("v", "class"), "class", "left").select("f1", "f2", "rows", "class", F.coalesce("label", "class").alias("component"))
+        # A class of one document that links with nothing needs no row: its document is its component. The others go to all parts of their documents.
+        told = cut(known.filter("rows > 1 or component <> class").select("f1", "f2", "component")).withColumn("part", F.explode(F.sequence(F.lit(0), F.lit(_PARTS - 1))))
+        rows = cut(join.described.select("doc_id", "n", F.when(F.col("n") > 0, F.col("f1")).otherwise(F.col("row")).alias("f1"), "f2", F.pmod(F.col("row"), F.lit(_PARTS)).cast("int").alias("part")))
     # Rows of one doc_id with different sets are one vertex: the class stands for its least doc_id, which may be another's.
     return rows.join(told, ["f1", "f2", "part"], "left").select("doc_id", F.col("n").cast("long").alias("n_shingles"), F.when(F.col("n") == 0, F.col("doc_id")).otherwise(F.coalesce("component", "doc_id")).alias("component_id"))
 
