@@ -30,7 +30,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from . import rans
-from .common import checkpoint_dir, text_or_empty, tidied
+from .common import checkpoint_dir, small_batches, text_or_empty, tidied
 from .shingles import stretches
 
 BLOCK_IDS, BLOCKS_AT_ONCE = 1 << 14, 64
@@ -461,11 +461,12 @@ def write_tokens(docs: DataFrame, path: str, definition: str | None = None) -> N
     encoder = _encoder(definition)
     size, kind = encoder.size, encoder.type
     held = f"{checkpoint_dir(spark)}/tokens-{uuid.uuid4().hex}"
-    _tokenized(docs, definition).write.option("compression", "zstd").parquet(held)
-    tokens = spark.read.schema(_TOKENS).parquet(held)
-    table = rans.Table(_counts(tokens, size))
-    spark.createDataFrame([(bytearray(table.to_bytes()),)], "frequencies binary").coalesce(1).write.parquet(f"{path}/table")
-    _encoded(tokens, table, kind).write.option("compression", "none").partitionBy("part").parquet(f"{path}/blocks")
+    with small_batches(spark):
+        _tokenized(docs, definition).write.option("compression", "zstd").parquet(held)
+        tokens = spark.read.schema(_TOKENS).parquet(held)
+        table = rans.Table(_counts(tokens, size))
+        spark.createDataFrame([(bytearray(table.to_bytes()),)], "frequencies binary").coalesce(1).write.parquet(f"{path}/table")
+        _encoded(tokens, table, kind).write.option("compression", "none").partitionBy("part").parquet(f"{path}/blocks")
     where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(held)
     where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
 
@@ -493,7 +494,7 @@ def _decoded(spark: SparkSession, path: str, with_ids: bool) -> DataFrame:
     def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         part, start, data, size = [], [], [], 0
         for batch in batches:
-            for p, s, n, d in zip(*(batch.column(k).to_pylist() for k in range(4)), strict=True):
+            for p, s, n, d in (row for first in range(0, batch.num_rows, BLOCKS_AT_ONCE) for row in zip(*(batch.column(k).slice(first, BLOCKS_AT_ONCE).to_pylist() for k in range(4)), strict=True)):
                 part.append(p)
                 start.append(s)
                 data.append(d)
