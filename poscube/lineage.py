@@ -11,8 +11,8 @@ from contextlib import contextmanager
 from pyspark.sql import DataFrame, SparkSession
 
 #: Bytes of a batch that a plan run here hands to Python at most; the buffers on both sides of a worker are several times as large.
-BATCH_BYTES = 4 << 20
-_BATCH_SETTING = "spark.sql.execution.arrow.maxBytesPerBatch"
+BATCH_BYTES, READ_ROWS = 4 << 20, 512
+_BATCHES = "spark.sql.execution.arrow.maxBytesPerBatch", "spark.sql.parquet.columnarReaderBatchSize"
 _made: list[tuple[SparkSession, str]] = []
 _registered: list[bool] = []
 
@@ -35,16 +35,18 @@ def checkpoint_dir(spark: SparkSession) -> str:
 
 @contextmanager
 def small_batches(spark: SparkSession, size: int = BATCH_BYTES) -> Iterator[None]:
-    """Plans that run inside hand Python batches of at most `size` bytes; the session's own setting holds again afterwards."""
-    known = spark.conf.get(_BATCH_SETTING, None)
-    spark.conf.set(_BATCH_SETTING, str(size))
+    """Plans that run inside hand Python batches of at most `size` bytes and read Parquet READ_ROWS rows at a time; the session's own settings hold again afterwards."""
+    known = {name: spark.conf.get(name, None) for name in _BATCHES}
+    for name, value in zip(_BATCHES, (size, READ_ROWS), strict=True):
+        spark.conf.set(name, str(value))
     try:
         yield
     finally:
-        if known is None:
-            spark.conf.unset(_BATCH_SETTING)
-        else:
-            spark.conf.set(_BATCH_SETTING, known)
+        for name, value in known.items():
+            if value is None:
+                spark.conf.unset(name)
+            else:
+                spark.conf.set(name, value)
 
 
 def cut(df: DataFrame) -> DataFrame:
