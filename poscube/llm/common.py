@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 
 from ..lineage import checkpoint_dir, cut, scratch, small_batches, staged
 
-__all__ = ["SPACE", "WORD", "checkpoint_dir", "crc_part", "cut", "lower_ascii", "scratch", "small_batches", "staged", "table", "text_or_empty", "tidied"]
+__all__ = ["SPACE", "WORD", "checkpoint_dir", "crc_part", "cut", "lower_ascii", "scratch", "small_batches", "staged", "table", "text_or_empty", "tidied", "trim_memory"]
 
 #: The white space that separates words in every operator: space and U+0009 to U+000D.
 SPACE = r"\x20\x09-\x0D"
@@ -27,14 +27,19 @@ def tidied(each: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]])
         try:
             yield from each(batches)
         finally:
-            pa.default_memory_pool().release_unused()
-            trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
-            if trim is not None:
-                trim(0)
+            trim_memory()
 
     return run
 
 
+def trim_memory() -> None:
+    """Hands freed memory of this process back to the system, where the C library can."""
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim is not None:
+        trim(0)
+
+
 def text_or_empty(name: str = "text") -> Column:
     return F.coalesce(F.col(name), F.lit(""))
 

@@ -30,12 +30,12 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from . import rans
-from .common import checkpoint_dir, small_batches, text_or_empty, tidied
+from .common import checkpoint_dir, small_batches, text_or_empty, tidied, trim_memory
 from .shingles import stretches
 
 BLOCK_IDS, BLOCKS_AT_ONCE = 1 << 14, 64
 #: Segments that a worker remembers, and bytes of text that are encoded together.
-REMEMBERED, AT_ONCE = 1_000_000, 1 << 20
+REMEMBERED, AT_ONCE = 1_000_000, 1 << 19
 #: Segments that the library encodes as one text.
 TOGETHER = 200
 #: Signs behind a word that are encoded apart from it, at most.
@@ -84,11 +84,12 @@ class Encoder:
         self.remembered, self.kept, self.entries = remembered, 1, 1
         self.keys = np.zeros((1024, self.WORDS), np.uint64)
         self.marks = np.zeros(1024, np.int16)
-        self.first = np.zeros(1024, np.int64)
-        self.count = np.ones(1024, np.int64)
+        self.first = np.zeros(1024, np.int32)
+        self.count = np.ones(1024, np.int32)
         self.pool = np.zeros(4096, self.type)
         self.pool[0], self.used, self.kept_ids = END_ID, 1, 1
         self.slots = np.zeros(4096, np.int32)  # 0: free
+        trim_memory()  # what the definition took while it was read
 
     def _library(self, texts: list[str]) -> list[np.ndarray]:
         return [np.array(e.ids, self.type) for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)] if texts else []
@@ -143,7 +144,7 @@ class Encoder:
     def _fill(self, entries: np.ndarray, counts: np.ndarray, flat: np.ndarray) -> None:
         """Gives entries their ids, which stand in `flat` one after the other."""
         if self.used + len(flat) > len(self.pool):
-            self.pool = np.concatenate([self.pool[: self.used], np.zeros(self.used + 2 * len(flat), self.type)])
+            self.pool = np.concatenate([self.pool[: self.used], np.zeros(self.used // 4 + 2 * len(flat), self.type)])
         self.pool[self.used : self.used + len(flat)] = flat
         self.first[entries] = self.used + np.cumsum(counts) - counts
         self.count[entries] = counts
@@ -174,7 +175,7 @@ class Encoder:
     def _remember(self, first: int, hashes: np.ndarray) -> None:
         """Puts the entries from `first` on, which stand last, into the table."""
         if 2 * self.entries > len(self.slots):
-            grown = 1 << int(4 * self.entries).bit_length()
+            grown = 1 << int(2 * self.entries).bit_length()
             numbers = np.flatnonzero(self.slots)
             entries = self.slots[numbers]
             self.slots = np.zeros(grown, np.int32)
@@ -218,7 +219,7 @@ class Encoder:
         flow = np.zeros(int(last[-1]) + 1 if len(last) else 0, np.int64)
         flow[last[whole] - 1] = np.arange(extra, extra + len(whole))
         flow[np.arange(len(of)) + of + np.cumsum(odd)[of]] = entries
-        counts = self.count[flow]
+        counts = self.count[flow].astype(np.int64)
         upto = np.cumsum(counts)
         ids = self.pool[np.repeat(self.first[flow] - (upto - counts), counts) + np.arange(upto[-1] if len(upto) else 0)]
         sizes = np.diff(upto[last], prepend=0)
@@ -416,6 +417,7 @@ def _encoded(tokens: DataFrame, table: rans.Table, kind: np.dtype) -> DataFrame:
     def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
+        _encoders.clear()  # the worker may have tokenized before
         context = TaskContext.get()
         part, start = context.partitionId() if context else 0, 0
         waiting: list[tuple[int, int, tuple]] = []
@@ -462,7 +464,7 @@ def write_tokens(docs: DataFrame, path: str, definition: str | None = None) -> N
     size, kind = encoder.size, encoder.type
     held = f"{checkpoint_dir(spark)}/tokens-{uuid.uuid4().hex}"
     with small_batches(spark):
-        _tokenized(docs, definition).write.option("compression", "zstd").parquet(held)
+        _tokenized(docs, definition).write.option("compression", "snappy").parquet(held)
         tokens = spark.read.schema(_TOKENS).parquet(held)
         table = rans.Table(_counts(tokens, size))
         spark.createDataFrame([(bytearray(table.to_bytes()),)], "frequencies binary").coalesce(1).write.parquet(f"{path}/table")
