@@ -85,6 +85,18 @@ def address_of_chunk_cell(chunk: Column, offset: Column, shape: Shape) -> Column
     return _total(terms)
 
 
+def inside_array_expr(chunk: Column, offset: Column, shape: Shape) -> Column:
+    """Whether an offset of a chunk is a cell of the array; at ragged ends some are not."""
+    inside, chunk_place, cell_place = F.lit(True), 1, 1
+    for d in range(shape.n):
+        k = _div(chunk, chunk_place) % F.lit(shape.chunks[d])
+        o = _div(offset.cast("long"), cell_place) % F.lit(shape.extents[d])
+        inside = inside & (k * F.lit(shape.extents[d]) + o < F.lit(shape.sizes[d]))
+        chunk_place *= shape.chunks[d]
+        cell_place *= shape.extents[d]
+    return inside
+
+
 def chunk_capacity_expr(chunk: Column, shape: Shape) -> Column:
     """Cells of a chunk, fewer at ragged ends."""
     out, place = F.lit(1).cast("long"), 1

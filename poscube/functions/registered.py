@@ -4,14 +4,14 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
-import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.functions import udtf
 from pyspark.sql.types import ArrayType, LongType
 
-from ..plans.lattice import first_missing_tree, gid, view_name, view_of, views
+from ..plans.lattice import first_missing_tree, gid, view_name, views
 from ..spec import Shape
 
 
@@ -37,9 +37,9 @@ class ChunkCells:
                 yield int(o), int(v)
 
 
-def view_name_of(number: int, names: str) -> str:
-    parts = names.split(",")
-    return ",".join(parts[d] for d in view_of(number, len(parts))) or "ALL"
+#: view_name(gid, names): the dimensions that a view keeps, in SQL; the first one has the highest bit of gid.
+VIEW_NAME = """CREATE OR REPLACE TEMPORARY FUNCTION view_name(number BIGINT, names STRING) RETURNS STRING RETURN
+    coalesce(nullif(array_join(filter(split(names, ','), (x, i) -> shiftright(number, size(split(names, ',')) - 1 - i) & 1 = 0), ','), ''), 'ALL')"""
 
 
 @F.pandas_udf(ArrayType(LongType()))
@@ -47,7 +47,7 @@ def array_merge_sum(chunks: pd.Series) -> list:
     """Adds dense chunks cell by cell; null cells count as 0."""
     total = None
     for c in chunks:
-        own = np.array([0 if v is None or v != v else v for v in c], np.int64)
+        own = pa.array(c, pa.int64(), from_pandas=True).fill_null(0).to_numpy()
         total = own if total is None else total + own
     return [] if total is None else total.tolist()
 
@@ -55,5 +55,5 @@ def array_merge_sum(chunks: pd.Series) -> list:
 def register_functions(spark: SparkSession) -> None:
     spark.udtf.register("cube_views", CubeViews)
     spark.udtf.register("chunk_cells", ChunkCells)
-    spark.udf.register("view_name", view_name_of, "string")
+    spark.sql(VIEW_NAME)
     spark.udf.register("array_merge_sum", array_merge_sum)

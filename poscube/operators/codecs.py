@@ -83,7 +83,7 @@ def lz_expand(code: bytes) -> bytes:
     return bytes(out)
 
 
-def compare_codecs(chunks: DataFrame, shape: Shape, element_bytes: int = 4) -> DataFrame:
+def compare_codecs(chunks: DataFrame, shape: Shape, element_bytes: int = 8) -> DataFrame:
     """chunk_id, n_valid and the bytes of each chunk laid out in full, as offset pairs, and dictionary-compressed."""
     capacity = shape.capacity
 
@@ -94,7 +94,7 @@ def compare_codecs(chunks: DataFrame, shape: Shape, element_bytes: int = 4) -> D
                 full = [None] * capacity
                 for o, v in zip(range(capacity) if offs is None else offs, vals, strict=True):
                     full[o] = v
-                raw = b"".join(struct.pack("<?i", v is not None, (v or 0) & 0x7FFFFFFF) for v in full)
+                raw = b"".join(struct.pack("<?q", v is not None, v or 0) for v in full)
                 code = lz_compress(raw)
                 if lz_expand(code) != raw:
                     raise ValueError("a chunk does not expand to itself")

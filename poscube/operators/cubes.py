@@ -16,8 +16,8 @@ from ..functions.geometry import collapse_expr, gid_expr
 from ..lineage import cut
 from ..plans.lattice import Tree, View, first_missing_tree, gid, min_size_tree, view_of, views
 from ..spec import CubeSpec
-from .encode import STATE, Encoding, fit_dimensions, merged_state, state_of
-from .scans import scan_cube
+from .encode import STATE, Encoding, check_measure_type, fit_dimensions, merged_state, shown_state, state_of
+from .scans import UNIT_BYTES, scan_cube
 from .sorted_table import sorted_cube
 
 DISTRIBUTIVE = ("sum", "count", "min", "max", "avg")
@@ -110,12 +110,8 @@ _POSITIONAL = {"from_base": cells_from_base, "separate": cells_separate, "shared
 
 def cube_native(df: DataFrame, spec: CubeSpec) -> DataFrame:
     """Spark's own CUBE."""
-    m = F.col(spec.measure)
-    n = len(spec.names)
-    state = state_of(m)
-    found = df.cube(*spec.names).agg(F.grouping_id().cast("long").alias("gid"), *state)
-    assert n
-    return found.select("gid", *spec.names, F.col("s").alias("sum_m"), "n", F.col("mn").alias("min_m"), F.col("mx").alias("max_m"))
+    found = df.cube(*spec.names).agg(F.grouping_id().cast("long").alias("gid"), *state_of(F.col(spec.measure)))
+    return found.select("gid", *spec.names, *shown_state())
 
 
 def cube_hashed(df: DataFrame, spec: CubeSpec) -> DataFrame:
@@ -137,20 +133,25 @@ def cube_hashed(df: DataFrame, spec: CubeSpec) -> DataFrame:
             rows = made[parent].groupBy(*names).agg(*merged_state())
         made[v] = cut(rows) if len(v) > 1 else rows
     types = dict(df.dtypes)
-    parts = [rows.select(F.lit(gid(v, n)).cast("long").alias("gid"), *[(F.col(name) if d in v else F.lit(None).cast(types[name])).alias(name) for d, name in enumerate(spec.names)], F.col("s").alias("sum_m"), "n", F.col("mn").alias("min_m"), F.col("mx").alias("max_m")) for v, rows in made.items()]
+    parts = [rows.select(F.lit(gid(v, n)).cast("long").alias("gid"), *[(F.col(name) if d in v else F.lit(None).cast(types[name])).alias(name) for d, name in enumerate(spec.names)], *shown_state()) for v, rows in made.items()]
     return _union(parts)
 
 
 # --- all ---------------------------------------------------------------------------------------------------------
 
 
-def build_cube(df: DataFrame, spec: CubeSpec, method: str = "shared", views: Sequence[Sequence[str]] | None = None, memory_units: int | None = None, order: Sequence[str] | None = None, slabs: bool | None = None) -> CubeResult:
+def build_cube(df: DataFrame, spec: CubeSpec, method: str = "shared", views: Sequence[Sequence[str]] | None = None, memory_units: int | None = None, order: Sequence[str] | None = None, slabs: bool | None = None, functions: Sequence[str] = ("sum", "count", "min", "max")) -> CubeResult:
     """The cube of a fact table by one of the methods.
 
+    functions: what will be asked of the cube; those that do not follow from finer views are refused, see `measures` for some of them.
+
     native, hashed, sorted, sorted_presorted work by value; from_base, separate, shared_sql, all_resident, shared, budgeted and
     bridge by position. views: only these (names of dimensions each), for shared. memory_units: budget of a pass, for
     budgeted. order: scan order, for shared, shared_sql and budgeted.
     """
+    for function in functions:
+        check_measure(function)
+    check_measure_type(df, spec.measure)
     if method == "native":
         return CubeResult(cube_native(df, spec), spec)
     if method == "hashed":
@@ -178,13 +179,23 @@ def build_cube(df: DataFrame, spec: CubeSpec, method: str = "shared", views: Seq
     rows = encoding.decode(scanned.cells)
     if asked is not None:
         rows = rows.filter(F.col("gid").isin([gid(tuple(sorted(v)), len(names)) for v in asked]))
-    return CubeResult(rows, spec, encoding, {"passes": len(scanned.passes), "peak_units": scanned.peak_units, "visited": scanned.visited})
+    return CubeResult(rows, spec, encoding, {"passes": len(scanned.passes), "peak_units": scanned.peak_units, "peak_bytes": scanned.peak_units * UNIT_BYTES, "visited": scanned.visited, **{k: round(v, 3) for k, v in scanned.shares.items()}})
+
+
+def grouping_sets(df: DataFrame, spec: CubeSpec, sets: Sequence[Sequence[str]]) -> DataFrame:
+    """Only the views asked for, by a shared scan."""
+    return build_cube(df, spec, "shared", views=sets).rows
+
+
+def rollup(df: DataFrame, spec: CubeSpec) -> DataFrame:
+    """The views of all prefixes of the dimensions, as named."""
+    return grouping_sets(df, spec, [spec.names[:k] for k in range(len(spec.names), -1, -1)])
 
 
 def aggregate_view(df: DataFrame, spec: CubeSpec, view: Sequence[str]) -> DataFrame:
     """One view alone, from the facts."""
     found = df.groupBy(*view).agg(*state_of(F.col(spec.measure)))
-    return found.select(*view, F.col("s").alias("sum_m"), "n", F.col("mn").alias("min_m"), F.col("mx").alias("max_m"))
+    return found.select(*view, *shown_state())
 
 
 def cube_diff(a: DataFrame, b: DataFrame) -> DataFrame:
@@ -193,9 +204,26 @@ def cube_diff(a: DataFrame, b: DataFrame) -> DataFrame:
     return a.exceptAll(b).withColumn("side", F.lit("a")).unionByName(b.exceptAll(a).withColumn("side", F.lit("b")))
 
 
+def compare_cubes(a: DataFrame, b: DataFrame, names: Sequence[str]) -> DataFrame:
+    """Cells of either cube side by side, null members equal to null members: gid, dimensions, sum_a, sum_b, change (a missing cell counts as 0)."""
+    one = a.select(F.col("gid").alias("_g"), *[F.col(x).alias(f"_{x}") for x in names], F.col("sum_m").alias("sum_a"), F.lit(True).alias("_in_a"))
+    two = b.select("gid", *names, F.col("sum_m").alias("sum_b"))
+    same = one["_g"] == two["gid"]
+    for x in names:
+        same = same & one[f"_{x}"].eqNullSafe(two[x])
+    both = one.join(two, same, "full")
+    kept = [F.when(F.col("_in_a"), F.col(f"_{x}")).otherwise(F.col(x)).alias(x) for x in names]
+    change = F.coalesce("sum_b", F.lit(0)) - F.coalesce("sum_a", F.lit(0))
+    return both.select(F.coalesce("_g", "gid").alias("gid"), *kept, "sum_a", "sum_b", change.alias("change"))
+
+
 def merge_cubes(a: DataFrame, b: DataFrame, names: Sequence[str]) -> DataFrame:
     """The cube of both fact tables together."""
-    both = a.unionByName(b)
+    return total_cube(a.unionByName(b), names)
+
+
+def total_cube(both: DataFrame, names: Sequence[str]) -> DataFrame:
+    """Rows of several cubes of the same dimensions, added up."""
     return both.groupBy("gid", *names).agg(F.sum("sum_m").alias("sum_m"), F.sum("n").alias("n"), F.min("min_m").alias("min_m"), F.max("max_m").alias("max_m"))
 
 

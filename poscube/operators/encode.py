@@ -6,6 +6,7 @@ and offsets of its partitions. Dictionaries of at most BROADCAST_MEMBERS members
 
 from __future__ import annotations
 
+import re
 from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame
@@ -22,12 +23,27 @@ MAX_MEMBERS = 1 << 26
 STATE = ("s", "n", "mn", "mx")
 
 
+def check_measure_type(df: DataFrame, measure: str) -> None:
+    """Sums are carried in 64-bit whole numbers; a measure of another type would lose digits without a word."""
+    kind = dict(df.dtypes)[measure]
+    if kind not in ("tinyint", "smallint", "int", "bigint") and not re.fullmatch(r"decimal\(([1-9]|1[0-8]),0\)", kind):
+        raise TypeError(f"{measure} is {kind}: bring it to whole numbers first, such as cents")
+
+
 def state_of(measure: Column) -> list[Column]:
-    """Sum, count, least and greatest value: a state from which every distributive result of a coarser view follows."""
+    """Sum, count, least and greatest value: a state from which every distributive result of a coarser view follows.
+
+    The count is that of the facts. Facts without measure add nothing to the others; where all are such, least and greatest value are null and the sum, held as 0, is shown as null.
+    """
     m = measure.cast("long")
     return [F.coalesce(F.sum(m), F.lit(0)).cast("long").alias("s"), F.count(F.lit(1)).alias("n"), F.min(m).alias("mn"), F.max(m).alias("mx")]
 
 
+def shown_state() -> list[Column]:
+    """The state under the names of results."""
+    return [F.when(F.col("mn").isNotNull(), F.col("s")).alias("sum_m"), F.col("n"), F.col("mn").alias("min_m"), F.col("mx").alias("max_m")]
+
+
 def merged_state() -> list[Column]:
     return [F.sum("s").alias("s"), F.sum("n").alias("n"), F.min("mn").alias("mn"), F.max("mx").alias("mx")]
 
@@ -74,7 +90,7 @@ class Encoding:
                 values.append(F.col(f"w{i}").alias(d.name))
             else:
                 values.append(F.col(f"p{i}").alias(d.name))
-        return out.select("gid", *values, F.col("s").alias("sum_m"), "n", F.col("mn").alias("min_m"), F.col("mx").alias("max_m"))
+        return out.select("gid", *values, *shown_state())
 
 
 def fit_dimensions(df: DataFrame, spec: CubeSpec) -> Encoding:

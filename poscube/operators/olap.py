@@ -68,6 +68,11 @@ class CubeView:
         """A cross-tab of a view of two dimensions; listed values need no job of their own."""
         return self.view(*[d for d in self.spec.names if d in (row, column)]).groupBy(row).pivot(column, list(values)).agg(F.sum(measure))
 
+    def unpivot(self, table: DataFrame, row: str, column: str, measure: str = "sum_m") -> DataFrame:
+        """A cross-tab back as cells (row, column, measure); empty cells are left out. Members of the column come back as text."""
+        values = [c for c in table.columns if c != row]
+        return table.unpivot([row], values, column, measure).filter(F.col(measure).isNotNull())
+
     def top_k(self, view: Sequence[str], k: int, per: Sequence[str] = (), measure: str = "sum_m") -> DataFrame:
         """The k greatest cells, of the whole view or for each member of some dimensions; ties in order of the dimensions."""
         rows = self.view(*view)

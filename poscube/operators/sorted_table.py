@@ -16,10 +16,11 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..lineage import staged
+from ..lineage import cut, staged
 from ..plans.lattice import View, gid, view_cells, views
 from ..spec import CubeSpec, Shape
-from .encode import STATE, merged_state
+from .encode import STATE, merged_state, shown_state
+from .kernel import _LEAST, _MOST, _TOO_MUCH
 
 
 @dataclass(frozen=True)
@@ -60,6 +61,7 @@ def _runs(order: View, yields: tuple[View, ...], n: int) -> Callable[[Iterator[p
     width = len(order)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        mass = 0.0
         for batch in batches:
             rows = batch.num_rows
             if not rows:
@@ -74,7 +76,10 @@ def _runs(order: View, yields: tuple[View, ...], n: int) -> Callable[[Iterator[p
                     differs = pc.fill_null(pc.not_equal(one, two), False).to_numpy(zero_copy_only=False) | (pc.is_null(one).to_numpy(zero_copy_only=False) != pc.is_null(two).to_numpy(zero_copy_only=False))
                     changed[1:] |= differs
                 marks.append(changed.copy())
-            state = [batch.column(width + k).to_numpy(zero_copy_only=False) for k in range(4)]
+            state = [(c.fill_null(f) if c.null_count else c).to_numpy(zero_copy_only=False) for c, f in zip(batch.columns[width:], (0, 0, _MOST, _LEAST), strict=True)]
+            mass += float(np.abs(state[0].astype(np.float64)).sum())
+            if mass >= _TOO_MUCH:
+                raise OverflowError("sums may pass the range of 64 bits: use a coarser unit of the measure")
             for v in yields:
                 starts = np.flatnonzero(marks[len(v)])
                 edge = np.zeros(len(starts), bool)
@@ -82,16 +87,22 @@ def _runs(order: View, yields: tuple[View, ...], n: int) -> Callable[[Iterator[p
                 folded = [f.reduceat(x, starts) for f, x in zip((np.add, np.add, np.minimum, np.maximum), state, strict=True)]
                 taken = pa.array(starts)
                 values = [batch.column(k).take(taken) if k < len(v) else pa.nulls(len(starts), batch.schema.field(k).type) for k in range(width)]
-                yield pa.RecordBatch.from_arrays([pa.array(edge), pa.array(np.full(len(starts), gid(v, n))), *values, *(pa.array(x.astype(np.int64)) for x in folded)], ["edge", "gid", *batch.schema.names])
+                yield pa.RecordBatch.from_arrays([pa.array(edge), pa.array(np.full(len(starts), gid(v, n))), *values, *(pa.array(x.astype(np.int64)) for x in folded[:2]), *(pa.array(x.astype(np.int64), mask=folded[2] > folded[3]) for x in folded[2:])], ["edge", "gid", *batch.schema.names])
 
     return run
 
 
+def in_order(df: DataFrame, spec: CubeSpec) -> DataFrame:
+    """The facts, written in order of the dimensions: the input that `presorted` expects."""
+    return staged(df.repartitionByRange(*spec.names).sortWithinPartitions(*spec.names))
+
+
 def sorted_cube(df: DataFrame, spec: CubeSpec, presorted: bool = False) -> DataFrame:
     """The cube by sorts and runs. presorted: the facts are in order already within their partitions, so the first sort is left out."""
     n, names, types = len(spec.names), spec.names, dict(df.dtypes)
     made: dict[View, DataFrame] = {}
-    facts = df.select(*names, F.coalesce(F.col(spec.measure).cast("long"), F.lit(0)).alias("s"), F.lit(1).cast("long").alias("n"), F.coalesce(F.col(spec.measure).cast("long"), F.lit(0)).alias("mn"), F.coalesce(F.col(spec.measure).cast("long"), F.lit(0)).alias("mx"))
+    m = F.col(spec.measure).cast("long")
+    facts = df.select(*names, F.coalesce(m, F.lit(0)).alias("s"), F.lit(1).cast("long").alias("n"), m.alias("mn"), m.alias("mx"))
     for s in plan_sorts(n):
         source = facts if s.source is None else made[s.source]
         own = [names[d] for d in s.order]
@@ -100,15 +111,15 @@ def sorted_cube(df: DataFrame, spec: CubeSpec, presorted: bool = False) -> DataF
             rows = rows.repartitionByRange(*own).sortWithinPartitions(*own)
         schema = "edge boolean, gid long, " + "".join(f"`{x}` {types[x]}, " for x in own) + "s long, n long, mn long, mx long"
         runs = staged(rows.mapInArrow(_runs(s.order, s.yields, n), schema))
-        joined = staged(runs.filter("edge").groupBy("gid", *own).agg(*merged_state()))
+        joined = cut(runs.filter("edge").groupBy("gid", *own).agg(*merged_state()))
         # A run at an edge of a sorted partition may also lie whole inside another batch: parts meet by value.
         whole = runs.filter("not edge").select("gid", *own, *STATE).unionByName(joined)
         if presorted and s.source is None:
-            whole = staged(whole.groupBy("gid", *own).agg(*merged_state()))
+            whole = cut(whole.groupBy("gid", *own).agg(*merged_state()))
         for v in s.yields:
             made[v] = whole.filter(F.col("gid") == gid(v, n)).select(*[names[d] for d in v], *STATE)
     out = None
     for v, rows in made.items():
-        part = rows.select(F.lit(gid(v, n)).cast("long").alias("gid"), *[(F.col(x) if d in v else F.lit(None).cast(types[x])).alias(x) for d, x in enumerate(names)], F.col("s").alias("sum_m"), "n", F.col("mn").alias("min_m"), F.col("mx").alias("max_m"))
+        part = rows.select(F.lit(gid(v, n)).cast("long").alias("gid"), *[(F.col(x) if d in v else F.lit(None).cast(types[x])).alias(x) for d, x in enumerate(names)], *shown_state())
         out = part if out is None else out.unionByName(part)
     return out

@@ -12,7 +12,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.geometry import address_of_chunk_cell, chunk_capacity_expr, offset_expr, ordinal_expr
+from ..functions.geometry import address_of_chunk_cell, chunk_capacity_expr, inside_array_expr, offset_expr, ordinal_expr
 from ..lineage import staged
 from ..plans.planner import plan_load_partitions
 from ..spec import Shape
@@ -59,11 +59,18 @@ def pack_chunks(cells: DataFrame, shape: Shape, threshold: float = THRESHOLD) ->
     )
 
 
-def unpack(chunks: DataFrame, shape: Shape) -> DataFrame:
-    """Back to cells (a, state); sparse chunks are read as they are, cells without value are skipped."""
+def unpack(chunks: DataFrame, shape: Shape, visit_empty: bool = False) -> DataFrame:
+    """Back to cells (a, state); sparse chunks are read as they are, and cells without value are skipped.
+
+    visit_empty: empty cells of dense chunks come too, as rows of 0 facts, for a scan that visits every cell of an uncompressed array.
+    """
     offs = F.coalesce("offs", F.sequence(F.lit(0), F.lit(shape.capacity - 1)))
     rows = chunks.select("chunk_id", F.explode(F.arrays_zip(offs.alias("off"), F.col("vals").alias("s"), F.col("counts").alias("n"), F.col("least").alias("mn"), F.col("most").alias("mx"))).alias("c"))
-    return rows.filter("c.n is not null").select(address_of_chunk_cell(F.col("chunk_id"), F.col("c.off"), shape).alias("a"), *[F.col(f"c.{x}").alias(x) for x in STATE])
+    a = address_of_chunk_cell(F.col("chunk_id"), F.col("c.off"), shape).alias("a")
+    if visit_empty:
+        none = F.lit(0).cast("long")
+        return rows.filter(inside_array_expr(F.col("chunk_id"), F.col("c.off"), shape)).select(a, F.coalesce("c.s", none).alias("s"), F.coalesce("c.n", none).alias("n"), F.col("c.mn").alias("mn"), F.col("c.mx").alias("mx"))
+    return rows.filter("c.n is not null").select(a, *[F.col(f"c.{x}").alias(x) for x in STATE])
 
 
 def load_array(df: DataFrame, encoding: Encoding, threshold: float = THRESHOLD, memory_bytes: int | None = None, element_bytes: int = 8) -> ChunkedArray:

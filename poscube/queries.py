@@ -12,11 +12,13 @@ from . import workloads as w
 from .functions.registered import register_functions
 from .lineage import checkpoint_dir, cut
 from .operators import codecs, storage
-from .operators.cubes import aggregate_view, build_cube, cube_diff, cube_native, merge_cubes, view_stats
+from .operators.cubes import aggregate_view, build_cube, compare_cubes, cube_diff, cube_native, grouping_sets, merge_cubes, rollup, view_stats
 from .operators.encode import fit_dimensions
+from .operators.joins import asof_join, interval_join
+from .operators.measures import distinct_cube, measures_cube, variance_cube
 from .operators.olap import CubeView, cell_at, dice_cells
 from .operators.scans import scan_cube, sweep_view
-from .operators.sorted_table import passes_needed
+from .operators.sorted_table import in_order, passes_needed
 from .plans import lattice as lat
 from .plans import planner
 from .sources.tables import read_array, read_table, read_view, write_array, write_cube
@@ -38,28 +40,29 @@ def _add(name: str, query: Query, sql: str | None = None) -> None:
 
 #: Workloads of each method; options give what else the method is called with.
 _EVERYWHERE = tuple(w.ALL)
-_SOME = ("N1", "N4", "N8", "N9", "N10", "W1a", "W2b", "W3a", "W4a")
-_FEW = ("N1", "N9", "W2b", "W3c")
+_SOME = ("N1", "N4", "N8", "N9", "N10", "N12", "W1a", "W2b", "W3a", "W4a")
+_FEW = ("N1", "N9", "N12", "W2b", "W3c")
 METHODS: dict[str, tuple[str, tuple[str, ...], dict]] = {
     "native": ("native", _EVERYWHERE, {}),
     "shared": ("shared", _EVERYWHERE, {}),
     "shared_sql": ("shared_sql", _SOME, {}),
-    "separate": ("separate", _SOME, {}),
+    "separate": ("separate", (*_SOME, "W4b", "W4c"), {}),
     "from_base": ("from_base", _FEW, {}),
     "all_resident": ("all_resident", _FEW, {}),
-    "shared_slabs": ("shared", ("N3", "N5", "N8", "W1c", "W2b", "W3c"), {"slabs": True}),
-    "budgeted": ("budgeted", ("W1a", "W2a", "W2b", "W2c", "W2d", "W4c"), {"memory_units": 1800}),
-    "sorted": ("sorted", ("N1", "N9", "W1a", "W2b"), {}),
-    "sorted_presorted": ("sorted_presorted", ("N1", "W2b"), {}),
-    "hashed": ("hashed", ("N1", "W2b"), {}),
-    "bridge": ("bridge", ("N1", "N8", "W1a", "W1b", "W1c", "W2b", "W2d"), {}),
+    "shared_slabs": ("shared", ("N3", "N5", "N8", "N12", "W1c", "W2b", "W3c"), {"slabs": True}),
+    "budgeted": ("budgeted", ("N12", "W1a", "W2a", "W2b", "W2c", "W2d", "W4c"), {"memory_units": 1800}),
+    "sorted": ("sorted", ("N1", "N9", "N12", "W1a", "W1b", "W1c", "W2a", "W2b", "W2c", "W2d", "W3a", "W3b", "W3c"), {}),
+    "sorted_presorted": ("sorted_presorted", ("N1", "W1a", "W1b", "W1c", "W2b", "W2d"), {}),
+    "hashed": ("hashed", ("N1", "N12", "W2b"), {}),
+    "bridge": ("bridge", ("N1", "N8", "N12", "W1a", "W1b", "W1c", "W2b", "W2d"), {}),
 }
 
 
 def _cube(name: str, method: str, options: dict) -> Query:
     def query(spark: SparkSession, sf_dir: str) -> DataFrame:
         work = w.ALL[name].at(spark, sf_dir)
-        return build_cube(work.facts(spark, sf_dir), work.spec(), method, **options).rows
+        facts = work.facts(spark, sf_dir)
+        return build_cube(in_order(facts, work.spec()) if method == "sorted_presorted" else facts, work.spec(), method, **options).rows
 
     return query
 
@@ -72,6 +75,71 @@ _add("cube_ragged_W3a", lambda s, d: build_cube((x := w.ALL["W3a"].at(s, d)).fac
 _add("cube_views_subset_N1", lambda s, d: build_cube(w.ALL["N1"].facts(s, d), w.ALL["N1"].spec(), "shared", views=[["r_name", "ship_year"], ["p_type"], []]).rows,
      f"SELECT * FROM ({w.cube_sql('N1')}) WHERE gid IN (6, 13, 15)")
 
+
+
+def _heavy(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Slabs of more than half an even share are cut along the next dimension too."""
+    encoding, cells = _cells("N12")(spark, sf_dir)
+    return encoding.decode(scan_cube(cut(cells), encoding.shape, slabs=True, heavy_cells=1, heavy=0.5).cells)
+
+
+_add("cube_heavy_slabs_N12", _heavy, w.cube_sql("N12"))
+_N1_DIMS = ", ".join(w.ALL["N1"].dims)
+_N1_AGG = f"SELECT GROUPING_ID({_N1_DIMS})::BIGINT AS gid, {_N1_DIMS}, sum(m)::BIGINT AS sum_m, count(*) AS n, min(m) AS min_m, max(m) AS max_m FROM ({w.ALL['N1'].sql()})"
+_add("cube_rollup_N1", lambda s, d: rollup(w.ALL["N1"].facts(s, d), w.ALL["N1"].spec()), f"{_N1_AGG} GROUP BY ROLLUP ({_N1_DIMS})")
+_add("cube_grouping_sets_N1", lambda s, d: grouping_sets(w.ALL["N1"].facts(s, d), w.ALL["N1"].spec(), [["r_name", "p_type"], ["c_mktsegment"], ["p_type", "ship_year"], []]),
+     f"{_N1_AGG} GROUP BY GROUPING SETS ((r_name, p_type), (c_mktsegment), (p_type, ship_year), ())")
+
+_LINES = "SELECT l_returnflag, l_linestatus, CAST(l_linenumber AS INT) AS l_linenumber, CASE WHEN l_orderkey % 7 > 0 THEN CAST(l_quantity AS INT) END AS quantity, CAST(round(l_discount * 100) AS INT) AS discount, CAST(l_suppkey % 100 AS BIGINT) AS supplier FROM lineitem"
+_FLAGS = "l_returnflag", "l_linestatus", "l_linenumber"
+
+
+def _lines(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return spark.sql(_LINES.replace("FROM lineitem", "FROM {lineitem}"), lineitem=read_table(spark, sf_dir, "lineitem"))
+
+
+def _flag_cube(what: str) -> str:
+    return f"SELECT GROUPING_ID({', '.join(_FLAGS)})::BIGINT AS gid, {', '.join(_FLAGS)}, {what} FROM ({_LINES}) GROUP BY CUBE ({', '.join(_FLAGS)})"
+
+
+_add("cube_two_measures", lambda s, d: measures_cube(_lines(s, d), CubeSpec.of(_FLAGS), ["quantity", "discount"]),
+     _flag_cube("count(*) AS n, " + ", ".join(f"sum({m})::BIGINT AS sum_{m}, min({m})::BIGINT AS min_{m}, max({m})::BIGINT AS max_{m}" for m in ("quantity", "discount"))))
+_SPREAD = "(count(quantity)::HUGEINT * sum(quantity * quantity)::HUGEINT - sum(quantity)::HUGEINT * sum(quantity)::HUGEINT)::DOUBLE / (count(quantity) * (count(quantity) - 1))::DOUBLE"
+_VARIANCE = f"CASE WHEN count(quantity) > 1 THEN {_SPREAD} END"
+_add("cube_variance", lambda s, d: variance_cube(_lines(s, d), CubeSpec.of(_FLAGS, "quantity")),
+     _flag_cube(f"count(quantity) AS n, sum(quantity) / count(quantity)::DOUBLE AS mean, {_VARIANCE} AS variance, sqrt({_VARIANCE}) AS stddev"))
+
+
+def _sketched(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The sketches' estimates against the exact counts, cell by cell."""
+    spec, lines = CubeSpec.of(_FLAGS), _lines(spark, sf_dir)
+    exact = lines.cube(*_FLAGS).agg(F.grouping_id().cast("long").alias("gid"), F.count_distinct("supplier").alias("exact"))
+    exact = exact.select(F.col("gid").alias("g"), *[F.col(x).alias(f"e_{x}") for x in _FLAGS], "exact")
+    found = distinct_cube(lines, spec, "supplier")
+    same = found["gid"] == exact["g"]
+    for x in _FLAGS:
+        same = same & found[x].eqNullSafe(exact[f"e_{x}"])
+    return found.join(exact, same, "full").select("gid", *_FLAGS, "exact", (F.abs(F.col("distinct") - F.col("exact")) <= 0.1 * F.col("exact")).alias("close"))
+
+
+_add("cube_distinct_sketches", _sketched, _flag_cube("count(DISTINCT supplier) AS exact, true AS close"))
+
+
+def _compared(spark: SparkSession, sf_dir: str) -> DataFrame:
+    spec = CubeSpec.of(["r_name", "p_type"])
+    facts = w.ALL["N1"].facts(spark, sf_dir)
+    one, two = (cube_native(facts.filter(F.col("ship_year") == y).filter(f"p_type <> '{t}'"), spec) for y, t in ((1996, "ECONOMY"), (1997, "PROMO")))
+    return compare_cubes(one, two, spec.names)
+
+
+def _one_year(year: int, without: str, shown: str) -> str:
+    other = "sum_a" if shown == "sum_b" else "sum_b"
+    return f"SELECT GROUPING_ID(r_name, p_type)::BIGINT AS gid, r_name, p_type, sum(m)::BIGINT AS {shown}, NULL::BIGINT AS {other} FROM ({w.ALL['N1'].sql()}) WHERE ship_year = {year} AND p_type <> '{without}' GROUP BY CUBE (r_name, p_type)"
+
+
+_add("cube_compare_years", _compared,
+     f"SELECT gid, r_name, p_type, max(sum_a) AS sum_a, max(sum_b) AS sum_b, coalesce(max(sum_b), 0) - coalesce(max(sum_a), 0) AS change FROM (SELECT gid, r_name, p_type, sum_a, sum_b FROM ({_one_year(1996, 'ECONOMY', 'sum_a')}) UNION ALL SELECT gid, r_name, p_type, sum_a, sum_b FROM ({_one_year(1997, 'PROMO', 'sum_b')})) GROUP BY gid, r_name, p_type")
+
 _JSON = "SELECT event_type, CAST(get_json_object(props, '$.k') AS INT) AS k, CAST(round(value * 100) AS BIGINT) AS m FROM {events}"
 _add("cube_json_member", lambda s, d: build_cube(s.sql(_JSON, events=read_table(s, d, "events")), CubeSpec.of(["event_type", "k"]), "shared").rows,
      "SELECT GROUPING_ID(event_type, k)::BIGINT AS gid, event_type, k, sum(m)::BIGINT AS sum_m, count(*) AS n, min(m) AS min_m, max(m) AS max_m FROM (SELECT event_type, CAST(json_extract_string(props, '$.k') AS INT) AS k, CAST(round(value * 100) AS BIGINT) AS m FROM events) GROUP BY CUBE (event_type, k)")
@@ -193,7 +261,7 @@ def _measures(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = []
     for name, budget in (("W2b", None), ("W2b", 1730), ("W2b", 1275), ("W1a", None), ("W1c", None), ("W3a", None), ("W7", None)):
         encoding, cells = _cells(name)(spark, sf_dir)
-        got = scan_cube(cells, encoding.shape, memory_units=budget, slabs=False)
+        got = scan_cube(cells, encoding.shape, memory_units=budget)
         out.append((name, budget, len(got.passes), len(got.passes[0].incomplete), got.peak_units <= planner.regimes(encoding.shape)[0]))
     return spark.createDataFrame(out, "workload string, budget long, passes int, incomplete int, within boolean")
 
@@ -229,7 +297,8 @@ for _name in ("W1c", "W2b", "W2d"):
     _add(f"chunk_directory_{_name}", lambda s, d, n=_name: storage.chunk_directory((x := _loaded(n)(s, d)).chunks, x.shape),
          f"SELECT chunk_id, {_codec} AS codec, n_valid, CASE WHEN n_valid > 0.4 * {_capacity} THEN {_capacity * 4} ELSE n_valid * 8 END::BIGINT AS n_bytes FROM ({_chunk_sql(_name)})")
     _add(f"dump_roundtrip_{_name}", lambda s, d, n=_name: storage.dump_table(_loaded(n)(s, d)), _view_sql(_name, *w.ARRAYS[_name].spec().names))
-_add("uncompressed_cube_W2b", lambda s, d: (x := _loaded("W2b", -1)(s, d)).encoding.decode(scan_cube(storage.unpack(x.chunks, x.shape), x.shape).cells), w.cube_sql("W2b"))
+for _name in ("W2a", "W2b", "W2c", "W2d"):  # every cell of every chunk is visited, empty or not
+    _add(f"uncompressed_cube_{_name}", lambda s, d, n=_name: (x := _loaded(n, -1)(s, d)).encoding.decode(scan_cube(storage.unpack(x.chunks, x.shape, visit_empty=True), x.shape).cells), w.cube_sql(_name))
 _add("codec_sizes_W2b", lambda s, d: codecs.compare_codecs((x := _loaded("W2b")(s, d)).chunks, x.shape))
 for _name in ("W1a", "W2a", "W2b", "W2c", "W2d", "W3a", "W3b", "W3c"):
     _w = w.ARRAYS[_name]
@@ -267,6 +336,8 @@ _add("olap_drilldown", lambda s, d: _n1(s, d).drill_down(["r_name"], "p_type"),
 _YEARS = range(1995, 2002)
 _add("olap_pivot", lambda s, d: _n1(s, d).pivot("r_name", "ship_year", _YEARS).select("r_name", *[F.col(str(y)).alias(f"y{y}") for y in _YEARS]),
      f"SELECT r_name, {', '.join(f'sum(m) FILTER (ship_year = {y})::BIGINT AS y{y}' for y in _YEARS)} FROM ({w.ALL['N1'].sql()}) GROUP BY r_name")
+_add("olap_unpivot", lambda s, d: (v := _n1(s, d)).unpivot(v.pivot("r_name", "ship_year", _YEARS), "r_name", "year"),
+     f"SELECT r_name, ship_year::VARCHAR AS year, sum(m)::BIGINT AS sum_m FROM ({w.ALL['N1'].sql()}) GROUP BY r_name, ship_year")
 _add("olap_topk", lambda s, d: _n1(s, d).top_k(["p_type", "ship_year"], 10), f"SELECT * FROM ({_view_sql('N1', 'p_type', 'ship_year')}) ORDER BY sum_m DESC, p_type, ship_year LIMIT 10")
 _add("olap_topk_per", lambda s, d: _n1(s, d).top_k(["r_name", "p_type"], 2, per=["r_name"]), f"SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY r_name ORDER BY sum_m DESC, r_name, p_type)::INT AS place FROM ({_view_sql('N1', 'r_name', 'p_type')})) WHERE place <= 2")
 _add("olap_rank", lambda s, d: _n1(s, d).ranked(_RY, ["r_name"]),
@@ -306,6 +377,29 @@ def _binned(spark: SparkSession, sf_dir: str) -> DataFrame:
 _BINNED = "SELECT o_orderstatus, CASE WHEN o_totalprice < 0 THEN 0 WHEN o_totalprice >= 500000 THEN 11 ELSE floor(o_totalprice / 50000)::INT + 1 END::INT AS price_bin, CAST(round(o_totalprice * 100) AS BIGINT) AS m FROM orders"
 _add("cube_binned_dimension", _binned, f"SELECT GROUPING_ID(o_orderstatus, price_bin)::BIGINT AS gid, o_orderstatus, price_bin, sum(m)::BIGINT AS sum_m, count(*) AS n, min(m) AS min_m, max(m) AS max_m FROM ({_BINNED}) GROUP BY CUBE (o_orderstatus, price_bin)")
 
+
+
+def _last_click(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Each purchase with the last click of its user before it."""
+    events = read_table(spark, sf_dir, "events", ["event_id", "user_id", "ts", "event_type", "value"])
+    found = asof_join(events.filter("event_type = 'purchase'").select("event_id", "user_id", "ts"), events.filter("event_type = 'click'"), ["user_id"], "ts", ["event_id", "value"], "event_id")
+    return found.select("event_id", "user_id", F.col("last_event_id").alias("click_id"), F.col("last_value").alias("click_value"))
+
+
+_add("join_asof", _last_click,
+     "SELECT p.event_id, p.user_id, arg_max(c.event_id, (c.ts, c.event_id)) AS click_id, arg_max(c.value, (c.ts, c.event_id)) AS click_value FROM (SELECT * FROM events WHERE event_type = 'purchase') p LEFT JOIN (SELECT * FROM events WHERE event_type = 'click') c ON c.user_id = p.user_id AND c.ts <= p.ts GROUP BY p.event_id, p.user_id")
+
+
+def _price_bands(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Orders in overlapping price bands, one for each nation."""
+    bands = read_table(spark, sf_dir, "nation", ["n_nationkey"]).select(F.col("n_nationkey").cast("int").alias("band"), (F.col("n_nationkey") * 15000.0).alias("low"), (F.col("n_nationkey") * 21000.0 + 9000).alias("high"))
+    orders = read_table(spark, sf_dir, "orders", ["o_orderkey", "o_totalprice"])
+    return interval_join(orders, "o_totalprice", bands, "low", "high", 10000.0).groupBy("band").agg(F.count(F.lit(1)).alias("orders"), F.sum("o_orderkey").alias("keys"))
+
+
+_add("join_interval", _price_bands,
+     "SELECT n_nationkey::INT AS band, count(*) AS orders, sum(o_orderkey)::BIGINT AS keys FROM orders JOIN nation ON o_totalprice BETWEEN n_nationkey * 15000.0::DOUBLE AND n_nationkey * 21000.0::DOUBLE + 9000 GROUP BY 1")
+
 # --- functions for SQL ---------------------------------------------------------------------------------------------
 
 
@@ -394,10 +488,36 @@ def _maintained(spark: SparkSession, sf_dir: str) -> DataFrame:
 _add("stream_maintained_view", _maintained, f"SELECT event_type, sum(m)::BIGINT AS sum_m, count(*) AS n FROM ({_EVENTS}) GROUP BY ALL")
 
 
+def _sliding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Windows of two days, a new one each day."""
+    path = _slices(spark, sf_dir)
+    found = _to_files(incremental.windowed(_stream(spark, path), ["event_type"], "m", size="2 days", slide="1 day", late="60 days"), spark, path, "update")
+    last = found.groupBy("start", "event_type").agg(F.max_by(F.struct("sum_m", "n"), "batch").alias("v"))
+    return last.select(F.to_date("start").alias("day"), "event_type", "v.sum_m", "v.n")
+
+
+_add("stream_sliding_windows", _sliding, f"SELECT day, event_type, sum(m)::BIGINT AS sum_m, count(*) AS n FROM (SELECT CAST(unnest([day, day - INTERVAL 1 DAY]) AS DATE) AS day, event_type, m FROM ({_EVENTS})) GROUP BY ALL")
+
+
+def _appended(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Finished days only, each once. A last slice repeats the first three days, which is too late to count: the watermark is a day behind the last event."""
+    path = f"{checkpoint_dir(spark)}/slices-{uuid.uuid4().hex}"
+    events, day = read_table(spark, sf_dir, "events"), F.dayofmonth("ts")
+    for low, high in ((1, 6), (7, 12), (13, 18), (19, 24), (25, 31), (1, 3)):  # one file after the other, so that a stream takes them in this order
+        events.filter(day.between(low, high)).coalesce(1).write.mode("append").parquet(f"{path}/in")
+    found = _to_files(incremental.windowed(_stream(spark, path), ["event_type"], "m", late="1 day"), spark, path, "append")
+    return found.select(F.to_date("start").alias("day"), "event_type", "sum_m", "n")
+
+
+_add("stream_append_late_rows", _appended, f"SELECT day, event_type, sum(m)::BIGINT AS sum_m, count(*) AS n FROM ({_EVENTS}) WHERE day + INTERVAL 1 DAY <= (SELECT max(ts) FROM events) - INTERVAL 1 DAY GROUP BY ALL")
+
+
 def _sessions(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Sessions of each user over the whole table; a stream gives the same ones when it ends."""
-    events = read_table(spark, sf_dir, "events", ["user_id", "ts", "value"]).withColumn("m", F.round(F.col("value") * 100).cast("long"))
-    return cut(incremental.sessions(events, ["user_id"], "m", gap="6 hours")).groupBy("user_id").agg(F.count(F.lit(1)).alias("sessions"), F.sum("sum_m").alias("sum_m"), F.sum("n").alias("n"))
+    """Sessions of each user from a stream, as they stand after its last batch."""
+    path = _slices(spark, sf_dir)
+    found = _to_files(incremental.sessions(_stream(spark, path).select("user_id", "ts", "m"), ["user_id"], "m", gap="6 hours", late="60 days"), spark, path, "complete")
+    last = found.join(F.broadcast(found.agg(F.max("batch").alias("batch"))), "batch")
+    return last.groupBy("user_id").agg(F.count(F.lit(1)).alias("sessions"), F.sum("sum_m").alias("sum_m"), F.sum("n").alias("n"))
 
 
 _add("stream_sessions", _sessions,

@@ -1,7 +1,7 @@
-"""Cubes of growing fact tables: each micro-batch is cubed by itself and merged, since states add up.
+"""Cubes of growing fact tables: each micro-batch is cubed by itself, and states add up.
 
-The store is a folder with one table for each finished batch, `version=<batch>`; a batch that is run again overwrites its own
-version only, so replays after a failure count once. Rows that come late go the same way: a finished view is never rewritten in place, only merged with a delta.
+The store is a folder with a delta for each finished batch, `delta=<batch>`, and after every COMPACT batches a whole cube of all so far, `base=<batch>`. A batch that is run again
+overwrites its own delta and base only, so replays after a failure count once. Rows that come late go the same way: a finished view is never rewritten in place.
 """
 
 from __future__ import annotations
@@ -13,28 +13,35 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
 
-from ..operators.cubes import cube_native, merge_cubes
+from ..operators.cubes import cube_native, total_cube
 from ..spec import CubeSpec
 
 
-def merge_delta(spec: CubeSpec, path: str, prepare: Callable[[DataFrame], DataFrame] | None = None) -> Callable[[DataFrame, int], None]:
-    """For foreachBatch: writes the cube of the store and the batch together as a new version.
+#: Batches between two whole cubes of the store.
+COMPACT = 8
 
-    Version k is made from version k - 1, which a replay of batch k does not touch.
-    """
+
+def merge_delta(spec: CubeSpec, path: str, prepare: Callable[[DataFrame], DataFrame] | None = None, compact: int = COMPACT) -> Callable[[DataFrame, int], None]:
+    """For foreachBatch: writes the cube of the batch as a delta, and now and then the cube of all batches."""
 
     def step(batch: DataFrame, number: int) -> None:
-        delta = cube_native(prepare(batch) if prepare else batch, spec)
-        spark = batch.sparkSession
-        if number:
-            delta = merge_cubes(spark.read.parquet(f"{path}/version={number - 1}"), delta, spec.names)
-        delta.write.mode("overwrite").parquet(f"{path}/version={number}")
+        cube_native(prepare(batch) if prepare else batch, spec).write.mode("overwrite").parquet(f"{path}/delta={number}")
+        if (number + 1) % compact == 0:
+            current_cube(batch.sparkSession, path, number, compact, number - compact).write.mode("overwrite").parquet(f"{path}/base={number}")
 
     return step
 
 
-def current_cube(spark: SparkSession, path: str, number: int) -> DataFrame:
-    return spark.read.parquet(f"{path}/version={number}")
+def current_cube(spark: SparkSession, path: str, number: int, compact: int = COMPACT, base: int | None = None) -> DataFrame:
+    """The cube after a batch: the last whole one and the deltas behind it."""
+    base = (number + 1) // compact * compact - 1 if base is None else base
+    parts = [f"{path}/base={base}"] * (base >= 0) + [f"{path}/delta={k}" for k in range(base + 1, number + 1)]
+    cubes = [spark.read.parquet(p) for p in parts]
+    names = [c for c in cubes[0].columns if c not in ("gid", "sum_m", "n", "min_m", "max_m")]
+    merged = cubes[0]
+    for more in cubes[1:]:
+        merged = merged.unionByName(more)
+    return total_cube(merged, names) if len(cubes) > 1 else merged
 
 
 def run_incremental(stream: DataFrame, spec: CubeSpec, path: str, prepare: Callable[[DataFrame], DataFrame] | None = None) -> tuple[StreamingQuery, int]:

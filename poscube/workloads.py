@@ -143,6 +143,7 @@ NATURAL: dict[str, NaturalWorkload] = {
     "N8": NaturalWorkload(("l_returnflag", "l_linestatus", "l_linenumber", "quantity"), f"SELECT l_returnflag, l_linestatus, CAST(l_linenumber AS INT) AS l_linenumber, {_QUANTITY}, {_CENTS} FROM lineitem "),
     "N9": NaturalWorkload(("event_type", "user_id", "day"), "SELECT event_type, user_id, CAST(ts AS DATE) AS day, CAST(round(value * 100) AS BIGINT) AS m FROM events "),
     "N10": NaturalWorkload(("lang", "source", "quality", "toxic"), "SELECT lang, source, quality, toxic, n_chars AS m FROM documents LEFT JOIN labels USING (doc_id) "),
+    "N12": NaturalWorkload(("event_type", "user_id", "day"), "SELECT event_type, user_id, CAST(ts AS DATE) AS day, CASE WHEN user_id % 5 > 0 AND event_id % 3 > 0 THEN CAST(round(value * 100) AS BIGINT) END AS m FROM events "),
     "N11": NaturalWorkload(("role", "turn"), "SELECT role, turn, CAST(length(text) AS BIGINT) AS m FROM conversations "),
 }
 
