@@ -38,7 +38,8 @@ def components(links: DataFrame) -> DataFrame:
         heads = moved.select(F.col("label").alias("v")).distinct()
         jump = cut(moved.join(heads, "v", "left_semi").select(F.col("v").alias("label"), F.col("label").alias("further")))
         salted = jump.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
-        after = cut(moved.join(salted, ["label", "salt"]).select("v", F.col("further").alias("label"), "old"))
+        # A merge join even if one side is small: a broadcast of the vertices would leave each label's in the task of its one row.
+        after = cut(moved.join(salted.hint("merge"), ["label", "salt"]).select("v", F.col("further").alias("label"), "old"))
         labels = after.select("v", "label")
         if after.filter("label <> old").isEmpty():
             return labels

@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import staged, text_or_empty
+from .common import staged, text_or_empty, tidied
 
 BUCKETS = 256
 #: Offsets, from the newest byte back, of the two other bytes of each triplet.
@@ -34,6 +34,8 @@ TRIPLETS = ((1, 2), (1, 3), (2, 3), (1, 4), (2, 4), (3, 4))
 _SHUFFLE = np.argsort((np.arange(256, dtype=np.uint32) * np.uint32(2654435761)) ^ np.uint32(0x5BD1E995), kind="stable").astype(np.uint8)
 _SALTED = [np.roll(_SHUFFLE, 41 * k + 7)[_SHUFFLE] for k in range(len(TRIPLETS))]
 _PIECE = 1 << 17
+#: Characters of a text that tell rows of one doc_id apart when they are dealt to partitions.
+RANGE_CHARS = 32
 
 
 def counters(data: np.ndarray) -> np.ndarray:
@@ -158,8 +160,10 @@ def pairs_with_next(docs: DataFrame) -> DataFrame:
     """doc_id, n_chars, edited_sha256, fingerprint, edited_fingerprint, near_edited, near_next of every document."""
     spark = docs.sparkSession
     order = [F.col("doc_id").desc_nulls_last(), F.col("text")]
-    sorted_docs = docs.select("doc_id", text_or_empty().alias("text")).repartitionByRange(int(spark.conf.get("spark.sql.shuffle.partitions")), order[0]).sortWithinPartitions(*order)
-    rows = staged(sorted_docs.mapInArrow(_within, _PART))
+    # Rows of one doc_id are spread by the beginnings of their texts, which agree with the order of the texts.
+    ranges = [order[0], F.substring("text", 1, RANGE_CHARS)]
+    sorted_docs = docs.select("doc_id", text_or_empty().alias("text")).repartitionByRange(int(spark.conf.get("spark.sql.shuffle.partitions")), *ranges).sortWithinPartitions(*order)
+    rows = staged(sorted_docs.mapInArrow(tidied(_within), _PART))
     inner = rows.filter("not head and not tail").drop("part", "head", "tail", "text")
     # One head and one tail a partition: their numbers are ordered in one task, their texts are joined to them.
     heads = rows.filter("head").select(F.col("part").alias("next_part"), F.col("text").alias("next_text"), F.col("fingerprint").alias("next_code"))

@@ -85,6 +85,9 @@ def _lines(page: str) -> list[_Line]:
             if name not in LINES and (told, ever) == inside:
                 lines.append(_Line("", 0, main, told, ever))
 
+    def last_open(name: str) -> int:
+        return next(i for i in range(len(stack) - 1, -1, -1) if stack[i][0] == name)
+
     at = 0
     while True:
         m = _PART.search(page, at)
@@ -114,12 +117,12 @@ def _lines(page: str) -> list[_Line]:
             continue
         if closing:
             if open_count.get(name):
-                close(max(i for i, block in enumerate(stack) if block[0] == name))
+                close(last_open(name))
             continue
         if stack and stack[-1][0] == "p":
             close(len(stack) - 1)
         if name in SIBLINGS and open_count.get(name):
-            sibling = max(i for i, block in enumerate(stack) if block[0] == name)
+            sibling = last_open(name)
             if not any(block[0] in SIBLINGS[name] for block in stack[sibling + 1 :]):
                 close(sibling)
         if m[3].endswith("/"):

@@ -17,11 +17,12 @@ not learned; repeated rows get equal results; an empty table gives no rows; othe
 from __future__ import annotations
 
 import re
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator, Sequence
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from .common import crc_part, tidied
@@ -100,16 +101,21 @@ class Model:
 
 def fit(texts: list[str], labels: list[str], landmarks: int = LANDMARKS, ridge: float = RIDGE) -> Model:
     """Kernel ridge regression on landmarks taken in turn from each language."""
+    return fit_rows(lambda chosen: presence([texts[i] for i in chosen]), labels, landmarks, ridge)
+
+
+def fit_rows(rows: Callable[[Sequence[int]], np.ndarray], labels: list[str], landmarks: int = LANDMARKS, ridge: float = RIDGE) -> Model:
+    """The same from the unit rows of texts, which `rows` gives by their numbers."""
     languages = sorted(set(labels))
     if not languages:
         return Model([], np.zeros((DIMENSIONS, 0), np.float32))
     queues = [[i for i, l in enumerate(labels) if l == language] for language in languages]
     marks = [q[k] for k in range(max(map(len, queues))) for q in queues if k < len(q)][:landmarks]
-    anchors = presence([texts[i] for i in marks])
+    anchors = rows(marks)
     values, vectors = np.linalg.eigh((anchors @ anchors.T).astype(np.float64))
     good = values > 1e-6 * values.max()
     root = vectors[:, good] / np.sqrt(values[good])  # inverse square root of the landmarks' kernel
-    kernel = np.concatenate([presence(texts[i : i + _BATCH]) @ anchors.T for i in range(0, len(texts), _BATCH)])
+    kernel = np.concatenate([rows(range(i, min(i + _BATCH, len(labels)))) @ anchors.T for i in range(0, len(labels), _BATCH)])
     mapped = kernel.astype(np.float64) @ root
     goals = np.where(np.array(labels)[:, None] == np.array(languages)[None, :], 1.0, -1.0)
     size = np.array([labels.count(l) for l in labels], float)
@@ -118,23 +124,45 @@ def fit(texts: list[str], labels: list[str], landmarks: int = LANDMARKS, ridge:
     return Model(languages, anchors.T @ (root @ solved).astype(np.float32))
 
 
+def _sparse(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Filled cells and values of each text's unit row, of DIMENSIONS cells at most however long the text."""
+    for batch in batches:
+        cells, values = [], []
+        for _, texts in slices(batch.column(2)):
+            for text in texts.to_pylist():
+                row = presence([text])[0]
+                filled = np.flatnonzero(row)
+                cells.append(filled.astype("<u2").tobytes())
+                values.append(row[filled].astype("<f4").tobytes())
+        yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(cells, pa.binary()), pa.array(values, pa.binary())], ["doc_id", "lang", "cells", "amounts"])
+
+
 def train(docs: DataFrame, train_docs: int = TRAIN_DOCS, landmarks: int = LANDMARKS) -> Model:
-    """Learns from at most train_docs labelled documents outside the held-out part, about as many of each language, chosen by hash of doc_id."""
-    known = docs.filter((crc_part(F.col("doc_id")) != 2) & F.col("lang").isNotNull() & F.col("text").isNotNull())
+    """Learns from at most train_docs labelled documents outside the held-out part, about as many of each language, chosen by hash of doc_id.
+
+    Their rows are made on the executors; the driver gets one row for each document, of bounded size.
+    """
+    known = docs.filter((crc_part(F.col("doc_id")) != 2) & F.col("doc_id").isNotNull() & F.col("lang").isNotNull() & F.col("text").isNotNull())
     counts = {r["lang"]: r["count"] for r in known.groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(train_docs).collect()}
     if not counts:
         return fit([], [])
     each = max(1, train_docs // len(counts))
     draw = F.pmod(F.xxhash64("doc_id"), F.lit(1 << 32)) / F.lit(float(1 << 32))
     share = F.create_map(*[x for lang, n in counts.items() for x in (F.lit(lang), F.lit(min(1.0, 1.3 * each / n + 10 / n)))])
-    chosen = known.filter(draw < F.element_at(share, F.col("lang"))).select("doc_id", "lang", "text").orderBy(F.xxhash64("doc_id"), "doc_id", "text").limit(2 * train_docs).collect()
-    texts, labels, had = [], [], dict.fromkeys(counts, 0)
-    for row in chosen:
-        if had[row["lang"]] < each:
-            had[row["lang"]] += 1
-            texts.append(row["text"])
-            labels.append(row["lang"])
-    return fit(texts, labels, landmarks)
+    drawn = known.filter(draw < F.element_at(share, F.col("lang"))).select("doc_id", "lang").distinct().orderBy(F.xxhash64("doc_id"), "doc_id", "lang").limit(2 * train_docs)
+    place = F.row_number().over(W.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id"))
+    chosen = drawn.withColumn("place", place).filter(F.col("place") <= each).drop("place")
+    rows = known.select("doc_id", "lang", "text").join(F.broadcast(chosen), ["doc_id", "lang"], "left_semi").mapInArrow(tidied(_sparse), "doc_id long, lang string, cells binary, amounts binary")
+    # Of rows of one number and language the one of the least row counts.
+    got = rows.groupBy("doc_id", "lang").agg(F.min(F.struct("cells", "amounts")).alias("r")).orderBy(F.xxhash64("doc_id"), "doc_id", "lang").select("lang", "r.*").collect()
+
+    def dense(numbers: Sequence[int]) -> np.ndarray:
+        out = np.zeros((len(numbers), DIMENSIONS), np.float32)
+        for row, i in zip(out, numbers, strict=True):
+            row[np.frombuffer(got[i]["cells"], "<u2")] = np.frombuffer(got[i]["amounts"], "<f4")
+        return out
+
+    return fit_rows(dense, [r["lang"] for r in got], landmarks)
 
 
 def identify(docs: DataFrame, model: Model | None = None) -> DataFrame:

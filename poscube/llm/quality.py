@@ -21,7 +21,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import crc_part
+from .common import crc_part, tidied
+from .shingles import slices
 
 WORD_CELLS, LENGTH_CELLS, FACTORS = 1 << 15, 40, 8
 #: Bound of the labelled sample.
@@ -142,6 +143,71 @@ def _inputs(docs: DataFrame) -> DataFrame:
     return docs.select("doc_id", "text", n_chars.alias("n_chars"))
 
 
+def train(docs: DataFrame, labels: DataFrame, train_docs: int = TRAIN_DOCS) -> Machine:
+    """Learns from the train_docs labelled documents outside the held-out part with the least hash of doc_id; their features are built on the executors."""
+    known = labels.filter(F.col("doc_id").isNotNull() & F.col("quality").isNotNull() & (crc_part(F.col("doc_id")) != 2))
+    chosen = known.groupBy("doc_id").agg(F.max("quality").cast("int").alias("quality")).orderBy(F.xxhash64("doc_id"), "doc_id").limit(train_docs)
+    rows = _inputs(docs).join(F.broadcast(chosen), "doc_id").select("doc_id", "text", "n_chars", "quality")
+
+    def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            found = [features(t, n) for t, n in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True)]
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(3), pa.array([c.astype(np.int32).tobytes() for c, _ in found], pa.binary()), pa.array([v.astype(np.float32).tobytes() for _, v in found], pa.binary())], ["doc_id", "quality", "cells", "amounts"])
+
+    # One row for each document, however often its number is repeated: train_docs rows at most reach the driver.
+    inputs = rows.mapInArrow(tidied(each), "doc_id long, quality int, cells binary, amounts binary")
+    got = inputs.groupBy("doc_id").agg(F.min(F.struct("quality", "cells", "amounts")).alias("r")).select("doc_id", "r.*").collect()
+    got.sort(key=lambda r: r["doc_id"])
+    return fit([(np.frombuffer(r["cells"], np.int32), np.frombuffer(r["amounts"], np.float32)) for r in got], [r["quality"] for r in got])
+
+
+def score(self, cells: np.ndarray, values: np.ndarray) -> float:
+        return float(1 / (1 + np.exp(-np.clip(self.raw(cells, values), -30, 30))))
+
+
+def fit(rows: list[tuple[np.ndarray, np.ndarray]], labels: list[int], seed: int = 7) -> Machine:
+    """Logistic loss, adaptive gradient steps on shuffled batches."""
+    draw = np.random.default_rng(seed)
+    weights, factors = np.zeros(CELLS), draw.normal(0, 0.01, (CELLS, FACTORS))
+    if not labels:
+        return Machine(0.0, weights.astype(np.float32), np.zeros((CELLS, FACTORS), np.float32))
+    rate = (sum(labels) + 1) / (len(labels) + 2)
+    bias = float(np.log(rate / (1 - rate)))
+    w_past, f_past, b_past = np.full(CELLS, 1e-3), np.full((CELLS, FACTORS), 1e-3), 1e-3
+    goals = np.array(labels, float)
+    for _ in range(EPOCHS):
+        order = draw.permutation(len(rows))
+        for first in range(0, len(order), BATCH):
+            part = order[first : first + BATCH]
+            sizes = np.array([len(rows[i][0]) for i in part])
+            cells = np.concatenate([rows[i][0] for i in part])
+            values = np.concatenate([rows[i][1] for i in part]).astype(float)
+            starts = np.concatenate([[0], np.cumsum(sizes)[:-1]])
+            of = np.repeat(np.arange(len(part)), sizes)
+            own = factors[cells] * values[:, None]
+            totals = np.add.reduceat(own, starts, axis=0)
+            raw = bias + np.add.reduceat(weights[cells] * values, starts) + 0.5 * ((totals**2).sum(axis=1) - np.add.reduceat((own**2).sum(axis=1), starts))
+            miss = (1 / (1 + np.exp(-np.clip(raw, -30, 30))) - goals[part]) / len(part)
+            pull = miss[of] * values
+            used, slot = np.unique(cells, return_inverse=True)
+            w_step = np.bincount(slot, pull, len(used)) + DECAY * weights[used]
+            f_pull = pull[:, None] * (totals[of] - own)
+            f_step = np.stack([np.bincount(slot, f_pull[:, k], len(used)) for k in range(FACTORS)], axis=1) + DECAY * factors[used]
+            b_step = miss.sum()
+            w_past[used] += w_step**2
+            f_past[used] += f_step**2
+            b_past += b_step**2
+            weights[used] -= RATE * w_step / np.sqrt(w_past[used])
+            factors[used] -= RATE * f_step / np.sqrt(f_past[used])
+            bias -= RATE * b_step / np.sqrt(b_past)
+    return Machine(float(bias), weights.astype(np.float32), factors.astype(np.float32))
+
+
+def _inputs(docs: DataFrame) -> DataFrame:
+    n_chars = F.col("n_chars").cast("long") if "n_chars" in docs.columns else F.char_length("text").cast("long")
+    return docs.select("doc_id", "text", n_chars.alias("n_chars"))
+
+
 def train(docs: DataFrame, labels: DataFrame, train_docs: int = TRAIN_DOCS) -> Machine:
     """Learns from the train_docs labelled documents outside the held-out part with the least hash of doc_id; their features are built on the executors."""
     known = labels.filter(F.col("doc_id").isNotNull() & F.col("quality").isNotNull() & (crc_part(F.col("doc_id")) != 2))
@@ -164,7 +230,8 @@ def score(docs: DataFrame, machine: Machine) -> DataFrame:
 
     def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            scores = [shared.value.score(*features(t, n)) for t, n in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True)]
+            texts = (t for _, some in slices(batch.column(1)) for t in some.to_pylist())
+            scores = [shared.value.score(*features(t, n)) for t, n in zip(texts, batch.column(2).to_pylist(), strict=True)]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(scores, pa.float64())], ["doc_id", "score"])
 
-    return _inputs(docs).mapInArrow(each, "doc_id long, score double")
+    return _inputs(docs).mapInArrow(tidied(each), "doc_id long, score double")
