@@ -1,7 +1,9 @@
 """A training corpus from raw documents, stage by stage.
 
 Each stage takes (spark, docs, sf_dir) and returns a DataFrame; between stages the documents are written as Parquet and read
-again. All but the last keep the columns of documents.
+again. All but the last keep the columns of documents, further ones included, whatever their names.
+
+Defined cases, in all stages: an empty table gives no rows; null columns other than text stay as they are; texts of any length are taken whole.
 """
 
 from __future__ import annotations
@@ -15,27 +17,42 @@ from poscube.llm.common import checkpoint_dir, staged, table
 
 
 def known_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Drops documents without a letter or without a language that the string kernel can tell."""
+    """Drops documents without a letter or without a language that the string kernel can tell.
+
+    Null and empty texts go; repeated rows stay or go together; without any labelled document everything goes, as no language is known.
+    """
     return language_id.keep_known(docs)
 
 
 def one_of_each(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keeps the least doc_id of each group of near duplicates."""
+    """Keeps the least doc_id of each group of near duplicates.
+
+    Texts without a word link with nothing and stay, as do rows without doc_id; of rows of one doc_id the one of the least text stays.
+    """
     return jaccard_join.one_of_each(docs)
 
 
 def without_benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Drops documents that hold an item of the benchmark."""
+    """Drops documents that hold an item of the benchmark.
+
+    Null and empty texts hold none and stay; repeated rows stay or go together; an empty benchmark drops nothing.
+    """
     return decontaminate.clean(docs, table(spark, sf_dir, "benchmark"))
 
 
 def mixed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Serves documents by the weights of their sources, some of them twice, some not at all."""
+    """Serves documents by the weights of their sources, some of them twice, some not at all.
+
+    A null source is one of its own; null texts have size 0 and cost nothing; repeated rows are served in turn.
+    """
     return mixing.mix(docs)
 
 
 def token_output(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Writes the token ids and returns what the files hold of each document."""
+    """Writes the token ids and returns what the files hold of each document: doc_id, start, n_tokens, ids_crc32.
+
+    Null texts are empty and hold the end id alone; rows of one doc_id follow each other; a null doc_id comes last.
+    """
     path = f"{checkpoint_dir(spark)}/token-files-{uuid.uuid4().hex}"
     token_files.write_tokens(docs, path)
     return token_files.read_tokens(spark, path, with_ids=False)

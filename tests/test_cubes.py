@@ -1,6 +1,7 @@
 """Cube algorithms against Spark's CUBE and on edge cases."""
 
 import datetime as dt
+import random
 from itertools import product
 
 import pytest
@@ -10,7 +11,7 @@ from poscube import queries
 from poscube import workloads as w
 from poscube.functions.registered import register_functions
 from poscube.lineage import checkpoint_dir
-from poscube.operators import storage
+from poscube.operators import codecs, joins, sorted_table, storage
 from poscube.operators.cubes import build_cube, check_measure, cube_diff, cube_native, merge_cubes
 from poscube.operators.encode import fit_dimensions
 from poscube.operators.scans import scan_cube
@@ -58,6 +59,89 @@ def test_refusals(odd):
         build_cube(odd, CubeSpec.of(["a"]), "unknown")
 
 
+@pytest.mark.parametrize("method", (*METHODS, "budgeted", "sorted_presorted"))
+def test_null_measures(spark, method):
+    rows = [("x", 1, None), ("x", 1, None), ("x", 2, 5), ("y", 1, None), ("y", 2, -3), ("y", 2, None), (None, 1, None)]
+    facts = spark.createDataFrame(rows, "a string, b int, m long")
+    spec = CubeSpec.of(["a", "b"], extent=1)
+    facts = sorted_table.in_order(facts, spec) if method == "sorted_presorted" else facts
+    made = build_cube(facts, spec, method, memory_units=100 if method == "budgeted" else None).rows
+    got = {(r["gid"], r["a"], r["b"]): (r["sum_m"], r["n"], r["min_m"], r["max_m"]) for r in made.collect()}
+    assert got[0, "x", 1] == (None, 2, None, None) and got[0, "y", 2] == (-3, 2, -3, -3) and got[1, None, None] == (None, 1, None, None)
+    assert got[3, None, None] == (2, 7, -3, 5) and got[2, None, 1] == (None, 4, None, None)
+    assert cube_diff(made, cube_native(facts, spec)).isEmpty()
+
+
+def test_measures_that_are_refused(spark):
+    spec = CubeSpec.of(["a"])
+    for kind in ("double", "float", "string", "decimal(10,2)"):
+        with pytest.raises(TypeError):
+            build_cube(spark.createDataFrame([], f"a string, m {kind}"), spec)
+    with pytest.raises(ValueError):
+        build_cube(spark.createDataFrame([], "a string, m long"), spec, functions=["sum", "median"])
+    big = spark.createDataFrame([(i, 2**62) for i in range(4)], "a int, m long")
+    for method in ("shared", "sorted", "native"):
+        with pytest.raises(Exception, match="(?i)overflow|range of 64 bits"):
+            build_cube(big, spec, method).rows.collect()
+
+
+@pytest.mark.parametrize("heavy", (0.01, 0.9, 50.0))
+def test_heavy_slabs_are_cut_again(spark, sf_dir, heavy):
+    work = w.ArrayWorkload((7, 5, 6, 9), 1500, 3)
+    facts, spec = work.facts(spark, sf_dir).filter("d3 < 4 or d0 = 1"), work.spec()
+    encoding = fit_dimensions(facts, spec)
+    for units in (None, 500):
+        scanned = scan_cube(encoding.cells(facts), encoding.shape, memory_units=units, slabs=True, heavy_cells=1, heavy=heavy)
+        assert cube_diff(encoding.decode(scanned.cells), cube_native(facts, spec)).isEmpty()
+        assert units is None or scanned.peak_units <= 2 * units
+
+
+def test_uncompressed_scans_visit_every_cell(spark):
+    facts = spark.createDataFrame([(0, 0, 4), (6, 2, -1), (3, 1, None)], "x int, y int, m long")
+    encoding = fit_dimensions(facts, CubeSpec.of([DimSpec("x", 7), DimSpec("y", 3)], extent=2))
+    array = storage.load_array(facts, encoding, -1.0)
+    scanned = scan_cube(storage.unpack(array.chunks, array.shape, visit_empty=True), array.shape)
+    assert cube_diff(encoding.decode(scanned.cells), cube_native(facts, encoding.spec)).isEmpty()
+    assert scanned.visited == 4 + 1 + 4  # chunks of 2 x 2, one of them ragged in both directions
+
+
+def test_large_values_in_the_dictionary_coder(spark):
+    facts = spark.createDataFrame([(i, 2**40 + i) for i in range(20)], "x int, m long")
+    encoding = fit_dimensions(facts, CubeSpec.of([DimSpec("x", 25)], extent=5))
+    rows = codecs.compare_codecs(storage.load_array(facts, encoding).chunks, encoding.shape).collect()
+    assert {(r["full_bytes"], r["pair_bytes"]) for r in rows} == {(40, 60)} and all(0 < r["lz_bytes"] <= 2 * 45 for r in rows)
+
+
+def test_asof_and_interval_joins(spark):
+    rng = random.Random(3)
+    at = lambda: dt.datetime(2024, 1, 1) + dt.timedelta(minutes=rng.randrange(0, 60 * 24 * 5, 30))
+    left = [(i, rng.choice(["a", "b", None]), at() if i % 11 else None) for i in range(80)]
+    right = [(i, rng.choice(["a", "a", None]), at(), float(i)) for i in range(60)]
+    one, two = spark.createDataFrame(left, "id int, k string, t timestamp"), spark.createDataFrame(right, "rid int, k string, t timestamp, v double")
+    got = {r["id"]: r["last_v"] for r in joins.asof_join(one, two, ["k"], "t", ["v"], "rid").collect()}
+    for i, k, t in left:
+        fits = [(u, r, v) for r, q, u, v in right if q == k and t is not None and u <= t]
+        assert got[i] == (max(fits)[2] if fits else None), i
+    points = spark.createDataFrame([(i, rng.uniform(-50, 50) if i % 9 else None) for i in range(100)], "p int, x double")
+    bands = spark.createDataFrame([(0, -10.0, 10.0), (1, 5.0, 5.0), (2, 9.0, -9.0), (3, -100.0, 100.0), (4, None, 3.0)], "band int, low double, high double")
+    met = {(r["p"], r["band"]) for r in joins.interval_join(points, "x", bands, "low", "high", 7.0).collect()}
+    assert met == {(p["p"], b["band"]) for p in points.collect() for b in bands.collect() if p["x"] is not None and b["low"] is not None and b["low"] <= p["x"] <= b["high"]}
+
+
+def test_store_of_deltas_is_compacted(spark, tmp_path):
+    spec, path = CubeSpec.of(["a"]), str(tmp_path / "cube")
+    step = incremental.merge_delta(spec, path, compact=2)
+    batches = [spark.createDataFrame([("x", k), ("yz"[k % 2], None)], "a string, m long") for k in range(5)]
+    for k, batch in enumerate(batches):
+        step(batch, k)
+        step(batch, k)  # a replay counts once
+        so_far = batches[0]
+        for more in batches[1 : k + 1]:
+            so_far = so_far.union(more)
+        assert cube_diff(incremental.current_cube(spark, path, k, compact=2), cube_native(so_far, spec)).isEmpty()
+    assert sorted(p.name for p in (tmp_path / "cube").iterdir() if p.name.startswith("base")) == ["base=1", "base=3"]
+
+
 def test_merge(odd):
     spec = CubeSpec.of(["a", "b"])
     halves = [cube_native(odd.filter(c), spec) for c in ("m > 0", "m <= 0")]
