@@ -14,7 +14,6 @@ every page is allowed. Further columns of the pages are dropped.
 
 from __future__ import annotations
 
-import re
 from collections.abc import Sequence
 
 from pyspark.sql import Column, DataFrame
@@ -39,10 +38,10 @@ def path_of(url: Column) -> Column:
 
 def domain_of(host: Column, suffixes: Sequence[str] = TWO_LABEL_SUFFIXES) -> Column:
     """The registered domain: the suffix and one label; addresses and single labels stay whole."""
-    two = "|".join(re.escape(s) for s in suffixes)
-    longer = F.regexp_extract(host, rf"([^.]+\.(?:{two}))$", 1)
-    usual = F.regexp_extract(host, r"([^.]+\.[^.]+)$", 1)
-    return F.when(host.rlike(r"^[0-9.:\[\]]*$"), host).when(longer != "", longer).when(usual != "", usual).otherwise(host)
+    two, three = F.substring_index(host, ".", -2), F.substring_index(host, ".", -3)
+    longer = two.isin(list(suffixes)) & (three != two) & ~three.startswith(".")
+    usual = (two != host) | host.contains(".")
+    return F.when(host.rlike(r"^[0-9.:\[\]]*$"), host).when(longer, three).when(usual & ~two.startswith(".") & ~two.endswith("."), two).otherwise(host)
 
 
 def suffix_of(domain: Column) -> Column:
