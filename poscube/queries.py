@@ -243,8 +243,29 @@ _add("regimes_measured_shape", _rows("incomplete int, bytes long", lambda: [(k,
 _add("full_units", _rows("units long", lambda: [(lat.full_units(_W2),)]), "SELECT (11 * 16 * 11 * 26 - 10 * 15 * 10 * 25)::BIGINT AS units")
 _add("layout_accesses", _rows("layout string, sweep int, reads long", lambda: [("rows", 0, lat.linear_layout_accesses((100, 200), 10, 0)), ("rows", 1, lat.linear_layout_accesses((100, 200), 10, 1)), *(("chunks", k, lat.chunked_layout_accesses(Shape.of((100, 200), 10), k)) for k in (0, 1))]),
      "SELECT * FROM (VALUES ('rows', 0, 100 * 200 // 10), ('rows', 1, 100 * 200), ('chunks', 0, 10 * 20), ('chunks', 1, 10 * 20)) t(layout, sweep, reads)")
-_add("explain_plan", _rows("gid long, view string, parent string, depth int, prefix_len int, units long, pass int, mode string", lambda: planner.explain_rows(_W2, 1800)))
-_add("sorted_passes", _rows("budget long, passes int", lambda: [(b, passes_needed(_W2, b)) for b in (10, 1000, 100_000)]))
+
+
+def _plan_sql() -> str:
+    """Scan order d0, d2, d1, d3 of sizes 10, 10, 15, 25; 1,800 units leave out the subtree without d3, of which one chunk goes to a second pass."""
+    order, size, rows = (0, 2, 1, 3), {0: 10, 2: 10, 1: 15, 3: 25}, []
+    text = lambda dims: "'" + (",".join(f"d{d}" for d in sorted(dims)) or "ALL") + "'"
+    for number in range(16):
+        kept = [d for d in order if not number >> (3 - d) & 1]
+        p = next((i for i, d in enumerate(order) if d not in kept), 4)
+        units = 1
+        for i, d in enumerate(kept):
+            units *= size[d] if i < p < 4 else 5
+        parent = text(d for d in order if d in kept or d == order[p]) if p < 4 else "NULL"
+        without = 3 not in kept
+        mode = "scan" if p == 4 else "spill" if without and len(kept) == 3 else "buffer"
+        rows.append(f"({number}, {text(kept)}, {parent}, {4 - len(kept)}, {p if p < 4 else 'NULL'}, {units}, {1 + (without and len(kept) < 3)}, '{mode}')")
+    return f"SELECT * FROM (VALUES {', '.join(rows)}) t(gid, view, parent, depth, prefix_len, units, pass, mode)"
+
+
+_add("explain_plan", _rows("gid long, view string, parent string, depth int, prefix_len int, units long, pass int, mode string", lambda: planner.explain_rows(_W2, 1800)), _plan_sql())
+# Eight sorts of runs of 10*15*10*25 (d0 d1 d2 d3 and d1 d2 d3), 10*25 (behind d0 d1), 15*10*25 (behind d0), 10*25 (d0 d3, d1 d3), 15*10*25 (d2 d3) and 25*10 (d3) cells.
+_add("sorted_passes", _rows("budget long, passes int", lambda: [(b, passes_needed(_W2, b)) for b in (10, 1000, 100_000)]),
+     "SELECT budget, (8 + count(*) FILTER (run > budget))::INT AS passes FROM (SELECT unnest([10, 1000, 100000]) AS budget), (SELECT unnest([37500, 37500, 250, 3750, 250, 250, 3750, 250]) AS run) GROUP BY budget")
 
 
 def _cells(name: str) -> Callable[[SparkSession, str], tuple]:
