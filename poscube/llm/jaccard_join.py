@@ -29,7 +29,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import WORD, cut, scratch, staged, tidied
+from .common import WORD, cut, scratch, small_batches, staged, tidied
 from .components import components
 from .shingles import _mixed, shingle_sets
 
@@ -67,7 +67,8 @@ def _repeated(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def frequent_shingles(docs: DataFrame) -> np.ndarray:
     """The frequent shingles, least frequent first; MAX_FREQUENT of them at most."""
     counts = docs.select("text").mapInArrow(tidied(_repeated), "shingle long, docs long").groupBy("shingle").agg(F.sum("docs").alias("docs")).filter(F.col("docs") >= FREQUENT)
-    rows = counts.orderBy(F.desc("docs"), "shingle").limit(MAX_FREQUENT).collect()
+    with small_batches(docs.sparkSession):
+        rows = counts.orderBy(F.desc("docs"), "shingle").limit(MAX_FREQUENT).collect()
     return np.array([r["shingle"] for r in reversed(rows)], np.int64).view(_U)
 
 

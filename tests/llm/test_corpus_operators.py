@@ -4,9 +4,12 @@ import hashlib
 import random
 from collections import Counter
 
+import pyarrow as pa
 import pytest
+from pyspark.sql import functions as F
 
 import corpus_pipeline
+from poscube.lineage import BATCH_BYTES
 from poscube.llm import jaccard_join, mixing
 from poscube.llm.components import components
 from tests.llm.test_text_operators import words
@@ -196,3 +199,14 @@ def test_pipeline(spark, sf_dir):
     assert counts[0] >= counts[1] >= counts[2] and counts[3] == counts[4]
     assert {r["doc_id"] for r in docs.collect()} <= before
     assert sorted(map(tuple, corpus_pipeline.run(spark, sf_dir).collect())) == sorted(map(tuple, docs.collect()))
+
+
+def test_join_counts_shingles_in_small_batches(spark, monkeypatch):
+    def sizes(batches):
+        for batch in batches:
+            yield pa.RecordBatch.from_pydict({"shingle": [batch.nbytes], "docs": [jaccard_join.FREQUENT]})
+
+    monkeypatch.setattr(jaccard_join, "_repeated", sizes)
+    docs = spark.range(2000).coalesce(1).select(F.col("id").alias("doc_id"), F.repeat(F.lit("twenty thousand long "), 1000).alias("text"))  # 42 MB in one task
+    assert 0 < max(jaccard_join.frequent_shingles(docs)) < 2 * BATCH_BYTES
+    assert spark.conf.get("spark.sql.execution.arrow.maxBytesPerBatch") != str(BATCH_BYTES)
